@@ -6,8 +6,10 @@ from collections.abc import Callable
 
 from lexassoc import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from lexassoc.llm import bpe, fingerprint, license_scan, media_gif, packing
+from lexassoc.llm import bpe, chat_format, fingerprint, langid, license_scan, media_gif, near_dup, packing, quality, secret_scan
+from lexassoc.llm.learned import held_out
 
 WORD_BPE = "word_bpe_49k.json"
 
@@ -20,19 +22,44 @@ def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan.scan(_documents(spark, sf_dir))
 
 
+def op2_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat_format.render(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
+
+
 def op3_media_gif(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_gif.store_texts(_documents(spark, sf_dir))
 
 
+def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _documents(spark, sf_dir).select("doc_id", "text")
+    model = quality.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    scored = quality.with_scores(docs, model)
+    return scored.select("doc_id", held_out("doc_id").alias("held_out"), "score", (F.col("score") >= quality.KEEP_FROM).cast("int").alias("predicted"))
+
+
 def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(_documents(spark, sf_dir), _tokenizer_assets.path(WORD_BPE))
 
 
+def op6_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.groups(_documents(spark, sf_dir))
+
+
 def op7_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _documents(spark, sf_dir)
     return fingerprint.groups(docs, known=fingerprint.staged(fingerprint.compared(docs), "compared"))
 
 
+def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.spans(_documents(spark, sf_dir))
+
+
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _documents(spark, sf_dir)
+    seen = langid.with_language(docs.select("doc_id", "text"), *langid.fit(docs.select("doc_id", "text", "lang")))
+    return seen.select("doc_id", held_out("doc_id").alias("held_out"), "lang_pred", "score")
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(_documents(spark, sf_dir), _tokenizer_assets.path(WORD_BPE))
 
@@ -42,4 +69,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_chat_format": chat_format.ORACLE, "op8_secret_scan": secret_scan.oracle()}
