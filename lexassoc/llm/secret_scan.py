@@ -249,7 +249,7 @@ WITH docs AS (SELECT doc_id, text, coalesce(text, '') AS t FROM documents),
 raw AS ({" UNION ALL ".join(parts)}),
 single AS (SELECT doc_id, ord, kind, least, unnest(range(1, len(whole) + 1)) AS i, gaps, whole, kept FROM raw WHERE len(whole) > 0),
 placed AS (SELECT doc_id, ord, kind, least, kept[i] AS k, length(whole[i]) AS size,
-  list_sum(list_transform(gaps[1:i], x -> length(x))) + coalesce(list_sum(list_transform(whole[1:i - 1], x -> length(x))), 0) AS start FROM single),
+  list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(whole[1:i - 1], lambda x: length(x))), 0) AS start FROM single),
 good AS (SELECT doc_id, ord, kind, CAST(start AS BIGINT) AS start, CAST(start + size AS BIGINT) AS stop FROM placed WHERE length(k) >= least),
 rolled AS (SELECT doc_id, {counts},
   string_agg(kind || ':' || start || ':' || stop, ',' ORDER BY start, ord) FILTER (ord < {len(base)}) AS base,
