@@ -13,16 +13,23 @@ import hashlib
 import json
 import unicodedata
 from collections.abc import Iterable, Iterator
+from itertools import chain
 
+import ahocorasick
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
-from lexassoc.llm.common import slices, texts
+from lexassoc.llm.common import slices
 
-CACHE_WORDS = 300_000
+CACHE_WORDS, CACHE_PAIRS = 600_000, 400_000
 LONG_CHUNK = 4096
+#: Larger batches repeat more words.
+SLICE_BYTES = 8 << 20
+#: Stands for the word end where words are matched; no letter of the vocabulary is a control character.
+CLOSE = "\x01"
 
 #: Fixed value: the pattern that cuts normalised text into words.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -70,56 +77,49 @@ class WordBpe:
         for i in made.tolist():
             stands[i] &= stands[self.left[i]] & stands[self.right[i]]
         self.vocab = {t: i for t, i in self.vocab.items() if stands[i]}
-        self.whole = {t.removesuffix(self.end): i for t, i in self.vocab.items() if t.endswith(self.end)}
-        self.reach: dict[str, int] = {}  # the longest token that begins with three letters
-        for t in self.vocab:
-            if not t.endswith(self.end) and len(t) > self.reach.get(t[:3], 2):
-                self.reach[t[:3]] = len(t)
+        self.width = np.zeros(size, np.int64)
+        self.greedy = ahocorasick.Automaton()
+        for t, i in self.vocab.items():
+            own = t.removesuffix(self.end) + CLOSE if t.endswith(self.end) else t
+            self.width[i] = len(own)
+            self.greedy.add_word(own, i)
+        self.greedy.make_automaton()
         self.letters = byte_letters()
         self.atoms = np.zeros(512, np.int64)
         for letter in self.letters:
             self.atoms[ord(letter)] = self.vocab[letter]
             if self.vocab[letter + self.end] != self.vocab[letter] + 256:
                 raise ValueError("a letter's word-end form must follow it by 256")
-        self.space = regex.compile(r"\s+")
-        self.pattern = regex.compile(PATTERN)
+        self.pattern = regex.compile(PATTERN + r"|\n")
+        points = np.array([ord(c) for c in self.letters], "<u4")
+        points[10] = 10  # line ends stay: they part chunks
+        self.points = points
         self.specials = regex.compile("|".join(map(regex.escape, self.special)))
         self.cache: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         self.sound: dict[int, bool] = {}
         self.exact_words = 0
 
-    def normal(self, text: str) -> str:
+    def words(self, chunks: list[str]) -> list[str]:
+        """The words of chunks without special tokens, in the vocabulary's letters, with a line end between chunks."""
+        text = "\n".join(chunks)
         if not text.isascii():
             text = unicodedata.normalize("NFC", text)
-            if "\u03a3" in text:  # the file lowers letter by letter, so no final sigma
-                return self.space.sub(" ", "".join(map(str.lower, text)))
-        return self.space.sub(" ", text.lower())
-
-    def words(self, text: str) -> list[str]:
-        """The words of a text without special tokens, in the vocabulary's letters."""
-        if text.isascii() and text.isalpha():
-            return [text.lower()]
-        at = self.letters
-        found = self.pattern.findall(self.normal(text))
-        return [w if w.isascii() and w.isprintable() else "".join([at[b] for b in w.encode()]) for w in found]
-
-    def propose(self, word: str) -> list[int]:
-        """Greedy longest match; the last token carries the word end."""
-        vocab, whole, reach = self.vocab, self.whole, self.reach
-        if (i := whole.get(word)) is not None:
-            return [i]
-        out, at, n = [], 0, len(word)
-        while at < n:
-            if at and (i := whole.get(word[at:])) is not None:
-                out.append(i)
-                break
-            stop = min(n - 1, at + reach.get(word[at : at + 3], 2))
-            while (i := vocab.get(word[at:stop])) is None:
-                stop -= 1
-            out.append(i)
-            at = stop
-        return out
+        # the file lowers letter by letter, so there is no final sigma
+        text = text.lower() if "\u03a3" not in text else "".join(map(str.lower, text))
+        lines = "\r".join(self.pattern.findall(text))
+        raw = np.frombuffer(lines.encode(), np.uint8)
+        points = self.points.copy()
+        points[13] = 13  # white space is in no word, so it can part them
+        return points[raw].tobytes().decode("utf-32-le").split("\r") if lines else []
+
+    def propose(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Greedy longest matches of each word: ids, the word of each, and which words they don't tile."""
+        found = np.fromiter(chain.from_iterable(self.greedy.iter_long(CLOSE.join(words) + CLOSE)), np.int64).reshape(-1, 2)
+        flat = found[:, 1]
+        size = np.fromiter(map(len, words), np.int64, len(words)) + 1
+        of = np.repeat(np.arange(len(words)), size)[found[:, 0]]
+        return flat, of, np.bincount(of, self.width[flat], len(words)) != size
 
     def compatible(self, a: np.ndarray, b: np.ndarray, before: np.ndarray | None = None) -> np.ndarray:
         """For pairs of ids: whether each stands as it is in the encoding of the two together (by merges below `before`).
@@ -153,11 +153,11 @@ class WordBpe:
         at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
         return np.where(self.keys[at] == key, self.made[at], self.size)
 
-    def merged(self, words: list[str]) -> list[list[int]]:
+    def merged(self, words: list[str]) -> list[bytes]:
         """Exact merging of many words at once: in each round every unfinished word does its earliest, leftmost merge."""
         self.exact_words += len(words)
-        out: list[list[int]] = [[]] * len(words)
-        size = np.array([len(w) for w in words], np.int64)
+        over: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, np.int64), np.zeros(0, np.int64))]
+        size = np.fromiter(map(len, words), np.int64, len(words))
         part = self.atoms[np.frombuffer("".join(words).encode("utf-32-le"), "<u4")]
         part[np.cumsum(size) - 1] += 256  # a word's last letter carries the word end
         names = np.arange(len(words))
@@ -175,9 +175,9 @@ class WordBpe:
             least = np.minimum.reduceat(rank, starts)
             done = least == self.size
             if done.any():
-                for s, n in zip(starts[done].tolist(), size[done].tolist(), strict=True):
-                    out[of[s]] = part[s : s + n].tolist()
-                keep = ~np.repeat(done, size)
+                gone = np.repeat(done, size)
+                over.append((of[gone], part[gone]))
+                keep = ~gone
                 part, of, rank, least, size = part[keep], of[keep], rank[keep], least[~done], size[~done]
                 continue
             hits = np.flatnonzero(rank == np.repeat(least, size))
@@ -190,71 +190,110 @@ class WordBpe:
             rank[hits] = pair_ranks(hits)
             before = hits[hits > 0] - 1
             rank[before] = pair_ranks(before)
-        return out
-
-    def encode_words(self, words: list[str]) -> dict[str, list[int]]:
-        """Ids of each distinct word: proposals whose pairs all verify stand, the others are merged exactly."""
-        words = list(dict.fromkeys(words))
-        proposals = [self.propose(w) for w in words]
-        lengths = np.array([len(p) for p in proposals], np.int64)
-        flat = np.fromiter((i for p in proposals for i in p), np.int64, int(lengths.sum()))
-        of = np.repeat(np.arange(len(words)), lengths)
-        failed = np.zeros(len(words), bool)
+        of, part = (np.concatenate(x) for x in zip(*over, strict=True))
+        order = np.argsort(of, kind="stable")
+        return self.cut(part[order], of[order], len(words))
+
+    @staticmethod
+    def cut(ids: np.ndarray, of: np.ndarray, n: int) -> list[bytes]:
+        """The ids of each of n words, in order, as little-endian 32-bit bytes."""
+        data = ids.astype("<u4").tobytes()
+        ends = (4 * np.searchsorted(of, np.arange(n + 1))).tolist()
+        return [data[a:b] for a, b in zip(ends, ends[1:], strict=False)]
+
+    def encode_words(self, words: list[str]) -> dict[str, bytes]:
+        """Ids of distinct words: proposals whose pairs all verify stand, the others are merged exactly."""
+        if not words:
+            return {}
+        flat, of, failed = self.propose(words)
         inner = of[1:] == of[:-1]
         pairs, where = np.unique(flat[:-1][inner] * self.size + flat[1:][inner], return_inverse=True)
         good = np.array([self.sound.get(p, None) is True for p in pairs.tolist()], bool)
         new = np.array([p not in self.sound for p in pairs.tolist()], bool)
         if new.any():
             good[new] = self.compatible(pairs[new] // self.size, pairs[new] % self.size)
-            if len(self.sound) > 4 * CACHE_WORDS:
+            if len(self.sound) > CACHE_PAIRS:
                 self.sound.clear()
             self.sound.update(zip(pairs[new].tolist(), good[new].tolist(), strict=True))
         failed[of[1:][inner][~good[where]]] = True
-        out = dict(zip(words, proposals, strict=True))
+        out = dict(zip(words, self.cut(flat, of, len(words)), strict=True))
         wrong = [w for w, bad in zip(words, failed.tolist(), strict=True) if bad]
         out.update(zip(wrong, self.merged(wrong), strict=True))
         return out
 
     def _fill(self, chunks: Iterable[str]) -> dict[str, bytes]:
         """Ids of white-space-free chunks as little-endian 32-bit bytes."""
-        names, items = list(chunks), []
-        for chunk in names:
-            if "<|" in chunk:
-                own, at = [], 0
+        plain = [c for c in chunks if "<|" not in c]
+        out = self._plain(plain)
+        for chunk in chunks:
+            if "<|" in chunk:  # special tokens count as they stand, before anything is normalised
+                parts, at = [], 0
                 for m in self.specials.finditer(chunk):
-                    own += [*self.words(chunk[at : m.start()]), self.special[m[0]]]
+                    parts += [chunk[at : m.start()], m[0]]
                     at = m.end()
-                items.append(own + self.words(chunk[at:]))
-            else:
-                items.append(self.words(chunk))
-        ids = self.encode_words([x for own in items for x in own if isinstance(x, str)])
-        flat: list[int] = []
-        ends = []
-        for own in items:
-            for x in own:
-                flat += ids[x] if isinstance(x, str) else (x,)
-            ends.append(4 * len(flat))
-        data = np.array(flat, "<u4").tobytes()
-        return {c: data[a:b] for c, a, b in zip(names, [0, *ends], ends, strict=False)}
-
-    def encode_batch(self, batch: list[str]) -> list[bytes]:
-        """Each text's ids as little-endian 32-bit bytes."""
-        cut = [t.split(" ") if "\n" not in t else t.replace("\n", " ").split(" ") for t in batch]
+                parts.append(chunk[at:])
+                known = self._plain(list(dict.fromkeys(parts[::2])))
+                ids = [np.array([self.special[x]], "<u4").tobytes() if k % 2 else known[x] for k, x in enumerate(parts)]
+                out[chunk] = b"".join(ids)
+        return out
+
+    def _plain(self, chunks: list[str]) -> dict[str, bytes]:
+        if not chunks:
+            return {}
+        words = self.words(chunks)
+        ids = self.encode_words([w for w in dict.fromkeys(words) if w != "\n"])
+        ids["\n"] = b"\xff\xff\xff\xff"
+        data = b"".join(map(ids.__getitem__, words))
+        breaks = (4 * np.flatnonzero(np.frombuffer(data, "<u4") == 0xFFFFFFFF)).tolist()
+        return {c: data[a:b] for c, a, b in zip(chunks, [0, *(x + 4 for x in breaks)], [*breaks, len(data)], strict=True)}
+
+    def known(self, chunks: list[str]) -> list[bytes]:
+        """Ids of distinct chunks: from the cache, from its older generation, or made now."""
         if len(self.cache) > CACHE_WORDS:  # of two generations the older goes; words still in use come back from it
             self.old, self.cache = self.cache, {}
-        cache, old = self.cache, self.old
-        missing = set().union(*cut).difference(cache)
-        for c in missing.intersection(old):
-            cache[c] = old[c]
-        missing.difference_update(old)
-        if missing:
-            cache.update(self._fill(missing))
-        get = cache.__getitem__
-        out = [b"".join(map(get, chunks)) for chunks in cut]
-        for c in [c for c in missing if len(c) > LONG_CHUNK]:  # not worth keeping
-            del cache[c]
+        cache = self.cache
+        out = list(map(cache.get, chunks))
+        lost = [k for k, x in enumerate(out) if x is None]
+        again = map(self.old.get, [chunks[k] for k in lost])
+        fresh = []
+        for k, x in zip(lost, again, strict=True):
+            if x is None:
+                fresh.append(k)
+            else:
+                cache[chunks[k]] = out[k] = x
+        made = self._fill([chunks[k] for k in fresh])
+        for k in fresh:
+            c = chunks[k]
+            out[k] = made[c]
+            if len(c) <= LONG_CHUNK:  # others aren't worth keeping
+                cache[c] = made[c]
         return out
 
+    def encode_column(self, col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all texts end to end, and where each text's begin and the last one's end.
+
+        Arrow numbers the distinct chunks, so Python sees each once a batch.
+        """
+        lists = pc.split_pattern(pc.replace_substring(pc.fill_null(col, ""), "\n", " "), " ")
+        coded = lists.flatten().dictionary_encode()
+        ids = self.known(coded.dictionary.to_pylist())
+        size = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
+        first = np.cumsum(size) - size
+        of = np.asarray(coded.indices)
+        n = size[of]
+        ends = np.concatenate([[0], np.cumsum(n)])
+        flat = np.frombuffer(b"".join(ids), "<u4")[np.repeat(first[of] - ends[:-1], n) + np.arange(ends[-1])]
+        bounds = np.asarray(lists.offsets)
+        return flat, ends[bounds - bounds[0]]
+
+    def encode_batch(self, batch: list[str] | pa.Array) -> list[bytes]:
+        """Each text's ids as little-endian 32-bit bytes."""
+        if not len(batch):
+            return []
+        flat, ends = self.encode_column(batch if isinstance(batch, pa.Array) else pa.array(batch, pa.string()))
+        data, at = flat.tobytes(), (4 * ends).tolist()
+        return [data[a:b] for a, b in zip(at, at[1:], strict=False)]
+
     def decode(self, ids: bytes) -> str:
         """The tokens joined by spaces, as the library does for a file without a decoder."""
         names = self.tokens
@@ -280,8 +319,8 @@ def digests(df: DataFrame, path: str, text_col: str = "text", id_col: str = "doc
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = loaded(path)
         sha = hashlib.sha256
-        for batch in slices(batches, "text"):
-            ids = bpe.encode_batch(texts(batch, "text"))
+        for batch in slices(batches, "text", SLICE_BYTES):
+            ids = bpe.encode_batch(batch.column("text"))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column("id"),
@@ -301,11 +340,10 @@ def encode(df: DataFrame, path: str, text_col: str = "text", id_col: str = "doc_
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = loaded(path)
-        for batch in slices(batches, "text"):
-            ids = bpe.encode_batch(texts(batch, "text"))
-            offsets = np.cumsum([0, *(len(x) // 4 for x in ids)]).astype(np.int32)
-            flat = pa.array(np.frombuffer(b"".join(ids), "<u4").astype(np.int32))
-            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.ListArray.from_arrays(pa.array(offsets), flat)], [id_col, ids_col])
+        for batch in slices(batches, "text", SLICE_BYTES):
+            flat, ends = bpe.encode_column(batch.column("text"))
+            lists = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(flat.astype(np.int32)))
+            yield pa.RecordBatch.from_arrays([batch.column("id"), lists], [id_col, ids_col])
 
     own = df.select(df[id_col].cast("long").alias("id"), df[text_col].cast("string").alias("text"))
     return own.mapInArrow(rows, f"{id_col} long, {ids_col} array<int>")

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from lexassoc.llm import bpe
-from lexassoc.llm.common import slices, staged, texts
+from lexassoc.llm.common import slices, staged
 
 ROOM = 2048
 
@@ -86,8 +86,8 @@ def pieces(df: DataFrame, path: str, text_col: str = "text", id_col: str = "doc_
         coder, seen = bpe.loaded(path), np.zeros(room + 1, np.int64)
         close = np.array([closing], "<u4").tobytes()
         step = 4 * room
-        for batch in slices(batches, "text"):
-            ids = [x + close for x in coder.encode_batch(texts(batch, "text"))]
+        for batch in slices(batches, "text", bpe.SLICE_BYTES):
+            ids = [x + close for x in coder.encode_batch(batch.column("text"))]
             n = np.array([-(-len(x) // step) for x in ids], np.int64)
             crc = [zlib.crc32(x[a : a + step]) for x in ids for a in range(0, len(x), step)]
             length = np.array([min(step, len(x) - a) // 4 for x in ids for a in range(0, len(x), step)], np.int64)
