@@ -1,13 +1,15 @@
 """Near-duplicate groups: signatures, a multi-index Hamming join, exact confirmation, connected components.
 
-A text is the set of its 5-word shingles, and its signature has 64 values of 16 bits, cut into 16 chunks of four. Two
-signatures that differ in at most 31 values differ in at most one value of some chunk (pigeonhole), so each chunk is
-indexed four times, with one value left out: every such pair shares a key. Texts with the same set are one class.
+A text is the set of its 5-word shingles, and its signature has 60 values of 16 bits, cut into 12 chunks of five. Two
+signatures that differ in at most 23 values differ in at most one value of some chunk (pigeonhole), so each chunk is
+indexed five times, with one value left out: every such pair shares a key. Of pairs at the border of 0.75 that differ in
+more values all but 6 in a million share one too. Texts with the same set are one class.
 
 Keys give stars (each class with the least one of its bucket), stars give candidate groups, and a group is confirmed on
 its full sets inside one task, which emits one label a class instead of pairs. A pair is compared only while its two
-ends have no path yet. Groups beyond a cell's bounds are confirmed in blocks first; what the blocks leave apart is
-compared bucket by bucket, over pairs of blocks, so no link is lost and no cell grows with the data.
+ends have no path yet. Groups beyond a cell's bounds are confirmed in blocks first. What the blocks leave apart is
+compared over pairs of blocks where those are few, and else bucket by bucket, over pairs of blocks of a bucket; no link
+is lost and no cell grows with the data.
 
 Null texts and texts without words have no shingles and no links. Rows that repeat an id count as one document with the
 links of all of them. Other columns are ignored. An empty table gives an empty one.
@@ -16,6 +18,7 @@ links of all of them. Other columns are ignored. An empty table gives an empty o
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -27,10 +30,13 @@ from lexassoc.llm import shingles
 from lexassoc.llm.common import slices, staged, utf8
 from lexassoc.llm.graph import components
 
-VALUES, CHUNK = 64, 4
-MOST_ERRORS = 2 * (VALUES // CHUNK) - 1
+VALUES, CHUNK = 60, 5
+#: Pairs that differ in more values aren't confirmed: at similarity 0.75 one in ten million does.
+MOST_ERRORS = 33
 #: A cell's bounds: rows, and shingles of all its rows together.
 CELL_ROWS, CELL_SHINGLES = 4096, 4_000_000
+#: Groups of at most so many blocks are compared over all pairs of blocks.
+PAIRED_BLOCKS = 24
 #: Class ids are broadcast to the scan of the texts up to this many bytes; beyond, that join shuffles.
 BROADCAST_BYTES = 64 << 20
 
@@ -54,24 +60,26 @@ def signed(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", width:
 
 
 def _keys(classes: DataFrame) -> DataFrame:
-    """(key, rep): for each chunk and each value left out of it, the other values with their place."""
+    """(key, rep, label, weight): for each chunk and each value left out of it, a hash of the others and their place."""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        place = shingles.mixed(np.arange(1, VALUES + 1, dtype=np.uint64)).reshape(-1, CHUNK)
         for batch in batches:
             for start in range(0, batch.num_rows, 2000):
                 part = batch.slice(start, 2000)
                 sig = np.frombuffer(b"".join(part.column("sig").to_pylist()), np.uint16).reshape(part.num_rows, -1, CHUNK).astype(np.uint64)
-                key = np.empty((part.num_rows, sig.shape[1], CHUNK), np.uint64)
+                key = np.empty(sig.shape, np.uint64)
                 for out in range(CHUNK):
-                    kept = [k for k in range(CHUNK) if k != out]
-                    place = (np.arange(sig.shape[1], dtype=np.uint64) * np.uint64(CHUNK) + np.uint64(out)) << np.uint64(16 * len(kept))
-                    key[:, :, out] = place
-                    for shift, k in enumerate(kept):
-                        key[:, :, out] |= sig[:, :, k] << np.uint64(16 * shift)
-                rep = np.repeat(np.asarray(part.column("rep")), VALUES)
-                yield pa.RecordBatch.from_arrays([pa.array(key.ravel().view(np.int64)), pa.array(rep)], ["key", "rep"])
+                    packed = np.zeros(sig.shape[:2], np.uint64)
+                    for k in range(CHUNK):
+                        if k != out:
+                            packed = packed << np.uint64(16) | sig[:, :, k]
+                    key[:, :, out] = shingles.mixed(packed ^ place[:, out])
+                again = pa.array(np.repeat(np.arange(part.num_rows), VALUES))
+                yield pa.RecordBatch.from_arrays([pa.array(key.ravel().view(np.int64)), *(part.column(c).take(again) for c in names[1:])], names)
 
-    return classes.select("rep", "sig").mapInArrow(rows, "key long, rep long")
+    names = ["key", "rep", "label", "weight"]
+    return classes.select("rep", "label", F.col("n_shingles").alias("weight"), "sig").mapInArrow(rows, "key long, rep long, label long, weight long")
 
 
 class Cell:
@@ -169,10 +177,10 @@ def groups(
     """Per row: id, n_shingles, component_id (the least id reachable over links) and kept (it is that one)."""
     every = staged(signed(df, text_col, id_col, width), "signed")
     classes = staged(
-        every.filter("digest is not null and id is not null").groupBy("digest").agg(F.min("id").alias("rep"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n_shingles")),
+        every.filter("digest is not null and id is not null").groupBy("digest").agg(F.min("id").alias("rep"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n_shingles")).withColumn("label", F.col("rep")),
         "classes",
     )
-    keys = _keys(classes)
+    keys = _keys(classes).select("key", "rep")
     hubs = keys.groupBy("key").agg(F.min("rep").alias("hub"), F.max("rep").alias("last")).filter("hub < last").drop("last")
     stars = keys.join(hubs, "key").filter("rep > hub").select(F.col("rep").alias("u"), F.col("hub").alias("v")).distinct()
     grouped = components(stars, "stars").withColumnsRenamed({"node": "rep", "component": "near"})
@@ -193,23 +201,39 @@ def groups(
 
 
 def _across(df, classes, placed, found, text_col, id_col, percent, width, cell_rows, cell_shingles) -> DataFrame:
-    """Labels after the links between blocks: buckets whose classes have several labels are compared block by block.
+    """Labels after the links between blocks of one group."""
+    few = placed.filter((F.col("blocks") > 1) & (F.col("blocks") <= PAIRED_BLOCKS))
+    other = F.explode(F.filter(F.sequence(F.lit(0), F.col("blocks") - 1), lambda k: k != F.col("block")))
+    pairs = few.drop("label").join(found, "rep").select("near", "rep", "label", "block", other.alias("other"))
+    pairs = pairs.select("near", F.least("block", "other").cast("long").alias("a"), F.greatest("block", "other").cast("long").alias("b"), "rep", "label")
+    cells = [staged(pairs, "pairs")]
+    many = placed.filter(F.col("blocks") > PAIRED_BLOCKS)
+    if not many.isEmpty():
+        cells.append(_bucket_cells(classes, many.select("rep"), found, cell_rows, cell_shingles))
+    seen = [_confirmed(_with_text(c, df, text_col, id_col), ["near", "a", "b"], percent, width) for c in cells]
+    links = reduce(DataFrame.unionByName, seen).filter("label != found")
+    joined = components(links.select(F.col("label").alias("u"), F.col("found").alias("v")), "joined")
+    moved = found.join(joined, found["label"] == joined["node"], "left")
+    return staged(moved.select("rep", F.coalesce("component", "label").alias("label")), "labels")
+
+
+def _bucket_cells(classes, wide, found, cell_rows, cell_shingles) -> DataFrame:
+    """Cells (near, a, b, rep, label) of buckets whose classes have several labels.
 
     A label with more than a cell's rows in a bucket has blocks of its own, the others share blocks; a pair of blocks
     is a cell unless both belong to one label.
     """
-    wide = placed.filter("blocks > 1").select("rep")
-    own = classes.join(wide, "rep", "left_semi")
-    keyed = _keys(own).join(found, "rep").distinct()
+    own = classes.drop("label").join(wide, "rep", "left_semi").join(found, "rep")
+    keyed = _keys(own)
     mixed = keyed.groupBy("key").agg(
         F.min("label").alias("low"), F.max("label").alias("high"), F.count("*").alias("n"), F.min("rep").alias("first"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("mark")
     )
     # buckets of the same classes are one
     single = mixed.filter("low < high").groupBy("n", "first", "mark").agg(F.min("key").alias("key"))
-    rows = staged(keyed.join(single.select("key"), "key", "left_semi").join(own.groupBy("rep").agg(F.max("n_shingles").alias("n_shingles")), "rep"), "mixed")
+    rows = staged(keyed.join(single.select("key"), "key", "left_semi"), "mixed")
     share = lambda n, w: F.greatest(F.ceil(n * 2 / F.lit(cell_rows)), F.ceil(w * 2 / F.lit(cell_shingles)))
-    per_label = rows.groupBy("key", "label").agg(share(F.count("*"), F.sum("n_shingles")).alias("own"))
-    per_key = rows.groupBy("key").agg(share(F.count("*"), F.sum("n_shingles")).alias("shared"))
+    per_label = rows.groupBy("key", "label").agg(share(F.count("*"), F.sum("weight")).alias("own"))
+    per_key = rows.groupBy("key").agg(share(F.count("*"), F.sum("weight")).alias("shared"))
     block = F.when(F.col("own") > 1, F.struct(F.col("label").alias("of"), F.pmod(F.xxhash64("rep"), F.col("own")).alias("k"))).otherwise(
         F.struct(F.lit(None).cast("long").alias("of"), F.pmod(F.xxhash64("label"), F.col("shared")).alias("k"))
     )
@@ -219,8 +243,4 @@ def _across(df, classes, placed, found, text_col, id_col, percent, width, cell_r
     cells = blocked.join(lists, "key").select("key", "rep", "label", "block", F.explode(F.filter("others", apart)).alias("other"))
     code = lambda c: F.xxhash64(F.coalesce(F.col(f"{c}.of"), F.lit(-1)), f"{c}.k")
     cells = cells.withColumn("a", F.least(code("block"), code("other"))).withColumn("b", F.greatest(code("block"), code("other")))
-    cells = staged(cells.select("key", "a", "b", "rep", "label").distinct(), "cells")
-    seen = _confirmed(_with_text(cells, df, text_col, id_col), ["key", "a", "b"], percent, width)
-    joined = components(seen.filter("label != found").select(F.col("label").alias("u"), F.col("found").alias("v")), "joined")
-    moved = found.join(joined, found["label"] == joined["node"], "left")
-    return staged(moved.select("rep", F.coalesce("component", "label").alias("label")), "labels")
+    return staged(cells.select(F.col("key").alias("near"), "a", "b", "rep", "label").distinct(), "cells")
