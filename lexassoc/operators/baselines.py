@@ -12,15 +12,6 @@ from lexassoc.operators.organise import ngrams
 from lexassoc.staging import staged
 
 
-def _runs(segments: DataFrame, longest: int, shortest: int = 1) -> DataFrame:
-    """(surface, size, before, after, mult): runs with their neighbours, null at a segment's edge."""
-    n = ngrams(segments, longest, shortest)
-    before = F.when(F.col("start") > 1, F.element_at("units", F.col("start") - 1))
-    stop = F.col("start") + F.col("size")
-    after = F.when(stop <= F.size("units"), F.element_at("units", stop))
-    return n.select("surface", "size", before.alias("before"), after.alias("after"), "mult")
-
-
 def _varieties(runs: DataFrame) -> DataFrame:
     """(surface, size, freq, av_left, av_right): distinct neighbours on each side; each edge occurrence is a fresh one.
 
@@ -48,26 +39,23 @@ def accessor_variety(segments: DataFrame, max_len: int = 7, min_av: int = 3, sid
     if both runs one shorter were frequent enough; the result is the same. approx=True counts neighbours by sketches.
     """
     if approx:
-        runs = _runs(segments, max_len)
+        runs = ngrams(segments, max_len)
         edge = lambda c: F.coalesce(F.sum(F.when(F.col(c).isNull(), F.col("mult"))), F.lit(0))
         seen = runs.groupBy("surface").agg(
             (F.approx_count_distinct("before") + edge("before")).alias("av_left"), (F.approx_count_distinct("after") + edge("after")).alias("av_right"), F.sum("mult").alias("freq")
         )
         return seen.select("surface", _av(side).alias("av"), "freq").filter(F.col("av") >= min_av)
     if not prune:
-        return _varieties(_runs(segments, max_len)).select("surface", _av(side).alias("av"), "freq").filter(F.col("av") >= min_av)
+        return _varieties(ngrams(segments, max_len)).select("surface", _av(side).alias("av"), "freq").filter(F.col("av") >= min_av)
     found, frequent = [], None
     for size in range(1, max_len + 1):
         grams = ngrams(segments, size, size)
         if frequent is not None:
-            head, tail = (F.array_join(F.slice("units", F.col("start") + k, F.lit(size - 1)), "") for k in (0, 1))
+            head, tail = (F.array_join(F.slice("win", F.lit(k), F.lit(size - 1)), "") for k in (1, 2))
             grams = grams.withColumns({"head": head, "tail": tail})
             for part in ("head", "tail"):
                 grams = grams.join(frequent.select(F.col("surface").alias(part)), part, "left_semi")
-        before = F.when(F.col("start") > 1, F.element_at("units", F.col("start") - 1))
-        stop = F.col("start") + F.col("size")
-        runs = grams.select("surface", "size", before.alias("before"), F.when(stop <= F.size("units"), F.element_at("units", stop)).alias("after"), "mult")
-        level = staged(_varieties(runs).filter(F.col("freq") >= min_av), f"av{size}")
+        level = staged(_varieties(grams).filter(F.col("freq") >= min_av), f"av{size}")
         found.append(level.select("surface", _av(side).alias("av"), "freq").filter(F.col("av") >= min_av))
         frequent = level.select("surface")
     return reduce(DataFrame.unionByName, found)

@@ -25,18 +25,18 @@ def f1(p: Column, r: Column) -> Column:
     return F.when(p + r > 0, 2 * p * r / (p + r))
 
 
-def _placed(listed: DataFrame, order: list[Column]) -> DataFrame:
+def _placed(listed: DataFrame, order: list[Column | str]) -> DataFrame:
     """Place and running number of valid ones. The list is a projection on a fixed sample, so one ordered pass is small."""
     w = Window.orderBy(*order)
     return listed.withColumns({"place": F.row_number().over(w), "so_far": F.sum(F.col("valid").cast("long")).over(w.rowsBetween(Window.unboundedPreceding, 0))})
 
 
-def precision_at(listed: DataFrame, ranks: list[int], order: list[Column]) -> DataFrame:
+def precision_at(listed: DataFrame, ranks: list[int], order: list[Column | str]) -> DataFrame:
     placed = _placed(listed, order)
     return placed.filter(F.col("place").isin(ranks)).select(F.col("place").cast("long").alias("at_rank"), F.round(F.col("so_far") / F.col("place"), 6).alias("precision"))
 
 
-def decile_curve(listed: DataFrame, order: list[Column], name: str) -> DataFrame:
+def decile_curve(listed: DataFrame, order: list[Column | str], name: str) -> DataFrame:
     """Per tenth of the list, in the given order: valid ones in it, and precision so far."""
     w = Window.orderBy(*order)
     tenths = listed.withColumn("decile", F.ntile(10).over(w)).groupBy("decile").agg(F.count("*").alias("n"), F.sum(F.col("valid").cast("long")).alias("valid"))

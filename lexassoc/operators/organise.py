@@ -33,11 +33,18 @@ def surface_counts(candidates: DataFrame, segments: DataFrame, longest: int) ->
 
 
 def ngrams(segments: DataFrame, longest: int, shortest: int = 1) -> DataFrame:
-    """(surface, size, mult, start, units) of every run of shortest..longest units in every segment."""
-    starts = segments.select("units", "mult", F.explode(F.sequence(F.lit(1), F.size("units"))).alias("start"))
-    most = F.least(F.lit(longest), F.size("units") - F.col("start") + 1)
-    sized = starts.filter(most >= shortest).select("*", F.explode(F.sequence(F.lit(shortest), most)).alias("size"))
-    return sized.select(F.array_join(F.slice("units", F.col("start"), F.col("size")), "").alias("surface"), "size", "mult", "start", "units")
+    """(surface, size, mult, before, after, win) of every run of shortest..longest units in every segment.
+
+    before and after are the neighbours, null at an edge; win holds the run's units first. Each place carries its own
+    stretch and never the whole segment, so a long segment costs its length and not its square.
+    """
+    place = lambda i: F.struct(F.when(i > 1, F.get("units", i - 2)).alias("before"), F.slice("units", i, F.lit(longest + 1)).alias("win"))
+    places = F.transform(F.sequence(F.lit(1), F.size("units")), place)
+    at = segments.filter(F.size("units") > 0).select("mult", F.explode(places).alias("p")).select("mult", "p.before", "p.win")
+    most = F.least(F.lit(longest), F.size("win"))
+    sized = at.filter(most >= shortest).select("*", F.explode(F.sequence(F.lit(shortest), most)).alias("size"))
+    surface = F.array_join(F.slice("win", F.lit(1), F.col("size")), "")
+    return sized.select(surface.alias("surface"), "size", "mult", "before", F.get("win", F.col("size")).alias("after"), "win")
 
 
 def rank(candidates: DataFrame, by: str = "score") -> DataFrame:

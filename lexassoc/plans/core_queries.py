@@ -224,7 +224,8 @@ def path_rule_round1(spark: SparkSession, root: str) -> DataFrame:
 def path_rule_hof(spark: SparkSession, root: str) -> DataFrame:
     """The same choice with segments as arrays: scores are looked up by couple, the rule runs inside each array."""
     segs = w.segments_of(spark, root, SPACED).withColumn("s", F.struct(F.xxhash64("units").alias("a"), F.hash(F.reverse("units")).alias("b")))
-    pairs = segs.select("s", "units", "mult", F.posexplode_outer(F.slice("units", F.lit(2), F.size("units"))).alias("i", "y")).withColumn("x", F.get("units", F.col("i")))
+    ahead = F.zip_with("units", F.slice("units", F.lit(2), F.size("units")), lambda x, y: F.struct(x.alias("x"), y.alias("y")))
+    pairs = segs.select("s", "mult", F.posexplode(ahead).alias("i", "c")).select("s", "mult", "i", "c.x", "c.y").filter("y is not null")
     e = extract.eligible_couples(_near(spark, root, SPACED), Settings()).filter("eligible").select("x", "y", "cmp")
     keyed = pairs.join(e, ["x", "y"], "left").groupBy("s").agg(F.first("mult").alias("mult"), F.sort_array(F.collect_list(F.struct("i", "x", "y", "cmp"))).alias("p"))
     hit = keyed.withColumn("chosen", selection.chosen_of_array(F.transform("p", lambda q: q["cmp"])))

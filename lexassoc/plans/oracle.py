@@ -163,8 +163,10 @@ def sample(n: int = 20, seed: str = "42", lang: str = "en") -> list[str]:
 
 
 def ngrams(source: str, longest: int, name: str, shortest: int = 1) -> str:
-    return f"""{name} AS (SELECT array_to_string(units[i:i + k - 1], '') AS surface, k AS size, mult, i AS start, units FROM
-  (SELECT units, mult, i, unnest(range({shortest}, least({longest}, len(units) - i + 1) + 1)) AS k FROM {source}, unnest(range(1, len(units) + 1)) AS t(i)))"""
+    """Runs of letters as pieces of one string, which the engine shares between rows."""
+    return f"""{name} AS (SELECT substr(s, i, k) AS surface, k AS size, mult, CASE WHEN i > 1 THEN substr(s, i - 1, 1) END AS before, CASE WHEN i + k <= n THEN substr(s, i + k, 1) END AS after FROM
+  (SELECT s, n, mult, i, unnest(range({shortest}, least({longest}, n - i + 1) + 1)) AS k FROM
+    (SELECT s, n, mult, unnest(range(1, n + 1)) AS i FROM (SELECT array_to_string(units, '') AS s, len(units) AS n, mult FROM {source}))))"""
 
 
 def projected(longest: int, source: str = "listed", name: str = "proj") -> list[str]:
