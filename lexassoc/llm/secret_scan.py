@@ -195,7 +195,7 @@ def with_spans(df: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "
     small = known.count() * 64 <= BROADCAST_BYTES
     known = known.withColumnsRenamed({"id": "_candidate", "kinds": "_kinds"})
     joined = df.drop(out).join(F.broadcast(known) if small else known, df[id_col].cast("long").eqNullSafe(F.col("_candidate")), "left")
-    text = F.col(text_col).cast("string")
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     parts = []
     for order, rule in enumerate(rules):
         asked = F.array_contains("_kinds", rule.kind) if trigram_query(rule.pattern) != ANY else text.rlike(rule.pattern)
