@@ -24,9 +24,11 @@ from pyspark.sql import DataFrame
 
 from lexassoc.llm.common import slices
 
-CACHE_WORDS, CACHE_PAIRS = 600_000, 400_000
+CACHE_WORDS, CACHE_PAIRS = 250_000, 120_000
 LONG_CHUNK = 4096
-#: Larger batches repeat more words.
+#: New chunks are encoded so many at a time; their arrays then fit a core's cache.
+FILL_CHUNKS = 16384
+#: Larger batches repeat more words, smaller ones hold less at a time.
 SLICE_BYTES = 8 << 20
 #: Stands for the word end where words are matched; no letter of the vocabulary is a control character.
 CLOSE = "\x01"
@@ -261,12 +263,14 @@ class WordBpe:
                 fresh.append(k)
             else:
                 cache[chunks[k]] = out[k] = x
-        made = self._fill([chunks[k] for k in fresh])
-        for k in fresh:
-            c = chunks[k]
-            out[k] = made[c]
-            if len(c) <= LONG_CHUNK:  # others aren't worth keeping
-                cache[c] = made[c]
+        for start in range(0, len(fresh), FILL_CHUNKS):
+            part = fresh[start : start + FILL_CHUNKS]
+            made = self._fill([chunks[k] for k in part])
+            for k in part:
+                c = chunks[k]
+                out[k] = x = made[c]
+                if len(c) <= LONG_CHUNK:  # others aren't worth keeping
+                    cache[c] = x
         return out
 
     def encode_column(self, col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -277,12 +281,14 @@ class WordBpe:
         lists = pc.split_pattern(pc.replace_substring(pc.fill_null(col, ""), "\n", " "), " ")
         coded = lists.flatten().dictionary_encode()
         ids = self.known(coded.dictionary.to_pylist())
-        size = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
-        first = np.cumsum(size) - size
+        size = np.fromiter(map(len, ids), np.int32, len(ids)) // 4
+        first = np.cumsum(size, dtype=np.int32) - size
         of = np.asarray(coded.indices)
         n = size[of]
-        ends = np.concatenate([[0], np.cumsum(n)])
-        flat = np.frombuffer(b"".join(ids), "<u4")[np.repeat(first[of] - ends[:-1], n) + np.arange(ends[-1])]
+        ends = np.concatenate([np.zeros(1, np.int32), np.cumsum(n, dtype=np.int32)])  # a slice has far fewer than 2^31 ids
+        at = np.repeat(first[of] - ends[:-1], n)
+        at += np.arange(ends[-1], dtype=np.int32)
+        flat = np.frombuffer(b"".join(ids), "<u4")[at]
         bounds = np.asarray(lists.offsets)
         return flat, ends[bounds - bounds[0]]
 
@@ -291,7 +297,7 @@ class WordBpe:
         if not len(batch):
             return []
         flat, ends = self.encode_column(batch if isinstance(batch, pa.Array) else pa.array(batch, pa.string()))
-        data, at = flat.tobytes(), (4 * ends).tolist()
+        data, at = flat.tobytes(), (4 * ends.astype(np.int64)).tolist()
         return [data[a:b] for a, b in zip(at, at[1:], strict=False)]
 
     def decode(self, ids: bytes) -> str:
