@@ -1,7 +1,7 @@
 """Sequence taggers over (previous, current, next) glyphs: linear-chain CRF, averaged perceptron, rules.
 
 The model is one weight a feature and tag and one a pair of tags. Gradients are sums over sequences, so each partition
-gives its own and the driver adds one array a partition and step; weights are bounded by the feature hash.
+gives its own and the driver adds a bounded number of arrays a step; weights are bounded by the feature hash.
 """
 
 from __future__ import annotations
@@ -12,11 +12,18 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from lexassoc.staging import staged
+
 TAGS = ["O", "B", "I"]
 FEATURES = 1 << 14
+#: Places that are worked on at once.
+BLOCK = 1 << 18
+#: Arrays of this many partitions are added up in executors first.
+MOST_ARRAYS = 64
 
 
 @dataclass
@@ -29,96 +36,202 @@ class Model:
     rules: frozenset[str] = frozenset()
 
 
-def features(units: list[str]) -> np.ndarray:
-    """Hashed features of each place: the glyph, its neighbours, and the pairs with them."""
-    pad = ["<", *units, ">"]
-    out = np.empty((len(units), 5), np.int64)
-    for i in range(len(units)):
-        a, b, c = pad[i : i + 3]
-        for k, name in enumerate((f"0{b}", f"-{a}", f"+{c}", f"p{a}{b}", f"n{b}{c}")):
-            out[i, k] = zlib.crc32(name.encode()) % FEATURES
-    return out
-
-
-def _best(emit: np.ndarray, move: np.ndarray) -> np.ndarray:
-    score, back = emit[0], []
-    for e in emit[1:]:
-        both = score[:, None] + move
-        back.append(both.argmax(0))
-        score = both.max(0) + e
-    path = [int(score.argmax())]
-    for b in reversed(back):
-        path.append(int(b[path[-1]]))
-    return np.array(path[::-1])
-
-
-def _lse(x: np.ndarray, axis: int) -> np.ndarray:
-    top = x.max(axis, keepdims=True)
-    return np.squeeze(top, axis) + np.log(np.exp(x - top).sum(axis))
-
-
-def gradient(units: list[str], tags: list[int], m: Model, g_emit: np.ndarray, g_move: np.ndarray) -> float:
-    """Adds a sequence's gradient of the log-likelihood and returns that likelihood, by forward and backward sums."""
-    f = features(units)
-    emit = m.emit[f].sum(1)
-    n = len(units)
-    fwd, bwd = np.zeros((n, 3)), np.zeros((n, 3))
-    fwd[0] = emit[0]
-    for i in range(1, n):
-        fwd[i] = _lse(fwd[i - 1][:, None] + m.move, 0) + emit[i]
-    for i in range(n - 2, -1, -1):
-        bwd[i] = _lse(m.move + (emit[i + 1] + bwd[i + 1])[None], 1)
-    z = _lse(fwd[-1], 0)
-    p = np.exp(fwd + bwd - z)
-    seen = np.eye(3)[tags]
-    np.add.at(g_emit, f.ravel(), np.repeat(seen - p, 5, axis=0))
-    for i in range(1, n):
-        g_move -= np.exp(fwd[i - 1][:, None] + m.move + emit[i] + bwd[i] - z)
-        g_move[tags[i - 1], tags[i]] += 1
-    gold = emit[np.arange(n), tags].sum() + sum(m.move[a, b] for a, b in zip(tags, tags[1:], strict=False))
-    return float(gold - z)
+def encoded(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Of lists of units laid end to end: hashed features of each place (the unit, its neighbours, the pairs with them), and the lists' sizes."""
+    size = np.asarray(pc.fill_null(pc.list_value_length(col), 0)).astype(np.int64)
+    flat = pc.fill_null(col.flatten(), "").dictionary_encode()
+    names = [*flat.dictionary.to_pylist(), "<", ">"]
+    own, n = np.asarray(flat.indices).astype(np.int64), len(names)
+    first, last = _firsts(size), np.cumsum(size[size > 0]) - 1
+    before, after = np.roll(own, 1), np.roll(own, -1)
+    before[first], after[last] = n - 2, n - 1
+    kinds, of = np.unique((before * n + own) * n + after, return_inverse=True)
+    table = np.empty((len(kinds), 5), np.int16)
+    for row, kind in zip(table, kinds.tolist(), strict=True):
+        a, b, c = names[kind // n // n], names[kind // n % n], names[kind % n]
+        row[:] = [zlib.crc32(x.encode()) % FEATURES for x in (f"0{b}", f"-{a}", f"+{c}", f"p{a}{b}", f"n{b}{c}")]
+    return table[of], size
+
+
+def _firsts(size: np.ndarray) -> np.ndarray:
+    """Which places begin a sequence, of sequences laid end to end."""
+    first = np.zeros(int(size.sum()), bool)
+    first[(np.cumsum(size) - size)[size > 0]] = True
+    return first
+
+
+def _runs(size: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Ranges of rows with about BLOCK places; a longer row comes alone."""
+    ends, start = np.cumsum(size), 0
+    while start < len(size):
+        stop = max(start + 1, int(np.searchsorted(ends, ends[start] - size[start] + BLOCK, side="right")))
+        yield start, stop
+        start = stop
+
+
+def _dealt(emit: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A block as (step, chunk, tag) and (step, chunk, 1): one chain in equal chunks, filled up with one-place sequences."""
+    steps = min(128, int(len(emit) ** 0.5) + 1)
+    extra = -len(emit) % steps
+    emit, first = np.pad(emit, ((0, extra), (0, 0))), np.pad(first, (0, extra), constant_values=True)
+    return np.ascontiguousarray(emit.reshape(-1, steps, 3).swapaxes(0, 1)), np.ascontiguousarray(first.reshape(-1, steps).T)[..., None]
+
+
+def _joined(x: np.ndarray) -> np.ndarray:
+    return x.swapaxes(0, 1).reshape(x.shape[0] * x.shape[1], *x.shape[2:])
+
+
+def _sums(e: np.ndarray, first: np.ndarray, move: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Forward vectors before and after each place's own factor, of sum one, and the scales taken out.
+
+    Sequences of a block are one chain that forgets its state at each first place, so neither many short sequences nor
+    one long one are slow: chunks advance side by side, once for their transfer matrices and once from their true starts.
+    """
+    through = np.tile(np.eye(3), (e.shape[1], 1, 1))
+    for own, new in zip(e, first, strict=True):
+        through = np.where(new[:, None], through.sum(-1, keepdims=True), through @ move) * own[:, None]
+        through /= through.max((1, 2), keepdims=True)
+    a, v = np.empty(e.shape[1:]), np.full(3, 1 / 3)
+    for c, t in enumerate(through):
+        a[c] = v
+        v = v @ t
+        v /= v.sum()
+    before, after, scale = np.empty_like(e), np.empty_like(e), np.empty(first.shape)
+    for t, (own, new) in enumerate(zip(e, first, strict=True)):
+        before[t] = np.where(new, 1.0, a @ move)
+        a = before[t] * own
+        scale[t] = a.sum(1, keepdims=True)
+        a = after[t] = a / scale[t]
+    return _joined(before), _joined(after), _joined(scale)[:, 0]
+
+
+def gradient(f: np.ndarray, tags: np.ndarray, first: np.ndarray, m: Model, g_emit: np.ndarray, g_move: np.ndarray) -> float:
+    """Adds a block's gradient of the log-likelihood and returns that likelihood, by forward and backward sums."""
+    n = len(f)
+    emit = sum(m.emit[f[:, k]] for k in range(5))
+    top, most = emit.max(1, keepdims=True), m.move.max()
+    move = np.exp(m.move - most)
+    e, new = _dealt(emit - top, first)
+    e = np.exp(e)
+    before, after, scale = _sums(e, new, move)
+    ends = np.append(_joined(new)[1:, 0], True)
+    _, behind, _ = _sums(*_dealt_back(e, ends), move.T)
+    behind = behind[::-1]
+    p = (before * behind)[:n]
+    seen = -p / p.sum(1, keepdims=True)
+    seen[np.arange(n), tags] += 1
+    _add(g_emit, f, seen)
+    inner = np.flatnonzero(~first[1:])
+    w, g = after[inner], behind[inner + 1]
+    g_move -= move * ((w / ((w @ move) * g).sum(1, keepdims=True)).T @ g)
+    g_move += np.bincount(tags[inner] * 3 + tags[inner + 1], minlength=9).reshape(3, 3)
+    gold = emit[np.arange(n), tags].sum() + m.move[tags[inner], tags[inner + 1]].sum()
+    return float(gold - np.log(scale[:n]).sum() - top.sum() - most * len(inner))
+
+
+def _dealt_back(e: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    return e[::-1, ::-1], ends[::-1].reshape(e.shape[1], -1).T[..., None]
+
+
+def _add(g_emit: np.ndarray, f: np.ndarray, by: np.ndarray) -> None:
+    for k in range(5):
+        for tag in range(3):
+            g_emit[:, tag] += np.bincount(f[:, k], by[:, tag], FEATURES)
+
+
+def _best(f: np.ndarray, first: np.ndarray, m: Model) -> np.ndarray:
+    """The best tags of each sequence of a block; the chunks advance as in _sums, and so do the ways back."""
+    e, new = _dealt(sum(m.emit[f[:, k]] for k in range(5)), first)
+    chunks = np.arange(e.shape[1])
+    through = np.tile(np.where(np.eye(3) > 0, 0.0, -np.inf), (len(chunks), 1, 1))
+    for own, start in zip(e, new, strict=True):
+        moved = (through[..., None] + np.where(start[..., None], 0.0, m.move)[:, None]).max(2)
+        through = moved + own[:, None]
+        through -= through.max((1, 2), keepdims=True)
+    a, v = np.empty(e.shape[1:]), np.zeros(3)
+    for c, t in enumerate(through):
+        a[c] = v
+        v = (v[:, None] + t).max(0)
+        v -= v.max()
+    back = np.empty(e.shape, np.int8)
+    for t, (own, start) in enumerate(zip(e, new, strict=True)):
+        both = a[:, :, None] + np.where(start[..., None], 0.0, m.move)
+        back[t] = both.argmax(1)
+        a = both.max(1) + own
+        a -= a.max(1, keepdims=True)
+    way = np.tile(np.arange(3), (len(chunks), 1))
+    for b in back[::-1]:
+        way = np.take_along_axis(b, way, 1)
+    state, last = int(a[-1].argmax()), np.empty(len(chunks), np.int64)
+    for c in chunks[::-1]:
+        last[c] = state
+        state = int(way[c, state])
+    out = np.empty(e.shape[:2], np.int64)
+    for t in range(len(e) - 1, -1, -1):
+        out[t] = last
+        last = back[t][chunks, last]
+    return _joined(out)[: len(f)]
+
+
+def _numbers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (units, tags) as features and numbers of tags, packed once for all steps."""
+    for batch in batches:
+        f, size = encoded(batch.column("units"))
+        at = pc.index_in(batch.column("tags").flatten(), pa.array(TAGS))
+        tags = np.asarray(at).astype(np.int8)
+        ends = np.cumsum(size).tolist()
+        cut = [(b - n, b) for b, n in zip(ends, size.tolist(), strict=True) if n]
+        yield pa.RecordBatch.from_arrays([pa.array([x[a:b].tobytes() for a, b in cut], pa.binary()) for x in (f, tags)], ["f", "t"])
 
 
 def _pass(m: Model, kind: str):
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        g_emit, g_move, total = np.zeros_like(m.emit), np.zeros_like(m.move), 0.0
+        g_emit, g_move = np.zeros_like(m.emit), np.zeros_like(m.move)
         for batch in batches:
-            for units, tags in zip(batch.column("units").to_pylist(), batch.column("tags").to_pylist(), strict=True):
-                if not units:
-                    continue
-                own = [TAGS.index(t) for t in tags]
+            packed = batch.column("t").to_pylist()
+            size = np.array([len(t) for t in packed], np.int64)
+            for a, b in _runs(size):
+                f = np.frombuffer(b"".join(batch.column("f").slice(a, b - a).to_pylist()), np.int16).reshape(-1, 5)
+                own, first = np.frombuffer(b"".join(packed[a:b]), np.int8).astype(np.int64), _firsts(size[a:b])
                 if kind == "crf":
-                    total += gradient(units, own, m, g_emit, g_move)
+                    gradient(f, own, first, m, g_emit, g_move)
                     continue
-                f = features(units)
-                guess = _best(m.emit[f].sum(1), m.move)
-                total -= float((guess != own).sum())
-                np.add.at(g_emit, f.ravel(), np.repeat(np.eye(3)[own] - np.eye(3)[guess], 5, axis=0))
-                for seq, sign in ((own, 1), (guess.tolist(), -1)):
-                    for a, b in zip(seq, seq[1:], strict=False):
-                        g_move[a, b] += sign
-        yield pa.RecordBatch.from_arrays([pa.array([total]), pa.array([np.concatenate([g_emit.ravel(), g_move.ravel()]).tolist()])], ["score", "grad"])
+                guess = _best(f, first, m)
+                _add(g_emit, f, np.eye(3)[own] - np.eye(3)[guess])
+                inner = np.flatnonzero(~first[1:])
+                for seq, sign in ((own, 1), (guess, -1)):
+                    g_move += sign * np.bincount(seq[inner] * 3 + seq[inner + 1], minlength=9).reshape(3, 3)
+        yield pa.RecordBatch.from_arrays([pa.array([np.concatenate([g_emit.ravel(), g_move.ravel()]).tobytes()])], ["grad"])
 
     return rows
 
 
+def _added(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    total = np.zeros(FEATURES * 3 + 9)
+    for batch in batches:
+        for g in batch.column("grad"):
+            total += np.frombuffer(g.as_buffer(), np.float64)
+    yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()])], ["grad"])
+
+
 def fit(df: DataFrame, kind: str = "crf", steps: int = 20, rate: float = 0.5, rules: frozenset[str] = frozenset()) -> Model:
-    """A model of (units, tags) rows. Each step is one pass in the executors; the driver adds one array a partition."""
+    """A model of (units, tags) rows. Each step is one pass in the executors, over all rows whatever their length."""
     m = Model(kind, np.zeros((FEATURES, 3)), np.zeros((3, 3)), rules)
     if kind == "rules":
         return m
-    own = df.select("units", "tags").persist()
+    own = staged(df.select("units", "tags").mapInArrow(_numbers, "f binary, t binary"), "tagger")
+    many = own.rdd.getNumPartitions() > MOST_ARRAYS
     squares, sums, n = np.full(FEATURES * 3 + 9, 1e-8), np.zeros(FEATURES * 3 + 9), 0
     for _ in range(steps):
-        parts = own.mapInArrow(_pass(m, kind), "score double, grad array<double>")
+        parts = own.mapInArrow(_pass(m, kind), "grad binary")
+        parts = parts.repartition(MOST_ARRAYS // 4).mapInArrow(_added, "grad binary") if many else parts
         total = np.zeros(FEATURES * 3 + 9)
-        for row in parts.select("grad").toLocalIterator():
-            total += np.array(row["grad"])
+        for row in parts.collect():
+            total += np.frombuffer(row["grad"], np.float64)
         squares += total**2
         flat = np.concatenate([m.emit.ravel(), m.move.ravel()]) + rate * total / np.sqrt(squares)
         m = Model(kind, flat[:-9].reshape(-1, 3), flat[-9:].reshape(3, 3), rules)
         sums, n = sums + flat, n + 1
-    own.unpersist()
     if kind == "perceptron":  # the averaged weights
         mean = sums / max(1, n)
         m = Model(kind, mean[:-9].reshape(-1, 3), mean[-9:].reshape(3, 3), rules)
@@ -130,7 +243,8 @@ def decode(units: list[str], m: Model) -> list[str]:
         return []
     if m.kind == "rules":
         return ["B" if u in m.rules else "O" for u in units]
-    return [TAGS[k] for k in _best(m.emit[features(units)].sum(1), m.move)]
+    f, size = encoded(pa.array([units], pa.list_(pa.string())))
+    return [TAGS[k] for k in _best(f, _firsts(size), m)]
 
 
 def tag(df: DataFrame, m: Model) -> DataFrame:
@@ -138,8 +252,16 @@ def tag(df: DataFrame, m: Model) -> DataFrame:
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            tags = [decode(u or [], m) for u in batch.column("units").to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column("id"), batch.column("units"), pa.array(tags, pa.list_(pa.string()))], ["id", "units", "tags"])
+            col = batch.column("units")
+            if m.kind == "rules":
+                tags = pa.array([decode(u or [], m) for u in col.to_pylist()], pa.list_(pa.string()))
+            else:
+                f, size = encoded(col)
+                ends = np.concatenate([[0], np.cumsum(size)])
+                best = [_best(f[ends[a] : ends[b]], _firsts(size[a:b]), m) for a, b in _runs(size) if ends[b] > ends[a]]
+                flat = pa.array(TAGS).take(pa.array(np.concatenate([np.zeros(0, np.int64), *best])))
+                tags = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat)
+            yield pa.RecordBatch.from_arrays([batch.column("id"), col, tags], ["id", "units", "tags"])
 
     return df.select(F.col("id").cast("long").alias("id"), "units").mapInArrow(rows, "id long, units array<string>, tags array<string>")
 

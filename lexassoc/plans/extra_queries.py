@@ -198,32 +198,41 @@ def stability_by_language(spark: SparkSession, root: str) -> DataFrame:
 
 
 def _spliced(spark: SparkSession, root: str) -> DataFrame:
-    """English lines with some Spanish words put in by a hash of their place; the splice is the truth."""
-    en = readers.documents(spark, root, "en").select("doc_id", "field_no", F.filter(F.split(F.lower("text"), r"[^\p{L}]+"), lambda x: x != "").alias("words")).filter(F.size("words").between(4, 40))
+    """All English lines, each with a Spanish word put in by a hash of its place; the splice is the truth.
+
+    Lines of any length stay; one without words has no units, and one whose hash meets no Spanish word has no splice.
+    """
+    en = readers.documents(spark, root, "en").select("doc_id", "field_no", F.filter(F.split(F.lower("text"), r"[^\p{L}]+"), lambda x: x != "").alias("words"))
+    en = en.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "doc_id", "field_no")
     lists = w.words_of(readers.table(spark, root, "documents").filter("lang = 'es'")).select("word").distinct().filter(F.char_length("word") > 3)
     pool = lists.select(F.pmod(F.xxhash64("word"), F.lit(997)).alias("slot"), "word").groupBy("slot").agg(F.min("word").alias("foreign"))
     mark = F.pmod(F.xxhash64("doc_id", "field_no"), F.lit(997))
-    own = en.withColumn("slot", mark).join(F.broadcast(pool), "slot")  # 997 rows at most
-    at = F.pmod(F.xxhash64("field_no", "doc_id"), F.size("words")).cast("int")
+    own = en.withColumn("slot", mark).join(F.broadcast(pool), "slot", "left")  # 997 rows at most
+    at = F.when(F.col("foreign").isNotNull() & (F.size("words") > 0), F.pmod(F.xxhash64("field_no", "doc_id"), F.greatest(F.size("words"), F.lit(1))).cast("int")).otherwise(-1)
     parts = F.transform("words", lambda x, i: F.when(i == at, F.col("foreign")).otherwise(x))
     units = F.flatten(F.transform(parts, lambda x: F.split(x, "")))
     tags = F.flatten(F.transform(parts, lambda x, i: F.when(i == at, F.transform(F.split(x, ""), lambda _, k: F.when(k == 0, "B").otherwise("I"))).otherwise(F.transform(F.split(x, ""), lambda _: F.lit("O")))))
     return own.select(F.xxhash64("doc_id", "field_no").alias("id"), units.alias("units"), tags.alias("tags"))
 
 
+def _held(data: DataFrame) -> DataFrame:
+    """The fold that no tagger learns from, for its figures."""
+    return data.filter(F.pmod("id", F.lit(5)) == 0)
+
+
 def _tagged(spark: SparkSession, root: str, kind: str) -> DataFrame:
+    """Tags of all lines by the CRF, or of held-out ones by the perceptron, which is only measured."""
     def make() -> DataFrame:
         data = once(spark, ("spliced", root), lambda: _spliced(spark, root))
-        train = data.filter(F.pmod("id", F.lit(5)) != 0)
-        model = tagger.fit(train, kind, steps=8)
-        return tagger.tag(data.filter(F.pmod("id", F.lit(5)) == 0).select("id", "units"), model)
+        model = tagger.fit(data.filter(F.pmod("id", F.lit(5)) != 0), kind)
+        return tagger.tag((data if kind == "crf" else _held(data)).select("id", "units"), model)
 
     return once(spark, ("tagged", root, kind), make)
 
 
 @query()
 def tag_transcriptions(spark: SparkSession, root: str) -> DataFrame:
-    """Held-out lines as units with tagged spans merged into one unit each."""
+    """All lines as units with tagged spans merged into one unit each."""
     t = _tagged(spark, root, "crf")
     return t.select("id", morphs.merge_spans(F.col("units"), F.col("tags")).alias("units"))
 
@@ -231,9 +240,9 @@ def tag_transcriptions(spark: SparkSession, root: str) -> DataFrame:
 @query()
 def tagger_span_prf(spark: SparkSession, root: str) -> DataFrame:
     """Span precision, recall and F1 of the CRF and of the averaged perceptron on held-out lines."""
-    data = once(spark, ("spliced", root), lambda: _spliced(spark, root)).filter(F.pmod("id", F.lit(5)) == 0)
+    data = _held(once(spark, ("spliced", root), lambda: _spliced(spark, root)))
     truth = morphs.tag_spans(data.select("id", "tags"))
-    rows = [tagger.span_prf(morphs.tag_spans(_tagged(spark, root, k).select("id", "tags")), truth).withColumn("kind", F.lit(k)) for k in ("crf", "perceptron")]
+    rows = [tagger.span_prf(morphs.tag_spans(_held(_tagged(spark, root, k)).select("id", "tags")), truth).withColumn("kind", F.lit(k)) for k in ("crf", "perceptron")]
     return reduce(DataFrame.unionByName, rows)
 
 
