@@ -89,18 +89,37 @@ def edited(text: str, following: str) -> str:
     return text[: len(text) - half] + following[:half]
 
 
+def _least(ids: DataFrame, near: np.ndarray) -> np.ndarray:
+    """The least id of each range between rough cuts that has any, in order."""
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        least = np.full(len(near), np.iinfo(np.int64).max)
+        some = np.zeros(len(near), bool)
+        for batch in batches:
+            key = np.asarray(batch.column("id"))
+            at = np.maximum(np.searchsorted(near, key, side="right") - 1, 0)
+            np.minimum.at(least, at, key)
+            some[at] = True
+        own = np.flatnonzero(some)
+        yield pa.RecordBatch.from_arrays([pa.array(own), pa.array(least[own])], ["range", "id"])
+
+    found = ids.mapInArrow(rows, "range long, id long").groupBy("range").agg(F.min("id").alias("id")).collect()
+    return np.array(sorted(r["id"] for r in found), np.int64)
+
+
 def by_ranges(df: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """Rows dealt in ranges of ids and sorted there, each range with the rows that follow it as its halo.
 
-    Cuts are ids at quantiles, so ranges are even whatever the ids are, and a cut is its range's first id: rows with it
-    also go to the range before, those with the least id to the last range. Null ids come first. The driver gets one
-    number a range.
+    Ranges are cut near quantiles, which are floats and need be no ids, so ranges are even whatever the ids are; a cut is
+    then the least id that its range has: rows with it also go to the range before, those with the least id to the last
+    range. Null ids come first. The driver gets two numbers a range.
     """
     own = _long(df, text_col, id_col)
     least, n, known = own.agg(F.min("id"), F.count("*"), F.count("id")).first()
     ranges = max(1, min(n // 64, 2 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
     inner = own.select("id").approxQuantile("id", [k / ranges for k in range(1, ranges)], 0.25 / ranges) if known and ranges > 1 else []
-    cuts = np.array(sorted({int(least), *map(int, inner)} if known else {0}), np.int64)
+    near = np.array(sorted({int(least), *(min(max(int(x), -(1 << 63)), (1 << 63) - 1) for x in inner)} if known else {0}), np.int64)
+    cuts = near if len(near) == 1 else _least(own.select("id").filter("id is not null"), near)
     nulls = known < n
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -136,11 +155,15 @@ def compared(df: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> D
             cols = (batch.column(c).to_pylist() for c in ("range", "halo", "id", "text"))
             for at, halo, key, text in zip(*cols, strict=True):
                 if last is not None:
+                    if last[0] != at:
+                        raise ValueError("a range has no row that follows its last one")
                     out.append((*last[1:], text))
                 last = None if halo else (at, key, text)
                 if halo:
                     continue
             yield out
+        if last is not None:
+            raise ValueError("a range has no row that follows its last one")
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for found in pairs(batches):

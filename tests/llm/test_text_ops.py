@@ -123,6 +123,22 @@ def test_fingerprints_and_followers(spark):
     assert fingerprint.compared(one).first()["near_next"] == 1.0
 
 
+def test_followers_of_ids_that_no_float_holds(spark):
+    rng = random.Random(5)
+    ids = sorted({-(1 << 63), (1 << 63) - 1, *(rng.randrange(-(1 << 63), 1 << 63) for _ in range(600)), *((1 << 60) + i for i in range(300))})
+    rows = [(key, f"text {rng.randint(0, 99)}") for key in ids]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")  # as large tables are dealt
+    try:
+        got = {r["doc_id"]: r for r in fingerprint.compared(df).collect()}
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+    assert len(got) == len(rows)
+    for i, (key, t) in enumerate(rows):
+        other = fingerprint.edited(t, rows[(i + 1) % len(rows)][1])
+        assert got[key]["edited_sha256"] == hashlib.sha256(other.encode()).hexdigest()
+
+
 def test_fingerprint_ties_and_null_ids(spark):
     df = spark.createDataFrame([(1, "x"), (1, "y"), (None, "z"), (2, "w"), (2, "w")], "doc_id long, text string")
     assert fingerprint.compared(df).count() == 5
