@@ -19,6 +19,7 @@ WORD_BPE = "word_bpe_49k.json"
 
 #: Ids of dropped copies are broadcast up to this many bytes; beyond, that join shuffles.
 BROADCAST_BYTES = 64 << 20
+PLACE = "_place"
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,14 +34,24 @@ def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the least id of each near-duplicate group, and one row of an id that repeats."""
-    seen = near_dup.groups(docs)
-    copies = staged(seen.filter(~F.col("kept")).select(F.col("doc_id").alias("copy")).distinct(), "copies")
+    """Keeps the least id of each near-duplicate group.
+
+    A row that repeats an id and its text is dropped. Rows that share an id but not the text, and rows without an id,
+    are documents of their own: where there are any, all rows are linked by their place in the order of (id, text), null
+    ids last, so rows without an id go only where they are near copies.
+    """
+    if docs.groupBy("doc_id").count().filter("count > 1 or doc_id is null").isEmpty():
+        return _without_copies(docs, "doc_id")
+    known = docs.filter("doc_id is not null").dropDuplicates(["doc_id", "text"])
+    rows = known.unionByName(docs.filter("doc_id is null")).orderBy(F.col("doc_id").asc_nulls_last(), "text")
+    return _without_copies(staged(rows.withColumn(PLACE, F.monotonically_increasing_id()), "placed"), PLACE).drop(PLACE)
+
+
+def _without_copies(docs: DataFrame, key: str) -> DataFrame:
+    seen = near_dup.groups(docs, id_col=key)
+    copies = staged(seen.filter(~F.col("kept")).select(F.col(key).alias("copy")).distinct(), "copies")
     small = copies.count() * 16 <= BROADCAST_BYTES
-    left = docs.join(F.broadcast(copies) if small else copies, docs["doc_id"] == F.col("copy"), "left_anti")
-    if docs.groupBy("doc_id").count().filter("count > 1").isEmpty():
-        return left
-    return left.dropDuplicates(["doc_id"])
+    return docs.join(F.broadcast(copies) if small else copies, docs[key] == F.col("copy"), "left_anti")
 
 
 def without_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

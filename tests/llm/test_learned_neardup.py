@@ -161,3 +161,15 @@ def test_pipeline_stages(spark):
     packed = corpus_pipeline.STAGES[-1][1](spark, now, root)
     assert {r["doc_id"] for r in packed.select("doc_id").collect()} == {r["doc_id"] for r in now.select("doc_id").collect()}
     assert corpus_pipeline.run(spark, root).count() == packed.count()
+
+
+def test_rows_without_an_id_and_with_a_shared_one_stay(spark):
+    text = lambda k: " ".join(f"word{k}x{i}" for i in range(30))
+    rows = [(1, text(1)), (1, text(1)), (1, text(2)), (2, text(3)), (None, text(4)), (None, text(5)), (None, text(5)), (None, text(3)), (None, None), (None, "few words")]
+    docs = spark.createDataFrame([(k, t, "en", "s", 1) for k, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    out = corpus_pipeline.one_of_each(spark, docs, "")
+    assert out.columns == docs.columns and dict(out.dtypes) == dict(docs.dtypes)
+    got = sorted(((r["doc_id"], r["text"]) for r in out.collect()), key=str)
+    assert got == sorted([(1, text(1)), (1, text(2)), (2, text(3)), (None, text(4)), (None, text(5)), (None, None), (None, "few words")], key=str)
+    whole = corpus_pipeline.packed(spark, corpus_pipeline.without_secrets(spark, corpus_pipeline.staged(out, "t"), ""), "")
+    assert whole.filter("doc_id is null").count() >= 3
