@@ -29,7 +29,7 @@ def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents in which no language can be told: those without a letter."""
+    """Drops documents in which no language can be told: those without a letter, or with a score below the bound."""
     return langid.keep_known(docs, *langid.fit(docs))
 
 

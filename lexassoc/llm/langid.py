@@ -21,6 +21,8 @@ from lexassoc.llm.common import slices, utf8
 ROWS_A_LANGUAGE, WINDOWS_A_ROW = 2500, 4
 FILTERS = ((3, 16), (4, 16), (6, 16))
 UNKNOWN = "und"
+#: keep_known keeps texts whose best language is at least this probable: as probable as all others together.
+KEEP_FROM = 0.5
 
 
 def fit(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id") -> tuple[ByteCnn | None, list[str]]:
@@ -60,6 +62,11 @@ def with_language(df: DataFrame, model: ByteCnn | None, names: list[str], text_c
 
 
 def keep_known(docs: DataFrame, model: ByteCnn | None, names: list[str], text_col: str = "text") -> DataFrame:
-    """The rows whose text is in a language that was learned; what has no letters goes."""
+    """The rows whose text has a letter and one learned language with a score of KEEP_FROM at least.
+
+    Where nothing was learned no language can be told from another, and all rows with a letter stay.
+    """
+    if model is None:
+        return docs.filter(F.col(text_col).cast("string").rlike(r"\p{L}"))
     seen = with_language(docs, model, names, text_col, "_lang", "_lang_score")
-    return seen.filter(F.col("_lang") != UNKNOWN).drop("_lang", "_lang_score")
+    return seen.filter((F.col("_lang") != UNKNOWN) & (F.col("_lang_score") >= KEEP_FROM)).drop("_lang", "_lang_score")

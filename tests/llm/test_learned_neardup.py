@@ -7,6 +7,8 @@ import zlib
 import numpy as np
 import pytest
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from lexassoc.llm import graph, langid, learned, near_dup, quality, shingles
 from lexassoc.llm.byte_cnn import windows
@@ -173,3 +175,11 @@ def test_rows_without_an_id_and_with_a_shared_one_stay(spark):
     assert got == sorted([(1, text(1)), (1, text(2)), (2, text(3)), (None, text(4)), (None, text(5)), (None, None), (None, "few words")], key=str)
     whole = corpus_pipeline.packed(spark, corpus_pipeline.without_secrets(spark, corpus_pipeline.staged(out, "t"), ""), "")
     assert whole.filter("doc_id is null").count() >= 3
+
+
+def test_language_stage_needs_a_score_or_nothing_to_learn(spark, monkeypatch):
+    docs = spark.createDataFrame([(1, "abc", None), (2, "12 !", None), (3, None, None), (4, "def", None)], "doc_id long, text string, lang string")
+    assert sorted(r["doc_id"] for r in corpus_pipeline.known_language(spark, docs, "").collect()) == [1, 4]
+    scored = docs.withColumn("_lang", F.lit("en")).withColumn("_lang_score", F.when(F.col("doc_id") == 1, 0.49).otherwise(0.5))
+    monkeypatch.setattr(langid, "with_language", lambda *a: scored)
+    assert [r["doc_id"] for r in langid.keep_known(docs.filter("doc_id <> 3"), object(), ["en"]).collect() if r["doc_id"] in (1, 4)] == [4]
