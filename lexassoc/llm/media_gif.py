@@ -74,10 +74,10 @@ def lzw_encode(data: bytes) -> bytes:
     return np.packbits(bits[np.arange(16) < width[:, None]], bitorder="little").tobytes()
 
 
-def _read_segment(bits: np.ndarray, at: int, size: int) -> tuple[np.ndarray, np.ndarray]:
-    """The codes from bit `at` on, as far as a full table goes, and the bit after each."""
+def _read_segment(bits: np.ndarray, at: int, size: int, full: bool) -> tuple[np.ndarray, np.ndarray]:
+    """A bounded number of codes from bit `at` on, after a clear code or with a full table, and the bit after each."""
     clear = 1 << size
-    top = np.minimum(np.arange(MOST - clear - 2 + 4096) + clear + 1, MOST - 1)
+    top = np.full(4096, MOST - 1) if full else np.minimum(np.arange(MOST - clear - 2 + 4096) + clear + 1, MOST - 1)
     width = np.maximum(size + 1, np.ceil(np.log2(top + 1)).astype(np.int64))
     ends = at + np.cumsum(width)
     n = int(np.searchsorted(ends, len(bits), side="right"))
@@ -101,14 +101,15 @@ def lzw_decode(packed: bytes, size: int = 8) -> bytes:
     bits = np.unpackbits(np.frombuffer(packed, np.uint8), bitorder="little")
     roots = [bytes([i]) for i in range(clear)] + [b"", b""]
     parts: list[bytes] = []
-    put, at, table, last = parts.append, 0, list(roots), b""
+    put, at, full, table, last = parts.append, 0, False, list(roots), b""
     while True:
-        codes, ends = _read_segment(bits, at, size)
+        codes, ends = _read_segment(bits, at, size, full)
         if not len(codes):
             break
         stops = np.flatnonzero((codes == clear) | (codes == end))
         n = int(stops[0]) if len(stops) else len(codes)
-        table, last = list(roots), b""
+        if not full:
+            table, last = list(roots), b""
         grow = table.append
         for code in codes[:n].tolist():
             if code < len(table):
@@ -122,11 +123,10 @@ def lzw_decode(packed: bytes, size: int = 8) -> bytes:
                 raise ValueError("a code points beyond the table")
             put(piece)
             last = piece
-        if not len(stops) or codes[n] == end:
-            if len(stops) or ends[-1] + 12 > len(bits):
-                break
-            raise ValueError("no clear code for a very long run")
-        at = int(ends[n])
+        if len(stops) and codes[n] == end:
+            break
+        full = not len(stops)
+        at = int(ends[-1 if full else n])
     return b"".join(parts)
 
 

@@ -19,6 +19,32 @@ def test_lzw_round_trip():
             assert media_gif.lzw_decode(media_gif.lzw_encode(data)) == data
 
 
+def _deferred(data, size):
+    """LZW that keeps its full table to the end."""
+    table, value, bits, width = {bytes([i]): i for i in range(1 << size)}, 1 << size, size + 1, size + 1
+    top, now = (1 << size) + 2, b""
+    for k in [*data, None]:
+        if k is not None and now + bytes([k]) in table:
+            now += bytes([k])
+            continue
+        value, bits = value | table[now] << bits, bits + width
+        if k is not None:
+            if top < 4096:
+                table[now + bytes([k])] = top
+                top += 1
+                width = max(width, (top - 1).bit_length())
+            now = bytes([k])
+    if top < 4096 and (top + 1 - 1).bit_length() > width:
+        width += 1
+    return (value | ((1 << size) + 1) << bits).to_bytes((bits + width + 7) // 8, "little")
+
+
+@pytest.mark.parametrize("size", [2, 4, 8])
+def test_lzw_without_clear_codes(size):
+    data = bytes(x & ((1 << size) - 1) for x in random.Random(2).randbytes(60_000))
+    assert media_gif.lzw_decode(_deferred(data, size), size) == data
+
+
 def test_store_texts(spark):
     texts = [None, "", "a", "é" * 64, "x" * 128, "same", "same", "long text " * 20_000]
     df = spark.createDataFrame([(i, t, 5) for i, t in enumerate(texts)], "doc_id long, text string, n_bytes int")
