@@ -2,14 +2,15 @@
 
 A text is the set of its 5-word shingles, and its signature has 60 values of 16 bits, cut into 12 chunks of five. Two
 signatures that differ in at most 23 values differ in at most one value of some chunk (pigeonhole), so each chunk is
-indexed five times, with one value left out: every such pair shares a key. Of pairs at the border of 0.75 that differ in
-more values all but 6 in a million share one too. Texts with the same set are one class.
+indexed five times, with one value left out: every such pair shares a key. The guarantee ends there, below MOST_ERRORS:
+pairs that differ in 24 to 33 values are found by chance, and of links at the border of 0.75 about 6 in a million share
+no key. Texts with the same set are one class.
 
 Keys give stars (each class with the least one of its bucket), stars give candidate groups, and a group is confirmed on
 its full sets inside one task, which emits one label a class instead of pairs. A pair is compared only while its two
 ends have no path yet. Groups beyond a cell's bounds are confirmed in blocks first. What the blocks leave apart is
 compared over pairs of blocks where those are few, and else bucket by bucket, over pairs of blocks of a bucket; no link
-is lost and no cell grows with the data.
+of classes that share a key is lost there and no cell grows with the data.
 
 Null texts and texts without words have no shingles and no links. Rows that repeat an id count as one document with the
 links of all of them. Other columns are ignored. An empty table gives an empty one.
