@@ -89,7 +89,7 @@ def _sums(e: np.ndarray, first: np.ndarray, move: np.ndarray) -> tuple[np.ndarra
     """
     through = np.tile(np.eye(3), (e.shape[1], 1, 1))
     for own, new in zip(e, first, strict=True):
-        through = np.where(new[:, None], through.sum(-1, keepdims=True), through @ move) * own[:, None]
+        through = np.where(new[:, None], through.sum(-1, keepdims=True), (through.reshape(-1, 3) @ move).reshape(through.shape)) * own[:, None]
         through /= through.max((1, 2), keepdims=True)
     a, v = np.empty(e.shape[1:]), np.full(3, 1 / 3)
     for c, t in enumerate(through):
