@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -16,7 +15,7 @@ from lexassoc.plans import oracle as o
 from lexassoc.plans import workloads as w
 from lexassoc.plans.registry import query
 from lexassoc.sources import markup, readers
-from lexassoc.staging import once, shared_root, staged
+from lexassoc.staging import new_folder, once, staged
 from lexassoc.streaming import ingest
 
 
@@ -153,7 +152,7 @@ def udtf_ngrams(spark: SparkSession, root: str) -> DataFrame:
 @query(o.query('SELECT luc, "left", "right", nb, first AS first_step FROM cand', *o.corpus("unspaced"), *o.rounds(3), *o.candidates()))
 def sink_roundtrip(spark: SparkSession, root: str) -> DataFrame:
     """The list written by round as JSON and read back with its schema."""
-    path = f"{shared_root(spark)}/lexassoc-sink-{uuid.uuid4().hex}"
+    path = new_folder(spark, "sink")
     readers.write_candidates(w.candidates(spark, root).select("luc", "left", "right", "nb", "first_step"), path, "json")
     return spark.read.schema("luc string, left string, right string, nb bigint, first_step int").json(path)
 

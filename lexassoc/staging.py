@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 
 _KEPT: dict[tuple, DataFrame] = {}
 _MOST_KEPT = 64
+#: Folders that are still there, by application, in the order in which they were written.
+_FOLDERS: dict[str, list[str]] = {}
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -25,17 +28,77 @@ def shared_root(spark: SparkSession) -> str:
     return root
 
 
+def new_folder(spark: SparkSession, name: str) -> str:
+    """A path of the shared folder that nothing uses yet; clear() and scratch() remove what is written there."""
+    path = f"{shared_root(spark)}/lexassoc-{name}-{uuid.uuid4().hex}"
+    _FOLDERS.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
+
+
 def staged(df: DataFrame, name: str) -> DataFrame:
     """df written and read back with its own schema; a lost executor later costs a file read and no recomputation."""
     spark = df.sparkSession
-    path = f"{shared_root(spark)}/lexassoc-{name}-{uuid.uuid4().hex}"
+    path = new_folder(spark, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._staged_at = path
+    return out
+
+
+def _filesystem(spark: SparkSession, path: str) -> tuple:
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()), at
+
+
+def _removed(spark: SparkSession, paths: list[str]) -> None:
+    known = _FOLDERS.get(spark.sparkContext.applicationId, [])
+    for path in paths:
+        if path in known:
+            known.remove(path)
+            fs, at = _filesystem(spark, path)
+            fs.delete(at, True)
+
+
+def discard(*tables: DataFrame) -> None:
+    """Removes the files of staged tables; only for those that nothing unwritten depends on any more."""
+    for t in tables:
+        if path := getattr(t, "_staged_at", None):
+            _removed(t.sparkSession, [path])
+
+
+@contextlib.contextmanager
+def scratch(spark: SparkSession, keep: list[DataFrame]) -> Iterator[None]:
+    """Removes at its end what was staged inside, but for tables put into `keep`."""
+    before = set(_FOLDERS.get(spark.sparkContext.applicationId, []))
+    yield
+    kept = before | {getattr(t, "_staged_at", None) for t in keep}
+    _removed(spark, [p for p in _FOLDERS.get(spark.sparkContext.applicationId, []) if p not in kept])
+
+
+def clear(spark: SparkSession) -> None:
+    """Removes all that this application has staged and forgets its kept results."""
+    own = spark.sparkContext.applicationId
+    for key in [k for k in _KEPT if k[0] == own]:
+        _KEPT.pop(key)
+    _removed(spark, list(_FOLDERS.get(own, [])))
+
+
+def listing(spark: SparkSession, root: str) -> tuple:
+    """Name, length and time of each file of a folder of tables, so a table that is written anew is another one."""
+    fs, at = _filesystem(spark, root)
+    found = []
+    for entry in fs.listStatus(at):
+        inner = fs.listStatus(entry.getPath()) if entry.isDirectory() else [entry]
+        found += [(f.getPath().toString(), f.getLen(), f.getModificationTime()) for f in inner]
+    return tuple(sorted(found))
 
 
 def once(spark: SparkSession, key: tuple, make: Callable[[], DataFrame]) -> DataFrame:
-    """The staged result of make() for this session and key; the oldest results are forgotten beyond a fixed number."""
-    full = (spark.sparkContext.applicationId, *key)
+    """The staged result of make() for this session, key and state of the tables under key[1], the root.
+
+    The oldest results are forgotten beyond a fixed number; their files stay until clear(), as plans may still read them.
+    """
+    full = (spark.sparkContext.applicationId, *key, listing(spark, key[1]))
     if full not in _KEPT:
         while len(_KEPT) >= _MOST_KEPT:
             _KEPT.pop(next(iter(_KEPT)))

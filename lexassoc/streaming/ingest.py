@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 from typing import Any
 
@@ -13,7 +12,7 @@ from pyspark.sql import types as T
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from lexassoc.operators import counts, segments
-from lexassoc.staging import shared_root
+from lexassoc.staging import new_folder
 
 
 def couples_per_batch(fields: DataFrame, profile: str, lang: str, store: str) -> Any:
@@ -81,7 +80,7 @@ _ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvid
 def drained(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """All available input through a stream, as a table of the shared folder; arbitrary state needs the RocksDB store."""
     spark = stream.sparkSession
-    base = f"{shared_root(spark)}/lexassoc-stream-{name}-{uuid.uuid4().hex}"
+    base = new_folder(spark, f"stream-{name}")
     writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True)
     before = spark.conf.get(_PROVIDER, None)
     spark.conf.set(_PROVIDER, _ROCKS)
