@@ -4,7 +4,9 @@ For a word-end BPE vocabulary whose ids follow the merge order. A split of a wor
 token encodes to itself and each adjacent pair stands in the encoding of the two together; the second test unrolls the
 merges from the outside in, and runs over all new pairs of a batch at a time. Words, in arrival order, fill a bounded
 cache, so a text costs one lookup a word. White space never joins two words, so ASCII spaces may cut a text first.
-Null and empty texts have no ids; repeated rows give repeated rows; other columns are ignored.
+Null and empty texts have no ids; texts and words of any length are read whole, in time that hardly grows faster than
+they do; repeated rows give repeated rows; other columns are ignored, so their names can't clash; an empty table gives an
+empty one.
 """
 
 from __future__ import annotations
@@ -13,6 +15,7 @@ import hashlib
 import json
 import unicodedata
 from collections.abc import Iterable, Iterator
+from heapq import heapify, heappop, heappush
 from itertools import chain
 
 import ahocorasick
@@ -26,6 +29,8 @@ from lexassoc.llm.common import slices
 
 CACHE_WORDS, CACHE_PAIRS = 250_000, 120_000
 LONG_CHUNK = 4096
+#: Words of so many letters are merged one by one.
+LONG_WORD = 512
 #: New chunks are encoded so many at a time; their arrays then fit a core's cache.
 FILL_CHUNKS = 16384
 #: Larger batches repeat more words, smaller ones hold less at a time.
@@ -100,6 +105,7 @@ class WordBpe:
         self.cache: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
         self.sound: dict[int, bool] = {}
+        self.pairs: dict[int, int] = {}
         self.exact_words = 0
 
     def words(self, chunks: list[str]) -> list[str]:
@@ -156,8 +162,38 @@ class WordBpe:
         return np.where(self.keys[at] == key, self.made[at], self.size)
 
     def merged(self, words: list[str]) -> list[bytes]:
-        """Exact merging of many words at once: in each round every unfinished word does its earliest, leftmost merge."""
+        """Exact merging; long words go one by one, as a round of all words costs their length and long ones take many."""
         self.exact_words += len(words)
+        out = dict(zip(short := [w for w in words if len(w) < LONG_WORD], self._merged_together(short), strict=True))
+        return [out[w] if len(w) < LONG_WORD else self._merged_alone(w) for w in words]
+
+    def _merged_alone(self, word: str) -> bytes:
+        """A heap of merges by order, then place, over a linked list of parts; a merge that no longer stands is skipped."""
+        if not self.pairs:
+            self.pairs = dict(zip(self.keys.tolist(), self.made.tolist(), strict=True))
+        size, pairs = self.size, self.pairs
+        part = self.atoms[np.frombuffer(word.encode("utf-32-le"), "<u4")].tolist()
+        part[-1] += 256
+        n = len(part)
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        heap = [(made, i) for i in range(n - 1) if (made := pairs.get(part[i] * size + part[i + 1])) is not None]
+        heapify(heap)
+        while heap:
+            made, i = heappop(heap)
+            j = after[i]
+            if part[i] < 0 or j >= n or pairs.get(part[i] * size + part[j]) != made:
+                continue
+            part[i], part[j], after[i] = made, -1, after[j]
+            if after[i] < n:
+                before[after[i]] = i
+                if (new := pairs.get(made * size + part[after[i]])) is not None:
+                    heappush(heap, (new, i))
+            if (k := before[i]) >= 0 and (new := pairs.get(part[k] * size + made)) is not None:
+                heappush(heap, (new, k))
+        return np.array([x for x in part if x >= 0], "<u4").tobytes()
+
+    def _merged_together(self, words: list[str]) -> list[bytes]:
+        """Many words at once: in each round every unfinished word does its earliest, leftmost merge."""
         over: list[tuple[np.ndarray, np.ndarray]] = [(np.zeros(0, np.int64), np.zeros(0, np.int64))]
         size = np.fromiter(map(len, words), np.int64, len(words))
         part = self.atoms[np.frombuffer("".join(words).encode("utf-32-le"), "<u4")]

@@ -4,7 +4,9 @@ Turns are numbered by (turn, role, text), nulls first; exact repeats of a turn c
 for each of two seeds, of its numbered turns' hashes, so it rolls on by one turn and may be summed over blocks in any
 order: a conversation is cut in blocks of BLOCK turn numbers, and only one row a block meets in a conversation's window.
 A conversation goes if its hash is another's proper prefix or, of equal ones, if its id isn't the least. Rows with a
-null conv_id are one conversation. A long conversation is rendered as one row a block. An empty table gives none.
+null conv_id are one conversation. A conversation is rendered as one row for each BLOCK turns of it (columns part and
+first_pos), so a row is bounded however long the conversation is, here as in ORACLE; null roles and texts are empty there.
+Very long texts stay whole. Other columns are ignored, so their names can't clash. An empty table gives none.
 """
 
 from __future__ import annotations
@@ -16,6 +18,8 @@ from lexassoc.llm.common import staged
 
 BLOCK = 256
 KEY = ["n", "h1", "h2"]
+#: The block of turns without a number: before that of any number.
+_NULLS_FIRST = -(1 << 62)
 
 
 def _turn_hash(seed: int) -> Column:
@@ -25,7 +29,7 @@ def _turn_hash(seed: int) -> Column:
 def numbered(turns: DataFrame) -> DataFrame:
     """Distinct turns with their place from 1 and the hashes of the prefix that ends there."""
     own = turns.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("role").cast("string").alias("role"), F.col("text").cast("string").alias("text"))
-    own = own.distinct().withColumn("block", F.floor(F.coalesce("turn", F.lit(0)) / BLOCK))
+    own = own.distinct().withColumn("block", F.coalesce(F.floor(F.col("turn") / BLOCK), F.lit(_NULLS_FIRST)))
     before = Window.partitionBy("conv_id").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     inside = Window.partitionBy("conv_id", "block").orderBy("turn", "role", "text")
     sizes = own.groupBy("conv_id", "block").agg(F.count("*").alias("size"))
@@ -60,25 +64,24 @@ def maximal(steps: DataFrame) -> DataFrame:
 
 
 def render(turns: DataFrame) -> DataFrame:
-    """One row a block of a maximal conversation: its first place, its number of turns, the text in chat markup."""
+    """One row for each BLOCK turns of a maximal conversation: place, number of turns, the text in chat markup."""
     steps = staged(numbered(turns), "turns")
     kept = _same(steps, maximal(steps), ["conv_id"])
     row = F.concat(F.lit("<|im_start|>"), F.coalesce("role", F.lit("")), F.lit("\n"), F.coalesce("text", F.lit("")), F.lit("<|im_end|>\n"))
-    grouped = kept.groupBy("conv_id", "block").agg(
+    grouped = kept.groupBy("conv_id", F.floor((F.col("pos") - 1) / BLOCK).alias("part")).agg(
         F.max("n").alias("n_turns"), F.max("copies").alias("n_copies"), F.min("pos").alias("first_pos"), F.sort_array(F.collect_list(F.struct("pos", row.alias("row")))).alias("rows")
     )
-    return grouped.select("conv_id", "first_pos", F.size("rows").cast("long").alias("block_turns"), "n_turns", "n_copies", F.concat_ws("", F.transform("rows", lambda r: r["row"])).alias("rendered"))
+    return grouped.select("conv_id", "part", "first_pos", F.size("rows").cast("long").alias("block_turns"), "n_turns", "n_copies", F.concat_ws("", F.transform("rows", lambda r: r["row"])).alias("rendered"))
 
 
-ORACLE = """
+ORACLE = f"""
 WITH own AS (SELECT DISTINCT conv_id, turn, role, text FROM conversations),
 placed AS (SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS FIRST, role NULLS FIRST, text NULLS FIRST) AS pos FROM own),
-convs AS (
-  SELECT conv_id, count(*) AS n, list(struct_pack(r := role, t := text) ORDER BY pos) AS turns,
-    string_agg('<|im_start|>' || coalesce(role, '') || chr(10) || coalesce(text, '') || '<|im_end|>' || chr(10), '' ORDER BY pos) AS rendered
-  FROM placed GROUP BY conv_id),
-once AS (SELECT turns, n, rendered, min(conv_id) AS conv_id, count(*) AS copies FROM convs GROUP BY turns, n, rendered),
-heads AS (SELECT DISTINCT list_slice(c.turns, 1, k.pos) AS turns FROM convs c JOIN placed k ON k.conv_id = c.conv_id AND k.pos < c.n)
-SELECT conv_id, CAST(1 AS BIGINT) AS first_pos, CAST(n AS BIGINT) AS block_turns, CAST(n AS BIGINT) AS n_turns, CAST(copies AS BIGINT) AS n_copies, rendered
-FROM once WHERE NOT EXISTS (SELECT 1 FROM heads WHERE heads.turns = once.turns)
+convs AS (SELECT conv_id, count(*) AS n, list(struct_pack(r := role, t := text) ORDER BY pos) AS turns FROM placed GROUP BY conv_id),
+once AS (SELECT turns, n, min(conv_id) AS conv_id, count(*) AS copies FROM convs GROUP BY turns, n),
+heads AS (SELECT DISTINCT list_slice(c.turns, 1, k.pos) AS turns FROM convs c JOIN placed k ON k.conv_id = c.conv_id AND k.pos < c.n),
+kept AS (SELECT conv_id, n, copies FROM once WHERE NOT EXISTS (SELECT 1 FROM heads WHERE heads.turns = once.turns))
+SELECT p.conv_id, CAST((pos - 1) // {BLOCK} AS BIGINT) AS part, min(pos) AS first_pos, count(*) AS block_turns, CAST(max(n) AS BIGINT) AS n_turns, CAST(max(copies) AS BIGINT) AS n_copies,
+  string_agg('<|im_start|>' || coalesce(role, '') || chr(10) || coalesce(text, '') || '<|im_end|>' || chr(10), '' ORDER BY pos) AS rendered
+FROM placed p JOIN kept k ON k.conv_id IS NOT DISTINCT FROM p.conv_id GROUP BY p.conv_id, (pos - 1) // {BLOCK}
 """

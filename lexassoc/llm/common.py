@@ -1,46 +1,46 @@
-"""What the operators of this subpackage share: staged tables and views of Arrow text."""
+"""What the operators of this subpackage share: joins with hot keys, free column names, views of Arrow text."""
 
 from __future__ import annotations
 
 import contextlib
 import ctypes
-import tempfile
-import uuid
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-SLICE_BYTES = 4 << 20
+from lexassoc.staging import discard, scratch, staged  # noqa: F401  (shared with the other modules)
 
+SLICE_BYTES = 4 << 20
+#: Bounds of keyed_join: keys that are broadcast, and rows of a key from which on it can be one of them.
+HOT_KEYS, LEAST_HOT = 100_000, 1000
 
-def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share (spark.checkpoint.dir).
 
-    Only a single-JVM session, as in tests, gets a folder of its own where the setting is missing.
-    """
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if root:
-        return root.rstrip("/")
-    if not spark.sparkContext.master.startswith("local["):
-        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-    root = getattr(spark, "_lexassoc_root", None)
-    if root is None:
-        root = spark._lexassoc_root = "file://" + tempfile.mkdtemp(prefix="lexassoc-")
-    return root
+def fresh(taken: Iterable[str], name: str) -> str:
+    """name, with as many underscores before it as it takes to clash with no column (case doesn't count)."""
+    low = {c.lower() for c in taken}
+    while name.lower() in low:
+        name = f"_{name}"
+    return name
 
 
-def staged(df: DataFrame, name: str) -> DataFrame:
-    """Write df to the shared folder and read it back: the lineage ends there, so a lost executor costs a file read.
+def keyed_join(rows: DataFrame, table: DataFrame, key: str, total: int, how: str = "inner") -> DataFrame:
+    """rows joined with a table of one row a key, in which `_n` is the number of rows that have the key.
 
-    The read keeps df's schema, and the files stay until the owner of the shared folder clears it.
+    Keys of more than `bound` rows are at most total / bound = HOT_KEYS many, so they are broadcast and their rows stay
+    where they are; all other keys shuffle, and none of them brings more than `bound` rows to a task. `table` needs
+    another column without nulls besides the two; `how` is inner or left.
     """
-    spark = df.sparkSession
-    path = f"{shared_root(spark)}/lexassoc-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    bound = max(LEAST_HOT, total // HOT_KEYS)
+    value = next(c for c in table.columns if c not in (key, "_n"))
+    hot = table.filter(F.col("_n") > bound).drop("_n")
+    both = rows.join(F.broadcast(hot), key, "left")
+    rest = both.filter(F.col(value).isNull()).select(*rows.columns)
+    far = rest.join(table.filter(F.col("_n") <= bound).drop("_n"), key, how)
+    return both.filter(F.col(value).isNotNull()).unionByName(far)
 
 
 def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:

@@ -1,7 +1,8 @@
 """Canonical exact digests: Unicode and case folding, white space folded, 128-bit xxhash, bytes compared in buckets.
 
-Null and empty texts are the same empty text; equal texts have equal fingerprints; rows whose ids tie follow each other
-by text; repeated rows give repeated rows; other columns are ignored.
+Null and empty texts are the same empty text; equal texts have equal fingerprints; texts of any length are read whole.
+Rows are followed in the order of their ids, null ids first, ties by a hash of the text and then by place in the input.
+Repeated rows give repeated rows; other columns are ignored, so their names can't clash; an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -10,16 +11,17 @@ import hashlib
 import unicodedata
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lexassoc.llm.common import slices, staged, texts
+from lexassoc.llm.common import keyed_join, slices, staged, texts
 
 #: Ids of rows in crowded buckets are broadcast up to this many bytes; beyond, that join shuffles.
 BROADCAST_BYTES = 64 << 20
+#: Text of one range of rows in order.
+RANGE_BYTES = 64 << 20
 
 
 def canonical(text: str) -> str:
@@ -60,14 +62,16 @@ def groups(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", known:
     `known` may hold the rows' fingerprints, staged, with more columns.
     """
     known = known if known is not None else staged(fingerprints(df, text_col, id_col), "fingerprints")
-    crowded = known.groupBy("fingerprint").count().filter("count > 1").select("fingerprint")
-    members = staged(known.join(crowded, "fingerprint", "left_semi").select(F.col(id_col).alias("id")).distinct(), "crowded")
+    total = known.count()
+    crowded = staged(known.groupBy("fingerprint").agg(F.lit(1).alias("many"), F.count("*").alias("_n")).filter("_n > 1"), "crowded")
+    members = staged(keyed_join(known.select(F.col(id_col).alias("id"), "fingerprint"), crowded, "fingerprint", total).select("id").distinct(), "members")
     members = F.broadcast(members) if members.count() * 16 <= BROADCAST_BYTES else members
     own = _long(df, text_col, id_col)
     canon = fingerprints(own.join(members, own["id"].eqNullSafe(members["id"]), "left_semi"), "text", "id", keep_text=True)
     same = canon.groupBy("fingerprint", "canonical").agg(F.min("id").alias("group_id"))
     buckets = staged(same.groupBy("fingerprint").agg(F.count("*").alias("n"), F.min("group_id").alias("group_id")), "buckets")
-    out = known.join(buckets.filter("n = 1").select("fingerprint", "group_id"), "fingerprint", "left")
+    single = buckets.filter("n = 1").join(crowded, "fingerprint").select("fingerprint", "group_id", "_n")
+    out = keyed_join(known, single, "fingerprint", total, "left")
     clashes = buckets.filter("n > 1").select("fingerprint")
     if clashes.isEmpty():
         return out.withColumn("group_id", F.coalesce("group_id", id_col))
@@ -89,96 +93,82 @@ def edited(text: str, following: str) -> str:
     return text[: len(text) - half] + following[:half]
 
 
-def _least(ids: DataFrame, near: np.ndarray) -> np.ndarray:
-    """The least id of each range between rough cuts that has any, in order."""
+def in_order(df: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+    """Rows (part, id, text) in their order, dealt in ranges of it.
 
-    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        least = np.full(len(near), np.iinfo(np.int64).max)
-        some = np.zeros(len(near), bool)
-        for batch in batches:
-            key = np.asarray(batch.column("id"))
-            at = np.maximum(np.searchsorted(near, key, side="right") - 1, 0)
-            np.minimum.at(least, at, key)
-            some[at] = True
-        own = np.flatnonzero(some)
-        yield pa.RecordBatch.from_arrays([pa.array(own), pa.array(least[own])], ["range", "id"])
-
-    found = ids.mapInArrow(rows, "range long, id long").groupBy("range").agg(F.min("id").alias("id")).collect()
-    return np.array(sorted(r["id"] for r in found), np.int64)
-
-
-def by_ranges(df: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """Rows dealt in ranges of ids and sorted there, each range with the rows that follow it as its halo.
-
-    Ranges are cut near quantiles, which are floats and need be no ids, so ranges are even whatever the ids are; a cut is
-    then the least id that its range has: rows with it also go to the range before, those with the least id to the last
-    range. Null ids come first. The driver gets two numbers a range.
+    There are as many ranges as RANGE_BYTES of text need, so a task doesn't grow with the input; ranges are cut on id, text
+    hash and place, so one id may take several.
     """
     own = _long(df, text_col, id_col)
-    least, n, known = own.agg(F.min("id"), F.count("*"), F.count("id")).first()
-    ranges = max(1, min(n // 64, 2 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
-    inner = own.select("id").approxQuantile("id", [k / ranges for k in range(1, ranges)], 0.25 / ranges) if known and ranges > 1 else []
-    near = np.array(sorted({int(least), *(min(max(int(x), -(1 << 63)), (1 << 63) - 1) for x in inner)} if known else {0}), np.int64)
-    cuts = near if len(near) == 1 else _least(own.select("id").filter("id is not null"), near)
-    nulls = known < n
-
-    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            key = batch.column("id")
-            void = np.asarray(key.is_null())
-            at = np.maximum(np.searchsorted(cuts, np.asarray(key.fill_null(0)), side="right") - 1, 0)
-            at[void] = 0
-            starts = ~void & (cuts[at] == np.asarray(key.fill_null(0))) & ((at > 0) | (not nulls))
-            halo = np.flatnonzero(starts | void)
-            both = np.concatenate([np.arange(len(at)), halo])
-            to = np.concatenate([at, (at[halo] - 1) % len(cuts)]).astype(np.int32)
-            marks = np.arange(len(both)) >= len(at)
-            yield pa.RecordBatch.from_arrays([pa.array(to), pa.array(marks), key.take(pa.array(both)), batch.column("text").take(pa.array(both))], ["range", "halo", "id", "text"])
-
-    dealt = own.mapInArrow(rows, "range int, halo boolean, id long, text string").repartition("range")
-    return dealt.sortWithinPartitions("range", "halo", "id", "text")
+    size = own.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    ranges = max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), size // RANGE_BYTES + 1)
+    keys = [F.col("id").asc_nulls_first(), F.col("mark"), F.col("at")]
+    marked = own.withColumns({"mark": F.xxhash64("text"), "at": F.monotonically_increasing_id()})
+    dealt = marked.repartitionByRange(ranges, *keys).sortWithinPartitions(*keys)
+    return dealt.select(F.spark_partition_id().alias("part"), "id", "text")
 
 
 SCHEMA = (
     "{id} long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, "
     "near_edited double, near_next double"
 )
+_KINDS = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()]
+
+
+def _against(found: list[tuple[int | None, str, str]]) -> list[pa.Array]:
+    """The result's columns for (id, text, following text)."""
+    out, known = [], {}
+    for key, text, following in found:
+        other = edited(text, following)
+        canon = [known.setdefault(t, canonical(t)) if t is not other else canonical(t) for t in (text, other, following)]
+        marks = list(map(digest, canon))
+        sha = hashlib.sha256(other.encode("utf-8", "surrogatepass")).hexdigest()
+        near = [float(marks[0] == marks[k] and canon[0] == canon[k]) for k in (1, 2)]
+        out.append((key, len(text), sha, *marks[:2], *near))
+    return [pa.array(c, k) for c, k in zip(zip(*out, strict=True) if out else [()] * len(_KINDS), _KINDS, strict=True)]
 
 
 def compared(df: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """Each row's fingerprint beside those of its edited text and of the row that follows it."""
+    """Each row's fingerprint beside those of its edited text and of the row that follows it; the first follows the last.
+
+    A range compares its own rows and puts its first and its last text out, both staged with the results; the two texts
+    of neighbouring ranges then meet by range number. The driver sees one number a range.
+    """
+    schema = SCHEMA.format(id=id_col)
+    names = [x.split()[0] for x in schema.split(", ")]
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part, last = None, None
+        held = [*names, "part", "edge", "edge_id", "edge_text"]
+
+        def edge(kind: str) -> pa.RecordBatch:
+            own = [pa.array([part], pa.int32()), pa.array([kind]), pa.array([last[0]], pa.int64()), pa.array([last[1]], pa.string())]
+            return pa.RecordBatch.from_arrays([*(pa.nulls(1, k) for k in _KINDS), *own], held)
 
-    def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[list[tuple]]:
-        last = None  # (range, id, text) still without a follower
         for batch in slices(batches, "text"):
-            out = []
-            cols = (batch.column(c).to_pylist() for c in ("range", "halo", "id", "text"))
-            for at, halo, key, text in zip(*cols, strict=True):
-                if last is not None:
-                    if last[0] != at:
-                        raise ValueError("a range has no row that follows its last one")
-                    out.append((*last[1:], text))
-                last = None if halo else (at, key, text)
-                if halo:
-                    continue
-            yield out
+            found = []
+            for key, text in zip(batch.column("id").to_pylist(), batch.column("text").to_pylist(), strict=True):
+                if last is None:
+                    part, last = batch.column("part")[0].as_py(), (key, text)
+                    yield edge("first")
+                else:
+                    found.append((*last, text))
+                    last = (key, text)
+            void = [pa.nulls(len(found), k) for k in (pa.int32(), pa.string(), pa.int64(), pa.string())]
+            yield pa.RecordBatch.from_arrays([*_against(found), *void], held)
         if last is not None:
-            raise ValueError("a range has no row that follows its last one")
+            yield edge("last")
 
-    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for found in pairs(batches):
-            out, known = [], {}
-            for key, text, following in found:
-                other = edited(text, following)
-                canon = [known.setdefault(t, canonical(t)) if t is not other else canonical(t) for t in (text, other, following)]
-                marks = list(map(digest, canon))
-                sha = hashlib.sha256(other.encode("utf-8", "surrogatepass")).hexdigest()
-                near = [float(marks[0] == marks[k] and canon[0] == canon[k]) for k in (1, 2)]
-                out.append((key, len(text), sha, *marks[:2], *near))
-            if out:
-                kinds = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()]
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names)
+    done = staged(in_order(df, text_col, id_col).mapInArrow(rows, f"{schema}, part int, edge string, edge_id long, edge_text string"), "compared")
+    first = done.filter("edge = 'first'").select("part", F.col("edge_text").alias("following"))
+    last = done.filter("edge = 'last'").select("part", F.col("edge_id").alias("id"), F.col("edge_text").alias("text"))
+    parts = sorted(r["part"] for r in first.select("part").collect())
+    turn = df.sparkSession.createDataFrame(list(zip(parts, parts[1:] + parts[:1], strict=True)), "part int, next int")
 
-    schema = SCHEMA.format(id=id_col)
-    names = [x.split()[0] for x in schema.split(", ")]
-    return by_ranges(df, text_col, id_col).mapInArrow(rows, schema)
+    def borders(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, "text"):
+            cols = (batch.column(c).to_pylist() for c in ("id", "text", "following"))
+            yield pa.RecordBatch.from_arrays(_against(list(zip(*cols, strict=True))), names)
+
+    met = last.join(turn, "part").join(first.withColumnRenamed("part", "next"), "next").select("id", "text", "following")
+    return done.filter("edge is null").select(*names).unionByName(met.mapInArrow(borders, schema))

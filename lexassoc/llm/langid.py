@@ -1,7 +1,9 @@
 """Language identification: a byte convolutional network with filters of three widths over fixed-length windows.
 
 A text's probabilities are the mean of its windows'. A null text, or one without a letter, is `und` with score 0, as is
-every text where nothing was learned. Repeated rows give equal rows; other columns never enter a prediction.
+every text where nothing was learned. Texts of any length are read whole. Repeated rows give equal rows, and a repeated
+id is learned from once; other columns never enter a prediction and are kept as they are. An empty table gives an empty
+one and nothing to learn.
 """
 
 from __future__ import annotations
@@ -15,7 +17,7 @@ from pyspark.sql import functions as F
 
 from lexassoc.llm import learned
 from lexassoc.llm.byte_cnn import ByteCnn, softmax, windows
-from lexassoc.llm.common import slices, utf8
+from lexassoc.llm.common import fresh, slices, utf8
 
 #: The bound of the training sample: rows of each language, and windows of each row.
 ROWS_A_LANGUAGE, WINDOWS_A_ROW = 2500, 4
@@ -27,8 +29,7 @@ KEEP_FROM = 0.5
 
 def fit(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", id_col: str = "doc_id") -> tuple[ByteCnn | None, list[str]]:
     known = docs.filter(F.col(text_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(lang_col).cast("string").alias("label"))
-    chosen = learned.sample(known, ROWS_A_LANGUAGE).groupBy("id").agg(F.min("label").alias("label"))
-    wins, label = learned.training_windows(docs, chosen, WINDOWS_A_ROW, text_col, id_col)
+    wins, label = learned.training_windows(docs, learned.sample(known, ROWS_A_LANGUAGE), WINDOWS_A_ROW, text_col, id_col)
     names = sorted(set(label.tolist()))
     if not names:
         return None, []
@@ -68,5 +69,6 @@ def keep_known(docs: DataFrame, model: ByteCnn | None, names: list[str], text_co
     """
     if model is None:
         return docs.filter(F.col(text_col).cast("string").rlike(r"\p{L}"))
-    seen = with_language(docs, model, names, text_col, "_lang", "_lang_score")
-    return seen.filter((F.col("_lang") != UNKNOWN) & (F.col("_lang_score") >= KEEP_FROM)).drop("_lang", "_lang_score")
+    lang, score = fresh(docs.columns, "_lang"), fresh(docs.columns, "_lang_score")
+    seen = with_language(docs, model, names, text_col, lang, score)
+    return seen.filter((F.col(lang) != UNKNOWN) & (F.col(score) >= KEEP_FROM)).drop(lang, score)

@@ -2,8 +2,9 @@
 
 The decoder reads any GIF: LZW code streams with growing code widths, local and global palettes, interlacing,
 disposal and transparency. Payloads use a grey ramp, so a sample is its palette index and the round trip is exact.
-A null or empty text is one row of zeros; long ones take several frames (a frame has at most 65535 rows).
-Equal texts give equal files and features; repeated rows give repeated rows; other columns are ignored.
+A null or empty text is one row of zeros; long ones take several frames (a frame has at most 65535 rows). Each frame's
+start, length, size and 64-colour histogram stand in the column `frames`. Equal texts give equal files and features;
+repeated rows give repeated rows; other columns are ignored, so their names can't clash; an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -245,15 +246,24 @@ def _stored(text: str) -> tuple:
     media = encode_payload(payload)
     frames = decode(media)
     read = b"".join(f.indices.tobytes() for f in frames)
-    seen = sum(histogram(f.canvas[: f.indices.shape[0]]) for f in frames)
+    timed, start = [], 0
+    for f in frames:
+        rows, width = f.indices.shape
+        timed.append({"start_ms": start, "delay_ms": f.delay_ms, "width": width, "height": rows, "histogram": histogram(f.canvas[:rows]).tolist()})
+        start += f.delay_ms
+    seen = np.sum([t["histogram"] for t in timed], axis=0)
     filled = ",".join(f"{i}:{c}" for i, c in enumerate(seen.tolist()) if c)
     mean = sum(int(f.canvas[: f.indices.shape[0], :, 0].sum(dtype=np.int64)) for f in frames) / len(read)
-    feature = f"frames={len(frames)};ms={sum(f.delay_ms for f in frames)};mean={mean:.4f};hist={filled}"
+    feature = f"frames={len(frames)};ms={start};mean={mean:.4f};hist={filled}"
     digest = hashlib.sha256
-    return n, len(read), digest(read).hexdigest(), zlib.crc32(read[-64:]), len(media), digest(media).hexdigest(), feature
+    return n, len(read), digest(read).hexdigest(), zlib.crc32(read[-64:]), len(media), digest(media).hexdigest(), feature, timed
 
 
-SCHEMA = "{id} long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+FRAME = pa.struct([("start_ms", pa.int64()), ("delay_ms", pa.int64()), ("width", pa.int64()), ("height", pa.int64()), ("histogram", pa.list_(pa.int64()))])
+SCHEMA = (
+    "{id} long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, "
+    "frames array<struct<start_ms:long,delay_ms:long,width:long,height:long,histogram:array<long>>>"
+)
 
 
 def store_texts(df: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
@@ -262,7 +272,7 @@ def store_texts(df: DataFrame, text_col: str = "text", id_col: str = "doc_id") -
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text"):
             cols = list(zip(*map(_stored, texts(batch, "text")), strict=True))
-            kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string()]
+            kinds = [pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.list_(FRAME)]
             arrays = [batch.column("id"), *(pa.array(c, k) for c, k in zip(cols, kinds, strict=True))]
             yield pa.RecordBatch.from_arrays(arrays, names)
 

@@ -1,19 +1,22 @@
 """Near-duplicate groups: signatures, a multi-index Hamming join, exact confirmation, connected components.
 
 A text is the set of its 5-word shingles, and its signature has 60 values of 16 bits, cut into 12 chunks of five. Two
-signatures that differ in at most 23 values differ in at most one value of some chunk (pigeonhole), so each chunk is
-indexed five times, with one value left out: every such pair shares a key. The guarantee ends there, below MOST_ERRORS:
-pairs that differ in 24 to 33 values are found by chance, and of links at the border of 0.75 about 6 in a million share
-no key. Texts with the same set are one class.
+signatures within the distance threshold of 23 values differ in at most one value of some chunk (pigeonhole), so each
+chunk is indexed five times, with one value left out: every such pair shares a key. Signatures of a pair at similarity
+0.75 differ in 15 of 60 values on average; those further apart than 23 mostly share a key too, by chance, and of links at
+exactly 0.75 about 6 in a million share none (`values` and `chunk` set this: more, shorter chunks lose fewer and cost
+more keys). Texts with the same set are one class.
 
 Keys give stars (each class with the least one of its bucket), stars give candidate groups, and a group is confirmed on
-its full sets inside one task, which emits one label a class instead of pairs. A pair is compared only while its two
-ends have no path yet. Groups beyond a cell's bounds are confirmed in blocks first. What the blocks leave apart is
+its full sets inside one task, which emits one label a class instead of pairs. Pairs whose ends have a path already need
+no comparison; of the others none is left out: those with alike signatures come first, the rest are found by a prefix
+filter, which is exact. Groups beyond a cell's bounds are confirmed in blocks first. What the blocks leave apart is
 compared over pairs of blocks where those are few, and else bucket by bucket, over pairs of blocks of a bucket; no link
 of classes that share a key is lost there and no cell grows with the data.
 
-Null texts and texts without words have no shingles and no links. Rows that repeat an id count as one document with the
-links of all of them. Other columns are ignored. An empty table gives an empty one.
+Null texts and texts without words have no shingles and no links. Rows that repeat an id are one document, with the
+links of all its texts, which meet in one task; rows with a null id have no links. Texts of any length are read whole. Other columns are ignored,
+so their names can't clash. An empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -28,12 +31,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from lexassoc.llm import shingles
-from lexassoc.llm.common import slices, staged, utf8
+from lexassoc.llm.common import keyed_join, slices, staged, utf8
 from lexassoc.llm.graph import components
 
 VALUES, CHUNK = 60, 5
-#: Pairs that differ in more values aren't confirmed: at similarity 0.75 one in ten million does.
-MOST_ERRORS = 33
+#: Pairs that differ in at most so many values are compared first, in a cell; the others follow by the prefix filter.
+LIKELY_ERRORS = 30
 #: A cell's bounds: rows, and shingles of all its rows together.
 CELL_ROWS, CELL_SHINGLES = 4096, 4_000_000
 #: Groups of at most so many blocks are compared over all pairs of blocks.
@@ -111,23 +114,54 @@ class Cell:
         if n < 2:
             return label
         at = np.concatenate([[0], np.cumsum([len(s) for s in self.sets])])
-        sig = shingles.signatures(np.concatenate(self.sets), at, VALUES)
+        values = np.concatenate(self.sets)
+        sig = shingles.signatures(values, at, VALUES)
         for i in range(1, n):
             apart = np.flatnonzero(label[:i] != label[i])
             if not len(apart):
                 continue
             errors = np.count_nonzero(sig[apart] != sig[i], axis=1)
-            near = errors <= MOST_ERRORS
-            order = apart[near][np.argsort(errors[near], kind="stable")]
-            while len(order):
-                j = int(order[0])
-                if self.linked(self.sets[i], self.sets[j]):
-                    low, high = sorted((int(label[i]), int(label[j])))
-                    label[label == high] = low
-                order = order[1:]
-                order = order[label[order] != label[i]]
+            near = errors <= LIKELY_ERRORS
+            self._merge(label, i, apart[near][np.argsort(errors[near], kind="stable")])
+        if (label != label[0]).any():
+            self._rest(label, values, at)
         return label
 
+    def _merge(self, label: np.ndarray, i: int, order: np.ndarray) -> None:
+        """Compares set i with those of `order` that have no path to it, and joins the labels of links."""
+        while len(order):
+            j = int(order[0])
+            if self.linked(self.sets[i], self.sets[j]):
+                low, high = sorted((int(label[i]), int(label[j])))
+                label[label == high] = low
+            order = order[1:]
+            order = order[label[order] != label[i]]
+
+    def _rest(self, label: np.ndarray, values: np.ndarray, at: np.ndarray) -> None:
+        """All links between sets that still have different labels.
+
+        Two sets that are linked share one of the rarest members of either: of so many that the others alone are too few.
+        Each pair of different labels has an end outside the largest label, so only those look for partners.
+        """
+        size = np.diff(at)
+        of = np.repeat(np.arange(len(size)), size)
+        _, code, times = np.unique(values, return_inverse=True, return_counts=True)
+        rarity = np.argsort(np.argsort(times, kind="stable"), kind="stable")[code]
+        order = np.lexsort((rarity, of))
+        place = np.arange(len(order)) - np.repeat(at[:-1], size)
+        prefix = order[place < (size - -(-self.percent * size // 100) + 1)[of]]
+        held_of, held_code = of[prefix], code[prefix]
+        by_code = np.argsort(held_code, kind="stable")
+        posted, starts = held_of[by_code], np.searchsorted(held_code[by_code], np.arange(len(times) + 1))
+        own_starts = np.searchsorted(held_of, np.arange(len(size) + 1))
+        names, counts = np.unique(label, return_counts=True)
+        for i in np.flatnonzero(label != names[counts.argmax()]).tolist():
+            asked = held_code[own_starts[i] : own_starts[i + 1]]
+            lists = [posted[starts[c] : starts[c + 1]] for c in asked[times[asked] > 1].tolist()]
+            if lists:
+                found = np.unique(np.concatenate(lists))
+                self._merge(label, i, found[label[found] != label[i]])
+
 
 def _confirmed(rows_in: DataFrame, cell: list[str], percent: int, width: int) -> DataFrame:
     """From rows (cell columns, rep, label, text), cells together: (rep, label, found) for each row of each cell."""
@@ -177,8 +211,12 @@ def groups(
 ) -> DataFrame:
     """Per row: id, n_shingles, component_id (the least id reachable over links) and kept (it is that one)."""
     every = staged(signed(df, text_col, id_col, width), "signed")
+    total = every.count()
+    repeated = not every.filter("id is not null").groupBy("id").count().filter("count > 1").isEmpty()
+    if repeated:  # texts are looked up by id; a row that is there twice is the same text
+        df = df.select(id_col, text_col).dropDuplicates()
     classes = staged(
-        every.filter("digest is not null and id is not null").groupBy("digest").agg(F.min("id").alias("rep"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n_shingles")).withColumn("label", F.col("rep")),
+        every.filter("digest is not null and id is not null").groupBy("digest").agg(F.min("id").alias("rep"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n_shingles"), F.count("*").alias("rows")).withColumn("label", F.col("rep")),
         "classes",
     )
     keys = _keys(classes).select("key", "rep")
@@ -196,9 +234,26 @@ def groups(
     found = staged(_confirmed(_with_text(placed, df, text_col, id_col), ["near", "block"], percent, width).groupBy("rep").agg(F.min("found").alias("label")), "labels")
     if not placed.filter("blocks > 1").isEmpty():
         found = _across(df, classes, placed, found, text_col, id_col, percent, width, cell_rows, cell_shingles)
-    named = classes.select("digest", "rep").join(found, "rep", "left").select("digest", F.coalesce("label", "rep").alias("component"))
-    out = every.join(named, "digest", "left").withColumn("component_id", F.coalesce("component", "id"))
-    return out.select(F.col("id").alias(id_col), "n_shingles", "component_id", (F.col("component_id") == F.col("id")).alias("kept"))
+    named = staged(classes.drop("label").join(found, "rep", "left").select("digest", F.coalesce("label", "rep").alias("component"), F.col("rows").alias("_n")), "named")
+    some = every.filter("digest is not null and id is not null")
+    rows = keyed_join(some, named, "digest", total).select("id", "n_shingles", "component")
+    out = rows.unionByName(every.filter("digest is null or id is null").select("id", "n_shingles", F.col("id").alias("component")))
+    out = _of_repeated(out, total) if repeated else out
+    return out.select(F.col("id").alias(id_col), "n_shingles", F.col("component").alias("component_id"), (F.col("component") == F.col("id")).alias("kept"))
+
+
+def _of_repeated(rows: DataFrame, total: int) -> DataFrame:
+    """rows (id, n_shingles, component), with the components that an id's several texts have made one."""
+    own = rows.filter("id is not null").groupBy("id").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("_n"))
+    several = staged(own.filter("low < high"), "several")
+    if several.isEmpty():
+        return rows
+    edges = keyed_join(rows, several, "id", total).select(F.col("component").alias("u"), F.col("low").alias("v")).distinct()
+    joined = components(edges, "several").select(F.col("node").alias("component"), F.col("component").alias("least"))
+    sizes = rows.groupBy("component").agg(F.count("*").alias("_n"))
+    least = staged(joined.join(sizes, "component").select("component", "least", "_n"), "least")
+    out = keyed_join(rows, least, "component", total, "left")
+    return out.select("id", "n_shingles", F.coalesce("least", "component").alias("component"))
 
 
 def _across(df, classes, placed, found, text_col, id_col, percent, width, cell_rows, cell_shingles) -> DataFrame:
@@ -245,3 +300,19 @@ def _bucket_cells(classes, wide, found, cell_rows, cell_shingles) -> DataFrame:
     code = lambda c: F.xxhash64(F.coalesce(F.col(f"{c}.of"), F.lit(-1)), f"{c}.k")
     cells = cells.withColumn("a", F.least(code("block"), code("other"))).withColumn("b", F.greatest(code("block"), code("other")))
     return staged(cells.select(F.col("key").alias("near"), "a", "b", "rep", "label").distinct(), "cells")
+
+
+#: DuckDB SQL for groups() over documents, by all pairs that share a shingle.
+ORACLE = """
+WITH RECURSIVE lowered AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+shingled AS (SELECT DISTINCT doc_id, CASE WHEN len(w) < 5 THEN array_to_string(w, ' ') ELSE array_to_string(list_slice(w, i, i + 4), ' ') END AS s
+  FROM (SELECT doc_id, w, unnest(CASE WHEN len(w) = 0 THEN []::BIGINT[] ELSE range(1, greatest(len(w) - 4, 1) + 1) END) AS i FROM lowered)),
+sizes AS (SELECT doc_id, count(*) AS n FROM shingled GROUP BY doc_id),
+pairs AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS shared FROM shingled a JOIN shingled b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY ALL),
+links AS (SELECT a, b FROM pairs JOIN sizes x ON x.doc_id = a JOIN sizes y ON y.doc_id = b WHERE 100 * shared >= 75 * (x.n + y.n - shared)),
+sides AS (SELECT a, b FROM links UNION ALL SELECT b, a FROM links),
+reach(a, b) AS (SELECT a, b FROM sides UNION SELECT r.a, s.b FROM reach r JOIN sides s ON s.a = r.b),
+least AS (SELECT a, min(least(a, b)) AS c FROM reach GROUP BY a)
+SELECT d.doc_id, CAST(coalesce(n, 0) AS BIGINT) AS n_shingles, coalesce(c, d.doc_id) AS component_id, coalesce(c, d.doc_id) = d.doc_id AS kept
+FROM documents d LEFT JOIN sizes s ON s.doc_id = d.doc_id LEFT JOIN least l ON l.a = d.doc_id
+"""

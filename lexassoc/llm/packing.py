@@ -4,7 +4,8 @@ Pieces of one length are interchangeable, so the planner needs only how many the
 whatever the corpus. Per bin it seeds with the longest piece left and finds the fullest feasible combination by
 subset sums over a bitset of reachable totals; the combination is repeated as long as the counts allow and removed.
 The plan maps (length, rank) to a bin and an offset; ranks come from counts per partition, so no group of equal
-lengths meets in one task. Null and empty texts are one piece of one closing id; repeated rows are packed each.
+lengths meets in one task. Null and empty texts are one piece of one closing id; long texts are cut into pieces;
+repeated rows are packed each; other columns are ignored, so their names can't clash; an empty table gives an empty one.
 """
 
 from __future__ import annotations

@@ -1,8 +1,9 @@
 """Quality classifier: a byte-level convolutional network over overlapping chunks that cover the whole text.
 
 Chunks are max-pooled one by one, and a text's probability comes from the mean of its chunks' log-odds. Null and empty
-texts are one chunk of padding and get its score; repeated rows get equal scores; other columns never enter a score.
-Without any label the score is 0.5.
+texts are one chunk of padding and get its score; texts of any length are read whole; repeated rows get equal scores,
+and a repeated id is learned from once; other columns never enter a score and are kept as they are. Without any label the
+score is 0.5. An empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 
 from lexassoc.llm import learned
 from lexassoc.llm.byte_cnn import ByteCnn, windows
-from lexassoc.llm.common import slices, utf8
+from lexassoc.llm.common import fresh, slices, utf8
 
 #: The bound of the training sample: rows of each label, and chunks of each row.
 ROWS_A_LABEL, CHUNKS_A_ROW = 3000, 8
@@ -26,7 +27,7 @@ KEEP_FROM = 0.3
 
 def fit(docs: DataFrame, labels: DataFrame, label_col: str = "quality", text_col: str = "text", id_col: str = "doc_id") -> ByteCnn:
     chosen = learned.sample(labels.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).cast("int").alias("label")).filter("label in (0, 1)"), ROWS_A_LABEL)
-    wins, label = learned.training_windows(docs, chosen.groupBy("id").agg(F.min("label").alias("label")), CHUNKS_A_ROW, text_col, id_col)
+    wins, label = learned.training_windows(docs, chosen, CHUNKS_A_ROW, text_col, id_col)
     model = ByteCnn(2, FILTERS)
     if not len(wins):
         model.p["out"][:] = 0
@@ -54,4 +55,5 @@ def with_scores(df: DataFrame, model: ByteCnn, text_col: str = "text", out: str
 
 def keep_good(docs: DataFrame, model: ByteCnn, text_col: str = "text") -> DataFrame:
     """The rows whose score is at least KEEP_FROM."""
-    return with_scores(docs, model, text_col, "_quality").filter(F.col("_quality") >= KEEP_FROM).drop("_quality")
+    score = fresh(docs.columns, "_quality")
+    return with_scores(docs, model, text_col, score).filter(F.col(score) >= KEEP_FROM).drop(score)

@@ -5,8 +5,9 @@ and each trigram that a rule asks for; a rule's candidates come from intersectin
 the branches, and only candidates are matched against the regex. A rule without mandatory trigrams scans every row.
 Places come from the lengths of what a split leaves between matches, in code points.
 
-Null and empty texts have no spans. Rows that repeat an id share candidates, which the regex then settles for each row.
-Other columns are kept by redact() and ignored by spans(). An empty table gives an empty one.
+Null and empty texts have no spans; texts of any length are read whole. Rows that repeat an id, or have none, share
+candidates, which the regex then settles for each row. Other columns are kept by redact(), whatever their names, and
+ignored by spans(). An empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ from itertools import product
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lexassoc.llm.common import staged
+from lexassoc.llm.common import fresh, staged
 
 #: Candidate ids are broadcast to the scan up to this many bytes; beyond, that join shuffles.
 BROADCAST_BYTES = 64 << 20
@@ -193,14 +194,15 @@ def with_spans(df: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "
     """df's rows and columns, and an array of structs (start, order, end, kind) sorted by start, then rule."""
     known = staged(candidates(df, rules, text_col, id_col), "candidates")
     small = known.count() * 64 <= BROADCAST_BYTES
-    known = known.withColumnsRenamed({"id": "_candidate", "kinds": "_kinds"})
-    joined = df.drop(out).join(F.broadcast(known) if small else known, df[id_col].cast("long").eqNullSafe(F.col("_candidate")), "left")
+    candidate, kinds = fresh(df.columns, "_candidate"), fresh(df.columns, "_kinds")
+    known = known.withColumnsRenamed({"id": candidate, "kinds": kinds})
+    joined = df.drop(out).join(F.broadcast(known) if small else known, df[id_col].cast("long").eqNullSafe(known[candidate]), "left")
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     parts = []
     for order, rule in enumerate(rules):
-        asked = F.array_contains("_kinds", rule.kind) if trigram_query(rule.pattern) != ANY else text.rlike(rule.pattern)
+        asked = F.array_contains(kinds, rule.kind) if trigram_query(rule.pattern) != ANY else text.rlike(rule.pattern)
         parts.append(F.when(asked, _rule_spans(text, rule, order)).otherwise(F.array().cast(_EMPTY)))
-    return joined.withColumn(out, F.array_sort(F.concat(*parts))).drop("_candidate", "_kinds")
+    return joined.withColumn(out, F.array_sort(F.concat(*parts))).drop(candidate, kinds)
 
 
 def _listed(spans: Column) -> Column:
@@ -219,7 +221,8 @@ def spans(df: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text"
 
 def redact(df: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """df with each span replaced by its kind in brackets; of spans that overlap, the first one's kind stands for all."""
-    found = with_spans(df, rules, text_col, id_col, "_found")
+    spans_col = fresh(df.columns, "_found")
+    found = with_spans(df, rules, text_col, id_col, spans_col)
     text = F.col(text_col).cast("string")
 
     def step(state: Column, s: Column) -> Column:
@@ -230,8 +233,8 @@ def redact(df: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text
 
     start = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<string>").alias("parts"))
     rest = lambda r: F.concat(F.concat_ws("", r["parts"]), F.substring(text, (r["at"] + 1).cast("int"), F.char_length(text)))
-    cut = F.aggregate("_found", start, step, rest)
-    return found.withColumn(text_col, F.when(F.size("_found") > 0, cut).otherwise(F.col(text_col))).drop("_found")
+    cut = F.aggregate(spans_col, start, step, rest)
+    return found.withColumn(text_col, F.when(F.size(spans_col) > 0, cut).otherwise(F.col(text_col))).drop(spans_col)
 
 
 def oracle(rules: tuple[Rule, ...] = RULES) -> str:

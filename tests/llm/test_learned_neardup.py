@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from lexassoc.llm import graph, langid, learned, near_dup, quality, shingles
+from lexassoc.llm import byte_cnn, common, graph, langid, learned, near_dup, quality, shingles
 from lexassoc.llm.byte_cnn import windows
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -67,6 +67,67 @@ def test_groups_of_nothing_and_of_repeated_rows(spark, docs):
     assert twice.count() == 100
 
 
+def test_groups_when_every_pair_goes_through_the_prefix_filter(spark, monkeypatch, docs):
+    monkeypatch.setattr(near_dup, "LIKELY_ERRORS", -1)
+    monkeypatch.setattr(common, "LEAST_HOT", 3)
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(5)
+    assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dup.groups(df).collect()} == brute_groups(docs)
+
+
+def test_prefix_filter_loses_no_link():
+    rng = np.random.default_rng(9)
+    for trial in range(60):
+        pool = rng.integers(0, 1 << 62, 60, np.uint64)
+        cell, sets = near_dup.Cell(75), []
+        for k in range(int(rng.integers(2, 40))):
+            base = sets[int(rng.integers(len(sets)))] if sets and rng.random() < 0.6 else pool[rng.random(60) < rng.random()]
+            own = np.unique(np.concatenate([base[rng.random(len(base)) < 0.9], rng.choice(pool, int(rng.integers(1, 5)))]))
+            sets.append(own)
+            cell.add(k, own, k)
+        at = np.concatenate([[0], np.cumsum([len(x) for x in sets])])
+        got = np.arange(len(sets))
+        cell._rest(got, np.concatenate(sets), at)
+        want = np.arange(len(sets))
+        for i in range(len(sets)):
+            for j in range(i):
+                if cell.linked(sets[i], sets[j]) and want[i] != want[j]:
+                    low, high = sorted((want[i], want[j]))
+                    want[want == high] = low
+        assert got.tolist() == want.tolist() == cell.labels().tolist()
+
+
+def test_an_id_with_several_texts_is_one_document(spark):
+    text = lambda k: " ".join(f"word{k}x{i}" for i in range(30))
+    rows = [(2, text(1)), (5, text(1)), (5, text(2)), (7, text(2)), (9, text(3)), (9, text(4)), (9, None), (3, text(4)), (8, text(5)), (8, text(5)), (None, text(1))]
+    df = spark.createDataFrame([(i, t, 1, "d") for i, t in rows], "doc_id long, text string, label int, digest string").repartition(3)
+    got = near_dup.groups(df).collect()
+    assert len(got) == len(rows)
+    want = {2: 2, 5: 2, 7: 2, 9: 3, 3: 3, 8: 8, None: None}
+    assert all(r["component_id"] == want[r["doc_id"]] for r in got)
+
+
+def test_very_long_texts_are_compared_whole(spark):
+    words = [f"w{i}" for i in range(60_000)]
+    rows = [(1, " ".join(words)), (2, " ".join([*words[:58_000], *(f"v{i}" for i in range(2000))])), (3, " ".join(words[:30_000])), (4, "x" * 500_000)]
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dup.groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: (59_996, 1), 2: (59_996, 1), 3: (29_996, 3), 4: (1, 4)}
+
+
+def test_all_links_of_the_given_documents_are_found(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    want = brute_groups([(r["doc_id"], r["text"]) for r in docs.collect()])
+    assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dup.groups(docs).collect()} == want
+
+
+def test_hot_keys_are_joined_like_others(spark, monkeypatch):
+    monkeypatch.setattr(common, "LEAST_HOT", 10)
+    rows = spark.createDataFrame([(k % 7 if k < 90 else k, k) for k in range(120)] + [(None, 1)], "key long, v long")
+    table = spark.createDataFrame([(k, f"x{k}", 13) for k in range(5)] + [(k, f"x{k}", 1) for k in range(90, 110)], "key long, name string, _n long")
+    for how in ("inner", "left"):
+        want = sorted(map(str, rows.join(table.drop("_n"), "key", how).collect()))
+        assert sorted(map(str, common.keyed_join(rows, table, "key", 100, how).collect())) == want
+
+
 def test_components(spark):
     rng = random.Random(3)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(k, k + 1) for k in range(400, 460)] + [(7, 7), (None, 3)]
@@ -100,6 +161,60 @@ def test_windows_cover_every_byte():
         assert (own[-1][: min(n, 256)] == data[max(0, n - 256) :]).all()
 
 
+def _plain_logits(model, win):
+    """The forward pass of one window in plain loops."""
+    p, depth = model.p, model.depth
+    rows = [p["embed"][b] for b in win]
+    h = []
+    for f in range(p["bias"].shape[0]):
+        best = -np.inf
+        for at in range(0, len(win) - model.reach + 1, byte_cnn.STEP):
+            best = max(best, sum(float(rows[at + i][d]) * float(p["filter"][i * depth + d, f]) for i in range(model.reach) for d in range(depth)))
+        h.append(max(0.0, best + float(p["bias"][f])))
+    return [sum(x * float(p["out"][f, k]) for f, x in enumerate(h)) + float(p["shift"][k]) for k in range(model.classes)]
+
+
+def test_network_equals_plain_loops_and_its_gradients_finite_differences():
+    model = byte_cnn.ByteCnn(3, ((3, 2), (5, 2)), depth=4, seed=4)
+    rng = np.random.default_rng(0)
+    wins, labels = rng.integers(0, 256, (6, 40)).astype(np.uint8), np.array([0, 1, 2, 0, 1, 2])
+    assert np.allclose(model.logits(wins, 4), [_plain_logits(model, w) for w in wins], atol=1e-3)
+    model.p = {k: v.astype(np.float64) for k, v in model.p.items()}
+    model.mask = model.mask.astype(np.float64)
+
+    def loss():
+        x = model._columns(wins)
+        z = (x.reshape(-1, x.shape[2]) @ model.p["filter"]).reshape(6, x.shape[1], -1)
+        h = np.maximum(z.max(1) + model.p["bias"], 0)
+        return -np.log(byte_cnn.softmax(h @ model.p["out"] + model.p["shift"])[np.arange(6), labels]).mean()
+
+    grads = model._gradients(wins, labels)
+    for name, g in grads.items():
+        for at in [np.unravel_index(np.abs(g).argmax(), g.shape), *(tuple(rng.integers(0, n) for n in g.shape) for _ in range(4))]:
+            if name == "filter" and not model.mask[at]:
+                continue
+            old = model.p[name][at]
+            model.p[name][at] = old + 1e-6
+            up = loss()
+            model.p[name][at] = old - 1e-6
+            down = loss()
+            model.p[name][at] = old
+            assert abs((up - down) / 2e-6 - g[at]) < 1e-4, (name, at)
+
+
+def test_training_data_is_bounded_and_the_same_each_time(spark):
+    rows = [(1, "hot one " * 200)] * 400 + [(1, f"other {k}") for k in range(50)] + [(k, f"text {k} " * 90) for k in range(2, 60)] + [(None, "x")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(k % 60, k % 2) for k in range(500)], "id long, label int")
+    chosen = learned.sample(labels, 3)
+    assert chosen.count() <= 12
+    everything = labels.groupBy("id").agg(F.min("label").alias("label"))
+    wins, label = learned.training_windows(docs, everything, 2)
+    again, _ = learned.training_windows(docs.repartition(9), everything, 2)
+    assert len(wins) == len(label) <= 2 * 60 and (wins == again).all()
+    assert sorted(map(str, learned.sample(labels.repartition(5), 3).collect())) == sorted(map(str, chosen.collect()))
+
+
 @pytest.fixture(scope="module")
 def tables(spark):
     root = "/root/testdata/sf0.1"
@@ -183,3 +298,31 @@ def test_language_stage_needs_a_score_or_nothing_to_learn(spark, monkeypatch):
     scored = docs.withColumn("_lang", F.lit("en")).withColumn("_lang_score", F.when(F.col("doc_id") == 1, 0.49).otherwise(0.5))
     monkeypatch.setattr(langid, "with_language", lambda *a: scored)
     assert [r["doc_id"] for r in langid.keep_known(docs.filter("doc_id <> 3"), object(), ["en"]).collect() if r["doc_id"] in (1, 4)] == [4]
+
+
+ODD_COLUMNS = "doc_id long, text string, lang string, source string, n_chars long, copy long, _quality double, _found string, _candidate long, _kinds string, _lang string, _lang_score double, _place long, id long, label int, label2 int, score double, lang_pred string, digest string"
+
+
+def odd_documents(spark):
+    long = "the quick brown fox and the lazy dog went over the hill to see " * 4000
+    texts = [None, "", "  ", "12 34", "password = hunter2222 and more words of text here", long, long, "a short text in plain words", "a short text in plain words", "é"]
+    rows = [(k, t, *([None] * 3 if k % 2 else ["en", "s", 3]), k, 0.1, "f", 1, "k", "x", 0.2, 5, k, 1, 2, 0.5, "xx", "d") for k, t in enumerate(texts)]
+    return spark.createDataFrame([*rows, rows[4], (None, *rows[4][1:]), (None, None, *rows[4][2:])], ODD_COLUMNS)
+
+
+@pytest.mark.parametrize("nth", range(len(corpus_pipeline.STAGES)))
+def test_stages_take_odd_tables(spark, nth):
+    name, stage = corpus_pipeline.STAGES[nth]
+    docs, root = odd_documents(spark), "/root/testdata/sf0.001"
+    out = stage(spark, docs, root)
+    if name != "packing":
+        assert out.columns == docs.columns and dict(out.dtypes) == dict(docs.dtypes)
+    rows = out.collect()
+    ids = {r["doc_id"] for r in rows}
+    if name == "near_dedup":
+        assert ids == {None, 0, 1, 2, 3, 4, 5, 7, 9} and len(rows) == 9
+    if name in ("secrets", "packing"):
+        assert ids == {None, *range(10)}
+    if name == "secrets":
+        assert len(rows) == docs.count() and all("hunter2222" not in (r["text"] or "") for r in rows)
+    assert stage(spark, docs.limit(0), root).isEmpty()

@@ -55,6 +55,9 @@ def test_store_texts(spark):
         r = got[i]
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"]) == (len(raw), len(payload), hashlib.sha256(payload).hexdigest())
         assert r["tail_crc32"] == zlib.crc32(payload[-64:])
+        counts = np.bincount([b >> 6 << 4 | b >> 6 << 2 | b >> 6 for b in payload], minlength=64).tolist()
+        assert [f.asDict() for f in r["frames"]] == [{"start_ms": 0, "delay_ms": 100, "width": 64, "height": len(payload) // 64, "histogram": counts}]
+        assert f"mean={sum(payload) / len(payload):.4f};" in r["feature"] and len(r["media_sha256"]) == 64
     assert got[5][1:] == got[6][1:] and got[0][1:] == got[1][1:]
     assert media_gif.store_texts(df.filter("doc_id < 0")).isEmpty()
 
@@ -129,6 +132,7 @@ def test_chat_equals_brute_force(spark):
     for c in range(150):
         for t in range(rng.randint(1, 5)):
             rows.append((c, t, rng.choice(["user", "assistant"]), rng.choice(["a", "b", None, ""])))
+    rows += [(950, None, "user", "null"), (950, -1, "user", "minus"), (950, 0, "user", "nought"), (951, None, "b", None), (951, None, "a", "x"), (951, -600, "a", "y")]
     rows += [(c, t, "user", "a") for c in range(200, 230) for t in range(4)] + rows[:9] + [(None, 0, None, "q"), (900, None, "user", "x"), (901, 3, "user", "u"), (901, 3, "user", "v")]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").withColumn("block", chat_format.F.lit("clash")).repartition(3)
     got = {r["conv_id"]: r["rendered"] for r in chat_format.render(df).collect()}
@@ -141,7 +145,14 @@ def test_long_conversations_come_in_blocks(spark, monkeypatch):
     rows = [(1, t, "user", f"t{t}") for t in range(11)] + [(2, t, "user", f"t{t}") for t in range(9)] + [(3, t, "user", f"t{t}") for t in range(11)]
     got = chat_format.render(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).orderBy("first_pos").collect()
     assert [(r["conv_id"], r["first_pos"], r["block_turns"], r["n_turns"], r["n_copies"]) for r in got] == [(1, 1, 4, 11, 2), (1, 5, 4, 11, 2), (1, 9, 3, 11, 2)]
-    assert "".join(r["rendered"] for r in got).count("<|im_start|>") == 11
+    assert "".join(r["rendered"] for r in got).count("<|im_start|>") == 11 and [r["part"] for r in got] == [0, 1, 2]
+
+
+def test_blocks_hold_so_many_turns_whatever_their_numbers(spark):
+    rows = [(1, t * 1000 - 150_000, "user", f"t{t}") for t in range(300)] + [(2, None, "user", f"{t:03d}" + "x" * 5000) for t in range(260)]
+    got = chat_format.render(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).orderBy("conv_id", "part").collect()
+    assert [(r["conv_id"], r["part"], r["first_pos"], r["block_turns"]) for r in got] == [(1, 0, 1, 256), (1, 1, 257, 44), (2, 0, 1, 256), (2, 1, 257, 4)]
+    assert "".join(r["rendered"] for r in got[:2]) == "".join(f"<|im_start|>user\nt{t}<|im_end|>\n" for t in range(300))
 
 
 ASSIGN = re.compile(r"""((?:[Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy]))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")

@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from lexassoc.llm import bpe, fingerprint, license_scan, packing
+from lexassoc.llm import bpe, common, fingerprint, license_scan, packing
 
 PATH = _tokenizer_assets.path("word_bpe_49k.json")
 ODD = [None, "", " ", "\n\n", "under the mit license", "UNDER the\tMIT-License, under the mit license", "a" * 70_000, "é" * 500, "word " * 3000, "<|endoftext|>x<|startoftext|>", "ǅ ﬁ Å Σς İ", "\x00\x01"]
@@ -51,12 +51,23 @@ def test_license_scan_equals_brute_force(spark, odd):
 
 
 def test_license_expressions():
-    e = license_scan.evaluate
+    e = lambda x: license_scan.evaluate(license_scan.tokens(x.encode(), 0))
     assert e("MIT OR GPL-2.0").permissive and not e("MIT AND GPL-2.0").permissive
     assert e("GPL-2.0 OR MIT AND Apache-2.0").permissive and not e("(GPL-2.0 OR MIT) AND GPL-3.0").permissive
     assert e("GPL-2.0 WITH Classpath-exception-2.0").labels == {"gpl-2.0"}
-    assert e("MIT and then prose").labels == {"mit", "then"} and e("").__class__ is type(None)
-    assert e("MIT OR").labels == {"mit"} and e("(MIT").labels == {"mit"} and e("AND") is None
+    assert e("MIT and then prose").labels == {"mit"} and e("") is None and e("none of these") is None
+    assert e("MIT OR").labels == {"mit"} and e("(MIT").labels == {"mit"} and e("AND") is None and e("MIT AND (").labels == {"mit"}
+    assert e("GPL-2.0+").labels == {"gpl-2.0-or-later"} and e("LicenseRef-Own OR MIT").labels == {"licenseref-own", "mit"}
+    assert e("GPL-2.0 WITH no-such-exception").labels == {"gpl-2.0"} and e("MIT\nApache-2.0").labels == {"mit"}
+
+
+def test_license_tags_are_read_where_the_automaton_finds_them():
+    found = license_scan.automaton()
+    labels = lambda t: license_scan.scan_text(t, found)[5]
+    assert labels("é SPDX -- License -- Identifier: MIT") == "mit"
+    assert labels("SPDX-License-Identifier: none of these") == "" and labels("SPDX-License-Identifier") == ""
+    assert labels("// SPDX-License-Identifier: (ISC OR GPL-2.0 WITH Classpath-exception-2.0)\n// spdx license identifier zlib;") == "gpl-2.0,isc,zlib"
+    assert labels("x " * 50_000 + "SPDX-License-Identifier: BSD-3-Clause") == "bsd-3-clause"
 
 
 @pytest.fixture(scope="module")
@@ -94,6 +105,14 @@ def test_bpe_caches_change_nothing(monkeypatch, library):
     assert own.exact_words > 0
 
 
+def test_long_words_equal_the_library(library):
+    rng, own = random.Random(8), bpe.WordBpe(PATH)
+    words = ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz", k=n)) for n in (511, 512, 513, 20_000)] + ["ab" * 6000, "a" * 9001, "tion" * 2000 + "x"]
+    for w, ids in zip(words, own.encode_batch(words), strict=True):
+        assert np.frombuffer(ids, "<u4").tolist() == library.encode(w, add_special_tokens=False).ids
+    assert own.merged(words[:2]) == own._merged_together(words[:2])
+
+
 def test_bpe_columns_round_trip(odd, library):
     back = bpe.decode(bpe.encode(odd, PATH), PATH).collect()
     for r in back:
@@ -105,7 +124,7 @@ def test_fingerprints_and_followers(spark):
     texts = ["A  b", "a B", "ａ b", "a\nb ", None, "", *["".join(rng.choices("ab cé", k=rng.randint(0, 9))) for _ in range(300)]]
     rows = [(i * 7 - 900, t, i) for i, t in enumerate(texts)]
     df = spark.createDataFrame(rows, "doc_id long, text string, id int").repartition(5)
-    got = {r["doc_id"]: r for r in fingerprint.groups(df, known=fingerprint.staged(fingerprint.compared(df), "t")).collect()}
+    got = {r["doc_id"]: r for r in fingerprint.groups(df, known=fingerprint.compared(df)).collect()}
     assert len(got) == len(rows)
     first = {}
     for i, (key, t, _) in enumerate(rows):
@@ -118,7 +137,7 @@ def test_fingerprints_and_followers(spark):
         assert r["edited_fingerprint"] == fingerprint.digest(fingerprint.canonical(other))
         assert r["group_id"] == first.setdefault(fingerprint.canonical(t), key)
     assert len({got[r[0]]["fingerprint"] for r in rows[:4]}) == 1
-    assert fingerprint.groups(df.filter("doc_id = 1"), known=fingerprint.staged(fingerprint.compared(df.filter("doc_id = 1")), "t")).isEmpty()
+    assert fingerprint.groups(df.filter("doc_id = 1"), known=fingerprint.compared(df.filter("doc_id = 1"))).isEmpty()
     one = df.filter("doc_id = -900")
     assert fingerprint.compared(one).first()["near_next"] == 1.0
 
@@ -144,6 +163,28 @@ def test_fingerprint_ties_and_null_ids(spark):
     assert fingerprint.compared(df).count() == 5
 
 
+def test_one_id_may_take_many_ranges(spark, monkeypatch):
+    rng = random.Random(4)
+    rows = [(rng.choice([None, 7, 7, 7, 7, 8, 9]), "".join(rng.choices("abcd e", k=rng.randint(0, 40)))) for _ in range(900)] + [(7, "same same")] * 90 + [(8, "long " * 30_000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(7)
+    monkeypatch.setattr(fingerprint, "RANGE_BYTES", 8000)
+    placed = df.select("doc_id", "text", F.xxhash64("text").alias("h")).collect()
+    order = sorted(placed, key=lambda r: (r["doc_id"] is not None, r["doc_id"] or 0, r["h"], r["text"]))
+    want = sorted((str(r["doc_id"]), hashlib.sha256(fingerprint.edited(r["text"], order[(i + 1) % len(order)]["text"]).encode()).hexdigest()) for i, r in enumerate(order))
+    got = fingerprint.compared(df).collect()
+    assert sorted((str(r["doc_id"]), r["edited_sha256"]) for r in got) == want
+    assert fingerprint.in_order(df).select("part").distinct().count() > 10
+    monkeypatch.setattr(common, "LEAST_HOT", 5)
+    known = fingerprint.compared(df)
+    groups = fingerprint.groups(df, known=known).collect()
+    first = {}
+    for r in placed:
+        key = fingerprint.digest(fingerprint.canonical(r["text"]))
+        if r["doc_id"] is not None:
+            first[key] = min(first.get(key, r["doc_id"]), r["doc_id"])
+    assert len(groups) == len(rows) and all(r["group_id"] == first.get(r["fingerprint"]) for r in groups)
+
+
 def test_digest_collisions_are_told_apart(spark, monkeypatch):
     known = spark.createDataFrame([(1, "f"), (2, "f"), (3, "f"), (4, "g")], "doc_id long, fingerprint string")
     df = spark.createDataFrame([(1, "p"), (2, "q"), (3, "p"), (4, "q")], "doc_id long, text string")
