@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 
 from lexassoc.llm.common import slices
 
-CACHE_WORDS, CACHE_PAIRS = 250_000, 120_000
+CACHE_WORDS, CACHE_PAIRS = 450_000, 120_000
 LONG_CHUNK = 4096
 #: Words of so many letters are merged one by one.
 LONG_WORD = 512
