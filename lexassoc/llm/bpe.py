@@ -26,9 +26,12 @@ import regex
 from pyspark.sql import DataFrame
 
 from lexassoc.llm.common import slices
+from lexassoc.llm.word_table import WordTable, hashes
 
-CACHE_WORDS, CACHE_PAIRS = 450_000, 120_000
-LONG_CHUNK = 4096
+#: Bounds of a generation of the word cache, in words and in ids, and of the cache of verified pairs.
+CACHE_WORDS, CACHE_IDS, CACHE_PAIRS = 500_000, 4_000_000, 120_000
+#: Chunks of more bytes aren't cached.
+LONG_CHUNK = 64
 #: Words of so many letters are merged one by one.
 LONG_WORD = 512
 #: New chunks are encoded so many at a time; their arrays then fit a core's cache.
@@ -53,6 +56,15 @@ def byte_letters() -> list[str]:
     return [letters[b] for b in range(256)]
 
 
+def ragged(values: np.ndarray, start: np.ndarray, size: np.ndarray, ends: np.ndarray | None = None) -> np.ndarray:
+    """Stretches of values, end to end; ends, if known, has their running sizes from 0 on."""
+    if ends is None:
+        ends = np.concatenate([np.zeros(1, np.int32), np.cumsum(size, dtype=np.int32)])
+    at = np.repeat(start - ends[:-1], size)
+    at += np.arange(ends[-1], dtype=at.dtype)
+    return values[at]
+
+
 class WordBpe:
     """The vocabulary file's encoder and decoder."""
 
@@ -102,8 +114,7 @@ class WordBpe:
         points[10] = 10  # line ends stay: they part chunks
         self.points = points
         self.specials = regex.compile("|".join(map(regex.escape, self.special)))
-        self.cache: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
+        self.cache, self.old = WordTable(), WordTable()
         self.sound: dict[int, bool] = {}
         self.pairs: dict[int, int] = {}
         self.exact_words = 0
@@ -285,46 +296,51 @@ class WordBpe:
         breaks = (4 * np.flatnonzero(np.frombuffer(data, "<u4") == 0xFFFFFFFF)).tolist()
         return {c: data[a:b] for c, a, b in zip(chunks, [0, *(x + 4 for x in breaks)], [*breaks, len(data)], strict=True)}
 
-    def known(self, chunks: list[str]) -> list[bytes]:
-        """Ids of distinct chunks: from the cache, from its older generation, or made now."""
-        if len(self.cache) > CACHE_WORDS:  # of two generations the older goes; words still in use come back from it
-            self.old, self.cache = self.cache, {}
-        cache = self.cache
-        out = list(map(cache.get, chunks))
-        lost = [k for k, x in enumerate(out) if x is None]
-        again = map(self.old.get, [chunks[k] for k in lost])
-        fresh = []
-        for k, x in zip(lost, again, strict=True):
-            if x is None:
-                fresh.append(k)
-            else:
-                cache[chunks[k]] = out[k] = x
-        for start in range(0, len(fresh), FILL_CHUNKS):
-            part = fresh[start : start + FILL_CHUNKS]
-            made = self._fill([chunks[k] for k in part])
-            for k in part:
-                c = chunks[k]
-                out[k] = x = made[c]
-                if len(c) <= LONG_CHUNK:  # others aren't worth keeping
-                    cache[c] = x
-        return out
+    def known(self, chunks: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Where the ids of distinct chunks begin in cache.ids, and how many each has: from the cache, from its older
+        generation, or made now."""
+        if self.cache.count > CACHE_WORDS or self.cache.used > CACHE_IDS:
+            # of two generations the older goes; words still in use come back from it
+            self.old, self.cache = self.cache, WordTable()
+        a, b, size = hashes(chunks)
+        short = size <= LONG_CHUNK  # others aren't worth keeping
+        start, n = np.zeros(len(chunks), np.int64), np.zeros(len(chunks), np.int64)
+        slot = self.cache.find(a, b)
+        there = np.flatnonzero(slot >= 0)
+        start[there], n[there] = self.cache.start[slot[there]], self.cache.size[slot[there]]
+        lost = np.flatnonzero(slot < 0)
+        slot = self.old.find(a[lost], b[lost])
+        again, slot = lost[slot >= 0], slot[slot >= 0]
+        self._keep(again, a, b, start, n, self.old.size[slot], ragged(self.old.ids, self.old.start[slot], self.old.size[slot]))
+        fresh = np.setdiff1d(lost, again, assume_unique=True)
+        for at in range(0, len(fresh), FILL_CHUNKS):
+            part = fresh[at : at + FILL_CHUNKS]
+            names = chunks.take(pa.array(part)).to_pylist()
+            made = self._fill(names)
+            ids = [made[c] for c in names]
+            sizes = np.fromiter(map(len, ids), np.int64, len(ids)) // 4
+            self._keep(part, a, b, start, n, sizes, np.frombuffer(b"".join(ids), "<u4"), short)
+        return start, n
+
+    def _keep(self, rows: np.ndarray, a, b, start, n, sizes: np.ndarray, flat: np.ndarray, short: np.ndarray | None = None) -> None:
+        """Puts the ids of some chunks into the cache, and notes their places in start and n."""
+        n[rows] = sizes
+        start[rows] = self.cache.put(flat, sizes)
+        kept = rows if short is None else rows[short[rows]]
+        self.cache.add(a[kept], b[kept], start[kept], n[kept])
 
     def encode_column(self, col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all texts end to end, and where each text's begin and the last one's end.
 
-        Arrow numbers the distinct chunks, so Python sees each once a batch.
+        Arrow numbers the distinct chunks, and the cache is looked up for all of them at once, so Python sees new ones only.
         """
         lists = pc.split_pattern(pc.replace_substring(pc.fill_null(col, ""), "\n", " "), " ")
         coded = lists.flatten().dictionary_encode()
-        ids = self.known(coded.dictionary.to_pylist())
-        size = np.fromiter(map(len, ids), np.int32, len(ids)) // 4
-        first = np.cumsum(size, dtype=np.int32) - size
+        first, size = self.known(coded.dictionary)
         of = np.asarray(coded.indices)
-        n = size[of]
+        n = size[of].astype(np.int32)
         ends = np.concatenate([np.zeros(1, np.int32), np.cumsum(n, dtype=np.int32)])  # a slice has far fewer than 2^31 ids
-        at = np.repeat(first[of] - ends[:-1], n)
-        at += np.arange(ends[-1], dtype=np.int32)
-        flat = np.frombuffer(b"".join(ids), "<u4")[at]
+        flat = ragged(self.cache.ids, first.astype(np.int32)[of], n, ends)
         bounds = np.asarray(lists.offsets)
         return flat, ends[bounds - bounds[0]]
 

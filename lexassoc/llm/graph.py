@@ -11,15 +11,15 @@ from lexassoc.llm.common import discard, keyed_join, staged
 def _stars(edges: DataFrame, n: int) -> DataFrame:
     """One large and one small star over n edges (u, v) with u > v: every node moves to the least one it sees.
 
-    Minima are partial aggregates and return by a join on the node in which hubs are broadcast, so a hub's many edges
-    never meet in one task.
+    Minima are partial aggregates and return by a join on the node. In the large star hubs are broadcast there, so a hub's
+    many edges never meet in one task; in the small one a node has one row a distinct minimum, which are few.
     """
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
     least = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("_n")).select("u", F.least("u", "m").alias("m"), "_n")
     large = keyed_join(both.filter("v > u"), least, "u", 2 * n).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u != v").distinct()
-    low = large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("_n"))
-    small = keyed_join(large, low, "u", 2 * n).filter("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-    return small.unionByName(low.select("u", F.col("m").alias("v"))).filter("u != v").distinct()
+    low = large.groupBy("u").agg(F.min("v").alias("m"))
+    small = large.join(low, "u").filter("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return small.unionByName(low.withColumnRenamed("m", "v")).filter("u != v").distinct()
 
 
 def components(edges: DataFrame, name: str = "edges") -> DataFrame:

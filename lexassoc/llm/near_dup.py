@@ -35,6 +35,8 @@ from lexassoc.llm.common import keyed_join, slices, staged, utf8
 from lexassoc.llm.graph import components
 
 VALUES, CHUNK = 60, 5
+#: Text that is hashed at a time: the arrays take about 50 times as much.
+SLICE_BYTES = 1 << 20
 #: Pairs that differ in at most so many values are compared first, in a cell; the others follow by the prefix filter.
 LIKELY_ERRORS = 30
 #: A cell's bounds: rows, and shingles of all its rows together.
@@ -49,7 +51,7 @@ def signed(df: DataFrame, text_col: str = "text", id_col: str = "doc_id", width:
     """(id, n_shingles, digest, sig) a row; digest and sig are null without shingles."""
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, "text"):
+        for batch in slices(batches, "text", SLICE_BYTES):
             values, at = shingles.sets(*utf8(batch, "text"), width)
             sig = shingles.signatures(values, at, VALUES)
             size, ends = np.diff(at), at.tolist()
@@ -173,7 +175,7 @@ def _confirmed(rows_in: DataFrame, cell: list[str], percent: int, width: int) ->
             arrays = [pa.array(now.reps, pa.int64()), pa.array(now.known, pa.int64()), pa.array(now.labels())]
             return pa.RecordBatch.from_arrays(arrays, ["rep", "label", "found"])
 
-        for batch in slices(batches, "text"):
+        for batch in slices(batches, "text", SLICE_BYTES):
             values, at = shingles.sets(*utf8(batch, "text"), width)
             names = zip(*(batch.column(c).to_pylist() for c in cell), strict=True)
             reps, labels = batch.column("rep").to_pylist(), batch.column("label").to_pylist()
