@@ -35,6 +35,6 @@ def compile_rules(rules: dict[str, str], top: list[str]) -> str:
     return "(?:" + "|".join(f"(?:{expand(t, rules)})" for t in top) + ")"
 
 
-def frame(opening: str, closing: str, most: int = 12) -> tuple[str, str]:
-    """(pattern, replacement) that cuts at both parts of a frame and keeps what they enclose."""
-    return f"{opening}([^|]{{1,{most}}}?){closing}", "|$1|"
+def frame(opening: str, closing: str) -> tuple[str, str]:
+    """(pattern, replacement) that cuts at both parts of a frame and keeps what they enclose, however long it is."""
+    return f"{opening}([^|]+?){closing}", "|$1|"

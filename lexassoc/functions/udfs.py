@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import json
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
@@ -28,5 +30,21 @@ class Ngrams:
                 yield i, n, "".join(units[i : i + n])
 
 
+_NODE = T.StructType().add("path", T.StringType()).add("depth", T.IntegerType()).add("surface", T.StringType()).add("inner", T.BooleanType())
+
+
+@F.udtf(returnType=_NODE)
+class CandidateTree:
+    """Rows (path, depth, surface, inner) for every node of a tree as JSON; a path has 0 for a left and 1 for a right turn."""
+
+    def eval(self, tree: str):
+        todo = [("", json.loads(tree))] if tree else []
+        while todo:
+            path, node = todo.pop()
+            yield path, len(path), node["u"], "l" in node
+            todo += [(path + turn, node[side]) for turn, side in (("0", "l"), ("1", "r")) if side in node]
+
+
 def install(spark: SparkSession) -> None:
     spark.udtf.register("ngrams", Ngrams)
+    spark.udtf.register("candidate_tree", CandidateTree)

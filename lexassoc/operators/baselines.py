@@ -15,17 +15,18 @@ from lexassoc.staging import staged
 def _varieties(runs: DataFrame) -> DataFrame:
     """(surface, size, freq, av_left, av_right): distinct neighbours on each side; each edge occurrence is a fresh one.
 
-    Two levels of grouping, so a frequent run's neighbours are distinct before they meet.
+    The runs are made once, with a row for either side; two levels of grouping, so a frequent run's neighbours are distinct
+    before they meet.
     """
     zero = F.lit(0).cast("long")
+    both = F.array(F.struct(F.lit(True).alias("left"), F.col("before").alias("unit")), F.struct(F.lit(False).alias("left"), F.col("after").alias("unit")))
+    per = runs.select("surface", "mult", F.explode(both).alias("s")).groupBy("surface", F.col("s.left").alias("left"), F.col("s.unit").alias("unit")).agg(F.sum("mult").alias("n"))
 
-    def side(name: str) -> DataFrame:
-        per = runs.groupBy("surface", name).agg(F.sum("mult").alias("n"))
-        edge = F.coalesce(F.sum(F.when(F.col(name).isNull(), F.col("n"))), zero)
-        return per.groupBy("surface").agg((F.count(name) + edge).alias(f"av_{'left' if name == 'before' else 'right'}"), F.sum("n").alias("freq"))
+    def variety(here: Column) -> Column:
+        return F.count(F.when(here, F.col("unit"))) + F.coalesce(F.sum(F.when(here & F.col("unit").isNull(), F.col("n"))), zero)
 
-    left, right = side("before"), side("after").drop("freq")
-    return left.join(right, "surface").select("surface", F.char_length("surface").alias("size"), "freq", "av_left", "av_right")
+    out = per.groupBy("surface").agg(F.sum(F.when(F.col("left"), F.col("n"))).alias("freq"), variety(F.col("left")).alias("av_left"), variety(~F.col("left")).alias("av_right"))
+    return out.select("surface", F.char_length("surface").alias("size"), "freq", "av_left", "av_right")
 
 
 def _av(side: str) -> Column:
@@ -61,8 +62,9 @@ def accessor_variety(segments: DataFrame, max_len: int = 7, min_av: int = 3, sid
     return reduce(DataFrame.unionByName, found)
 
 
-def rank_order() -> list[Column]:
-    return [F.col("av").desc(), F.col("freq").desc(), F.col("surface")]
+def rank_order(surface: str = "surface") -> list[Column]:
+    """The list's order: by variety, then by frequency, ties by surface."""
+    return [F.col("av").desc(), F.col("freq").desc(), F.col(surface)]
 
 
 def ngram_frequency(segments: DataFrame, max_len: int, min_freq: int = 2) -> DataFrame:

@@ -42,9 +42,9 @@ def couple_counts(near: DataFrame) -> DataFrame:
     return near.filter("nxt is not null").groupBy(F.col("unit").alias("x"), F.col("nxt").alias("y")).agg(F.sum("mult").alias("fxy"))
 
 
-def total(near: DataFrame) -> DataFrame:
-    """One row: the number of couples."""
-    return near.filter("nxt is not null").agg(F.coalesce(F.sum("mult"), F.lit(0)).alias("n"))
+def total(couples: DataFrame) -> DataFrame:
+    """One row: the number of couples, from the counts of couple types (x, y, fxy), so tokens aren't read again."""
+    return couples.agg(F.coalesce(F.sum("fxy"), F.lit(0)).alias("n"))
 
 
 def joined(couples: DataFrame, units: DataFrame, n: DataFrame, marginals: str = "positional") -> DataFrame:
@@ -56,7 +56,8 @@ def joined(couples: DataFrame, units: DataFrame, n: DataFrame, marginals: str =
 
 
 def statistics(near: DataFrame, marginals: str = "positional") -> DataFrame:
-    return joined(couple_counts(near), unit_counts(near), total(near), marginals)
+    couples = couple_counts(near)
+    return joined(couples, unit_counts(near), total(couples), marginals)
 
 
 def delta(before: DataFrame, after: DataFrame) -> DataFrame:

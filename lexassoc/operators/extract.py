@@ -37,20 +37,24 @@ def eligible_couples(near: DataFrame, s: Settings) -> DataFrame:
     return selection.scored(counts.statistics(near, s.marginals), s.selection, s.comparison, s.threshold, s.hapax_rule)
 
 
-def one_round(tok: DataFrame, s: Settings) -> DataFrame:
-    """Tokens with `chosen`; both branches below it read the staged tokens, and scores are frozen for the round."""
-    near = counts.neighbours(tok)
+def one_round(near: DataFrame, s: Settings) -> DataFrame:
+    """Tokens with their neighbours (staged, as three branches read them) with `chosen`; scores are frozen for the round."""
     return selection.path_rule(selection.with_keys(near, eligible_couples(near, s).filter("eligible")), s.context)
 
 
 def run(segments: DataFrame, settings: Settings = Settings()) -> Extraction:
-    """A fixed number of rounds: each is two staged tables, so plans stay short and a lost executor costs a round."""
-    tok = [staged(counts.tokens(segments), "tokens0")]
+    """A fixed number of rounds: each is two staged tables, so plans stay short and a lost executor costs a round.
+
+    What is staged between rounds has the neighbours already: the window that finds them shares the order in which the
+    fusion before it leaves the tokens, and no branch of the next round repeats it.
+    """
+    tok = [staged(counts.neighbours(counts.tokens(segments)), "tokens0")]
     made = []
     for step in range(1, settings.max_rounds + 1):
         chosen = staged(one_round(tok[-1], settings), f"chosen{step}")
         made.append(selection.fusions(chosen, step))
-        tok.append(selection.fuse(chosen) if step == settings.max_rounds else staged(selection.fuse(chosen), f"tokens{step}"))
+        after = selection.fuse(chosen)
+        tok.append(after if step == settings.max_rounds else staged(counts.neighbours(after), f"tokens{step}"))
     empty = tok[0].sparkSession.createDataFrame([], "step int, x string, y string, luc string, assoc bigint, score double")
     associations = reduce(DataFrame.unionByName, made, empty)
     return Extraction(associations.select("step", "x", "y", "luc", F.col("assoc").cast("long").alias("assoc"), "score"), tok)

@@ -39,6 +39,11 @@ def project(candidates: DataFrame, sample_segments: DataFrame, longest: int, min
     return candidates.join(seen.select(F.col("surface").alias("luc")), "luc", "left_semi")
 
 
+def without_common(gold: DataFrame, words: DataFrame) -> DataFrame:
+    """Gold units that aren't in the common-word dictionary, for recalls that ignore its words on both sides."""
+    return ignore(gold, words, "surface")
+
+
 def ignore(candidates: DataFrame, words: DataFrame, col: str = "luc") -> DataFrame:
     """Candidates that aren't in the common-word dictionary."""
     return candidates.join(words.select(F.col("word").alias(col)).distinct(), col, "left_anti")

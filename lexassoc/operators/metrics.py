@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 
 def labelled(candidates: DataFrame, gold: DataFrame) -> DataFrame:
-    """Adds `valid`: the candidate is a gold unit. Gold is a fixed sample, so it is broadcast."""
-    yes = F.broadcast(gold.select(F.col("surface").alias("luc"), F.lit(True).alias("valid")).distinct())
+    """Adds `valid`: the candidate is a gold unit. Spark broadcasts gold where it is small, as a fixed sample's is."""
+    yes = gold.select(F.col("surface").alias("luc"), F.lit(True).alias("valid")).distinct()
     return candidates.join(yes, "luc", "left").withColumn("valid", F.coalesce("valid", F.lit(False)))
 
 
@@ -31,17 +31,25 @@ def _placed(listed: DataFrame, order: list[Column | str]) -> DataFrame:
     return listed.withColumns({"place": F.row_number().over(w), "so_far": F.sum(F.col("valid").cast("long")).over(w.rowsBetween(Window.unboundedPreceding, 0))})
 
 
-def precision_at(listed: DataFrame, ranks: list[int], order: list[Column | str]) -> DataFrame:
-    placed = _placed(listed, order)
-    return placed.filter(F.col("place").isin(ranks)).select(F.col("place").cast("long").alias("at_rank"), F.round(F.col("so_far") / F.col("place"), 6).alias("precision"))
+def precision_at(listed: DataFrame, ranks: list[int], order: list[Column | str], gold: DataFrame | None = None) -> DataFrame:
+    """Precision at ranks of the list in an order, and recall there if gold is given."""
+    placed = _placed(listed, order).filter(F.col("place").isin(ranks))
+    shown = [F.col("place").cast("long").alias("at_rank"), F.round(F.col("so_far") / F.col("place"), 6).alias("precision")]
+    if gold is None:
+        return placed.select(*shown)
+    size = gold.select("surface").distinct().agg(F.count("*").alias("gold"))
+    return placed.crossJoin(size).select(*shown, F.round(F.col("so_far") / F.col("gold"), 6).alias("recall"))  # size is one row
 
 
-def decile_curve(listed: DataFrame, order: list[Column | str], name: str) -> DataFrame:
-    """Per tenth of the list, in the given order: valid ones in it, and precision so far."""
+def decile_curve(listed: DataFrame, order: list[Column | str], name: str, gold: DataFrame) -> DataFrame:
+    """Per tenth of the list, in the given order: valid ones in it, precision and recall of gold so far."""
     w = Window.orderBy(*order)
     tenths = listed.withColumn("decile", F.ntile(10).over(w)).groupBy("decile").agg(F.count("*").alias("n"), F.sum(F.col("valid").cast("long")).alias("valid"))
     run = Window.orderBy("decile").rowsBetween(Window.unboundedPreceding, 0)
-    return tenths.select(F.lit(name).alias("list_order"), "decile", "n", "valid", F.round(F.sum("valid").over(run) / F.sum("n").over(run), 6).alias("precision"))
+    size = gold.select("surface").distinct().agg(F.count("*").alias("gold"))
+    so_far = F.sum("valid").over(run)
+    curve = tenths.crossJoin(size).select(F.lit(name).alias("list_order"), "decile", "n", "valid", F.round(so_far / F.sum("n").over(run), 6).alias("precision"), F.round(so_far / F.col("gold"), 6).alias("recall"))  # size is one row
+    return curve
 
 
 def overlap(a: DataFrame, b: DataFrame, gold: DataFrame) -> DataFrame:

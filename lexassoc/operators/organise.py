@@ -53,24 +53,23 @@ def rank(candidates: DataFrame, by: str = "score") -> DataFrame:
     return global_rank(candidates, [F.col(key).desc(), F.col("luc")], "raw_rank")
 
 
-def closure(ranked: DataFrame, most_rounds: int = 64) -> DataFrame:
+def closure(ranked: DataFrame) -> DataFrame:
     """(ancestor, ancestor_rank, node, path): every candidate below a candidate, itself included (path '').
 
-    A path has 0 for a left and 1 for a right turn. One self-join a level, staged; components are strictly shorter than
-    their composite, so it ends.
+    A path has 0 for a left and 1 for a right turn. One self-join a level, staged, until a level is empty; components are
+    strictly shorter than their composite, so there is such a level.
     """
     links = ranked.select(F.col("luc").alias("parent"), F.explode(F.array(F.struct(F.col("left").alias("node"), F.lit("0").alias("turn")), F.struct(F.col("right").alias("node"), F.lit("1").alias("turn")))).alias("c"))
     links = links.select("parent", F.col("c.node").alias("child"), F.col("c.turn").alias("turn"))
     links = staged(links.join(ranked.select(F.col("luc").alias("child")), "child", "left_semi"), "links")
     level = ranked.select(F.col("luc").alias("ancestor"), F.col("raw_rank").alias("ancestor_rank"), F.col("luc").alias("node"), F.lit("").alias("path"))
     out = level
-    for _ in range(most_rounds):
+    while True:
         down = level.join(links, level["node"] == links["parent"]).select("ancestor", "ancestor_rank", F.col("child").alias("node"), F.concat("path", "turn").alias("path"))
         level = staged(down, "closure")
         if level.isEmpty():
-            break
+            return out
         out = out.unionByName(level)
-    return out
 
 
 def components_first(ranked: DataFrame) -> DataFrame:
@@ -86,13 +85,30 @@ def components_first(ranked: DataFrame) -> DataFrame:
 
 
 def tree_json(candidates: DataFrame) -> DataFrame:
-    """(luc, tree): the candidate's two components and theirs, two levels deep, as JSON."""
-    one = candidates.select("luc", "left", "right")
-    below = one.select(F.col("luc").alias("k"), F.struct(F.col("left").alias("l"), F.col("right").alias("r")).alias("t"))
-    a, b = (below.withColumnsRenamed({"k": f"k{i}", "t": f"t{i}"}) for i in "ab")
-    both = one.join(a, one["left"] == a["ka"], "left").join(b, one["right"] == b["kb"], "left")
-    node = lambda name, sub: F.struct(F.col(name).alias("u"), F.col(sub).alias("c"))
-    return both.select("luc", F.to_json(F.struct(node("left", "ta").alias("l"), node("right", "tb").alias("r"))).alias("tree"))
+    """(luc, tree): the candidate's whole tree as JSON, {"u": surface, "l": tree, "r": tree}, down to units that are no
+    candidates, {"u": surface}.
+
+    Trees are put together from below: each staged pass settles the candidates whose components are settled.
+    """
+    named = candidates.select("luc", "left", "right")
+    todo, done = named, None
+    leaf = lambda c: F.to_json(F.struct(F.col(c).alias("u")))
+    while True:
+        open_ = todo.select(F.col("luc").alias("part"))
+        waiting = todo.select("luc", F.explode(F.array("left", "right")).alias("part")).join(open_, "part", "left_semi").select("luc").distinct()
+        ready = todo.join(waiting, "luc", "left_anti")
+        for side in ("left", "right"):
+            known = leaf(side)
+            if done is not None:
+                ready = ready.join(done.select(F.col("luc").alias(side), F.col("tree").alias(f"{side}_tree")), side, "left")
+                known = F.coalesce(f"{side}_tree", known)
+            ready = ready.withColumn(f"{side}_json", known)
+        own = F.concat(F.regexp_replace(leaf("luc"), r"\}$", ""), F.lit(',"l":'), "left_json", F.lit(',"r":'), "right_json", F.lit("}"))
+        level = staged(ready.select("luc", own.alias("tree")), "trees")
+        done = level if done is None else done.unionByName(level)
+        todo = staged(todo.join(level, "luc", "left_anti"), "open-trees")
+        if todo.isEmpty():
+            return done
 
 
 def lexemes(candidates: DataFrame, letters: str, folded: str) -> DataFrame:

@@ -13,22 +13,23 @@ from lexassoc.staging import staged
 def simulate(ranked: DataFrame, deep: DataFrame, nodes: DataFrame, part: str = "node") -> DataFrame:
     """(luc, q1, q2): has lexical content (is a deep gold unit); is part of one (any tree node, or inside a root).
 
-    Gold comes from a fixed number of sample texts, so its tables are broadcast.
+    Spark broadcasts the gold tables where they are small, as those of a fixed sample of texts are. For the test inside a
+    root, roots are cut into all their parts, so it is an equi-join and no list meets another row by row.
     """
     own = ranked.select("luc")
-    yes = F.broadcast(deep.select(F.col("surface").alias("luc"), F.lit(True).alias("q1")).distinct())
-    answered = own.join(yes, "luc", "left")
+    yes = deep.select(F.col("surface").alias("luc"), F.lit(True).alias("q1")).distinct()
     if part == "node":
-        inside = F.broadcast(nodes.select(F.col("surface").alias("luc"), F.lit(True).alias("q2")).distinct())
-        answered = answered.join(inside, "luc", "left")
+        inside = nodes.select(F.col("surface").alias("luc"))
     else:
-        roots = F.broadcast(nodes.filter("parent_id is null").select("surface").distinct())
-        hits = own.join(roots, F.contains(roots["surface"], own["luc"]), "left_semi").select("luc", F.lit(True).alias("q2"))
-        answered = answered.join(hits, "luc", "left")
+        roots = nodes.filter("parent_id is null").select("surface").distinct()
+        starts = roots.select("surface", F.explode(F.sequence(F.lit(1), F.char_length("surface"))).alias("i"))
+        sized = starts.select("surface", "i", F.explode(F.sequence(F.lit(1), F.char_length("surface") - F.col("i") + 1)).alias("n"))
+        inside = sized.select(F.substring("surface", F.col("i"), F.col("n")).alias("luc"))
+    answered = own.join(yes, "luc", "left").join(inside.distinct().withColumn("q2", F.lit(True)), "luc", "left")
     return answered.select("luc", F.coalesce("q1", F.lit(False)).alias("q1"), F.coalesce("q2", F.lit(False)).alias("q2"))
 
 
-def filter_list(ranked: DataFrame, answers: DataFrame, ignored: DataFrame | None = None, cascade: str = "direct", most_levels: int = 64) -> DataFrame:
+def filter_list(ranked: DataFrame, answers: DataFrame, ignored: DataFrame | None = None, cascade: str = "direct") -> DataFrame:
     """Adds status: submitted, removed or ignored, with the answers.
 
     A submitted candidate answered no/no removes the later candidates that have it as a component ('transitive': at any
@@ -44,7 +45,7 @@ def filter_list(ranked: DataFrame, answers: DataFrame, ignored: DataFrame | None
     parts = state.select("luc", F.explode(F.array("left", "right")).alias("part")).distinct()
     parts = staged(parts.join(state.select(F.col("luc").alias("part")), "part", "left_semi"), "parts")
     todo, done = state.select("luc", "q1", "q2", "skip"), []
-    for _ in range(most_levels):
+    while True:  # components are shorter than their composites, so every pass settles some
         # ready: no component is still undecided
         waiting = parts.join(todo.select(F.col("luc").alias("part")), "part", "left_semi").select("luc").distinct()
         ready = todo.join(waiting, "luc", "left_anti")

@@ -151,7 +151,7 @@ def couples_hof(spark: SparkSession, root: str) -> DataFrame:
 
 @query(o.query("SELECT CAST(n AS BIGINT) AS n FROM all1", *o.corpus(SPACED), o.tokens(), o.statistics(1, "t0")))
 def total_couples(spark: SparkSession, root: str) -> DataFrame:
-    return counts.total(_near(spark, root))
+    return counts.total(counts.couple_counts(_near(spark, root)))
 
 
 @query(o.query("SELECT * FROM stats1", *o.corpus(SPACED), o.tokens(), o.statistics(1, "t0")))
@@ -216,7 +216,7 @@ def eligible_round1(spark: SparkSession, root: str) -> DataFrame:
 
 @query(o.query("SELECT unit AS x, nxt AS y, CAST(sum(mult) FILTER (chosen) AS BIGINT) AS chosen, CAST(sum(mult) AS BIGINT) AS n FROM chosen1 WHERE key IS NOT NULL GROUP BY ALL", *_round(SPACED)))
 def path_rule_round1(spark: SparkSession, root: str) -> DataFrame:
-    c = extract.one_round(counts.tokens(w.segments_of(spark, root, SPACED)), Settings()).filter("key is not null")
+    c = extract.one_round(_near(spark, root, SPACED), Settings()).filter("key is not null")
     return c.groupBy(F.col("unit").alias("x"), F.col("nxt").alias("y")).agg(F.sum(F.when(F.col("chosen"), F.col("mult"))).alias("chosen"), F.sum("mult").alias("n"))
 
 
@@ -294,14 +294,30 @@ def components_first(spark: SparkSession, root: str) -> DataFrame:
     return w.listed(spark, root).select("luc", "raw_rank", "anchor_rank", "post_key", "rank")
 
 
-@query(o.query(
-    """SELECT c.luc, c."left" AS l, c."right" AS r, a."left" AS ll, a."right" AS lr, b."left" AS rl, b."right" AS rr FROM cand c LEFT JOIN cand a ON a.luc = c."left" LEFT JOIN cand b ON b.luc = c."right" """,
-    *_FLAG, *o.candidates()))
+def _tree_sql(longest: int = 8) -> list[str]:
+    """`tree{longest}`: whole trees of the candidates, put together by ascending length."""
+    leaf = lambda c: f"""'{{"u":"' || {c} || '"}}'"""
+    out = ["tree1 AS (SELECT luc, '' AS tree FROM cand WHERE false)"]
+    for size in range(2, longest + 1):
+        out.append(
+            f"""tree{size} AS MATERIALIZED (SELECT * FROM tree{size - 1} UNION ALL SELECT c.luc, '{{"u":"' || c.luc || '","l":' || coalesce(a.tree, {leaf('c."left"')}) || ',"r":' || coalesce(b.tree, {leaf('c."right"')}) || '}}'
+  FROM cand c LEFT JOIN tree{size - 1} a ON a.luc = c."left" LEFT JOIN tree{size - 1} b ON b.luc = c."right" WHERE c.n_graphies = {size})"""
+        )
+    return out
+
+
+@query(o.query("SELECT luc, tree FROM tree8", *_FLAG, *o.candidates(), *_tree_sql()))
 def tree_json(spark: SparkSession, root: str) -> DataFrame:
-    """Trees as JSON, read back into columns."""
-    kind = "l struct<u string, c struct<l string, r string>>, r struct<u string, c struct<l string, r string>>"
-    t = organise.tree_json(w.candidates(spark, root)).select("luc", F.from_json("tree", kind).alias("t"))
-    return t.select("luc", *[F.col(f"t.{p}").alias(n) for n, p in (("l", "l.u"), ("r", "r.u"), ("ll", "l.c.l"), ("lr", "l.c.r"), ("rl", "r.c.l"), ("rr", "r.c.r"))])
+    """Whole trees as JSON."""
+    return organise.tree_json(w.candidates(spark, root))
+
+
+@query(o.query("SELECT node AS surface, length(path) AS depth, count(*) AS n FROM reach GROUP BY ALL", *_FLAG, *o.candidates(), *o.ordered()))
+def udtf_candidate_tree(spark: SparkSession, root: str) -> DataFrame:
+    """Inner nodes of all trees, through the table function that walks a tree."""
+    udfs.install(spark)
+    organise.tree_json(w.candidates(spark, root)).createOrReplaceTempView("lexassoc_trees")
+    return spark.sql("SELECT surface, CAST(depth AS BIGINT) AS depth, count(*) AS n FROM lexassoc_trees, LATERAL candidate_tree(tree) WHERE inner GROUP BY surface, depth")
 
 
 @query(o.query("SELECT luc, n_graphies, nth FROM (SELECT luc, n_graphies, row_number() OVER (PARTITION BY n_graphies ORDER BY score DESC, luc) AS nth FROM cand) WHERE nth <= 25", *_FLAG, *o.candidates()))

@@ -59,14 +59,40 @@ def ignore_common(spark: SparkSession, root: str) -> DataFrame:
     return gold.ignore(w.projected(spark, root), w.common_words(spark, root)).select("luc", "rank")
 
 
-@query(o.query("SELECT surface FROM gold", *o.sample()[:3]))
-def gold_shallow(spark: SparkSession, root: str) -> DataFrame:
-    return gold.shallow(w.gold_nodes(spark, root))
+for _profile in ("unspaced", "spaced"):
+    for _level in ("shallow", "deep"):
 
+        def _gold(spark: SparkSession, root: str, profile: str = _profile, level: str = _level) -> DataFrame:
+            return getattr(gold, level)(w.planted_gold(spark, root, profile))
 
-@query(o.query("SELECT surface FROM gold", *o.sample()[:3]))
-def gold_deep(spark: SparkSession, root: str) -> DataFrame:
-    return gold.deep(w.gold_nodes(spark, root))
+        query(o.query(f"SELECT surface FROM all_{_level}", *o.planted(_profile)), f"gold_{_level}" + ("" if _profile == "unspaced" else "_spaced"))(_gold)
+
+
+@query(o.query("SELECT k, array_to_string(w, ' ') AS unit, sampled, count(*) AS fields FROM placed GROUP BY ALL", *o.planted("spaced")))
+def planted_units(spark: SparkSession, root: str) -> DataFrame:
+    """The units planted, and in how many fields of the sample and of other texts each stands."""
+    at = w.plant_places(spark, root)
+    return at.groupBy(F.col("k").cast("long").alias("k"), F.array_join("words", " ").alias("unit"), "sampled").agg(F.count("*").alias("fields"))
+
+
+#: Four trees of the shapes that the evaluation's worked example has: nodes (tree, node, parent, place, surface, leaf).
+SHAPES = (
+    (1, 0, None, 0, "abcd", False), (1, 1, 0, 0, "ab", False), (1, 2, 0, 1, "cd", False), (1, 3, 1, 0, "a", True), (1, 4, 1, 1, "b", True), (1, 5, 2, 0, "c", True), (1, 6, 2, 1, "d", True),
+    (2, 0, None, 0, "efgh", False), (2, 1, 0, 0, "e", True), (2, 2, 0, 1, "f", True), (2, 3, 0, 2, "g", True), (2, 4, 0, 3, "h", True),
+    (3, 0, None, 0, "ijklm", False), (3, 1, 0, 0, "ijk", True), (3, 2, 0, 1, "lm", False), (3, 3, 2, 0, "l", True), (3, 4, 2, 1, "m", True),
+    (4, 0, None, 0, "nop", False), (4, 1, 0, 0, "no", False), (4, 2, 0, 1, "p", True), (4, 3, 1, 0, "n", True), (4, 4, 1, 1, "o", True),
+)
+_SHAPE_ROWS = ", ".join(f"({t}, {n}, {'NULL' if p is None else p}, {k}, '{x}', {str(leaf).lower()})" for t, n, p, k, x, leaf in SHAPES)
+
+
+@query(f"""WITH n(tree_id, node_id, parent_id, ord, surface, is_leaf) AS (VALUES {_SHAPE_ROWS})
+SELECT 'shallow' AS level, count(DISTINCT surface) AS n, string_agg(DISTINCT surface, ' ' ORDER BY surface) AS units FROM n WHERE parent_id IS NULL
+UNION ALL SELECT 'deep', count(DISTINCT surface), string_agg(DISTINCT surface, ' ' ORDER BY surface) FROM n WHERE NOT is_leaf""")
+def gold_worked_example(spark: SparkSession, root: str) -> DataFrame:
+    """Four trees give a shallow set of four units and a deep one of eight."""
+    nodes = spark.createDataFrame(SHAPES, "tree_id long, node_id int, parent_id int, ord int, surface string, is_leaf boolean")
+    level = lambda name, df: df.agg(F.lit(name).alias("level"), F.count("*").alias("n"), F.array_join(F.array_sort(F.collect_set("surface")), " ").alias("units"))
+    return level("shallow", gold.shallow(nodes)).unionByName(level("deep", gold.deep(nodes)))
 
 
 def _review(name: str, cascade: str) -> None:
@@ -102,21 +128,37 @@ def review_off(spark: SparkSession, root: str) -> DataFrame:
     return metrics.precision(metrics.labelled(review.off(w.projected(spark, root)), gold.deep(w.gold_nodes(spark, root))))
 
 
-def _recall(spark: SparkSession, root: str, listed: DataFrame, level: str) -> DataFrame:
-    nodes = w.gold_nodes(spark, root)
-    return metrics.recall(listed, gold.deep(nodes) if level == "deep" else gold.shallow(nodes)).select(F.lit(level).alias("level"), "gold", "found", "recall")
+_FOUND = "SELECT luc FROM judged WHERE NOT skip"
+_PR = f"""SELECT level, review, gold, found, round(found / gold, 6) AS recall, (SELECT round(avg(valid::INT), 6) FROM judged WHERE NOT skip AND NOT (review AND hit)) AS precision FROM
+  (SELECT 'deep' AS level, review, (SELECT count(*) FROM deep) AS gold, (SELECT count(*) FROM deep WHERE surface IN ({_FOUND} AND NOT (review AND hit))) AS found FROM (VALUES (true), (false)) AS t(review)
+   UNION ALL SELECT 'shallow', review, (SELECT count(*) FROM shallow), (SELECT count(*) FROM shallow WHERE surface IN ({_FOUND} AND NOT (review AND hit))) FROM (VALUES (true), (false)) AS t(review))"""
+
+
+def _judged(profile: str = "unspaced", sel: str = "pmi", cmp: str = "ll", n: int = 3) -> list[str]:
+    return [*o.planted(profile), *o.rounds(n, sel, cmp), *o.candidates(), *o.judged(n, profile)]
 
 
-_PR = """SELECT level, (SELECT count(*) FROM gold) AS gold, (SELECT count(*) FROM gold WHERE surface IN (SELECT luc FROM reviewed WHERE status = 'submitted')) AS found,
-round((SELECT count(*) FROM gold WHERE surface IN (SELECT luc FROM reviewed WHERE status = 'submitted')) / (SELECT count(*) FROM gold), 6) AS recall,
-(SELECT round(avg(valid::INT), 6) FROM reviewed WHERE status = 'submitted') AS precision FROM (VALUES ('deep'), ('shallow')) AS t(level)"""
+def _submitted(spark: SparkSession, root: str, profile: str, s: Settings, with_review: bool) -> DataFrame:
+    """What the reviewer sees, or would see if no answer removed anything."""
+    own = w.planted_reviewed(spark, root, profile, s)
+    return own.filter("status = 'submitted'") if with_review else gold.ignore(own, w.common_words(spark, root))
 
 
-@query(o.query(_PR, *_reviewed()))
+def _levels(spark: SparkSession, root: str, profile: str) -> dict[str, DataFrame]:
+    nodes, words = w.planted_gold(spark, root, profile), w.common_words(spark, root)
+    return {"deep": gold.without_common(gold.deep(nodes), words), "shallow": gold.without_common(gold.shallow(nodes), words)}
+
+
+@query(o.query(_PR, *_judged()))
 def precision_recall(spark: SparkSession, root: str) -> DataFrame:
-    asked = w.reviewed(spark, root).filter("status = 'submitted'")
-    both = _recall(spark, root, asked, "deep").unionByName(_recall(spark, root, asked, "shallow"))
-    return both.crossJoin(metrics.precision(asked).select("precision"))  # one row
+    """Precision, and recall on either level of gold trees, with and without a review; common words are ignored."""
+    rows = []
+    for on in (True, False):
+        asked = _submitted(spark, root, "unspaced", Settings(), on)
+        for level, units in _levels(spark, root, "unspaced").items():
+            found = metrics.recall(asked, units).select(F.lit(level).alias("level"), F.lit(on).alias("review"), "gold", "found", "recall")
+            rows.append(found.crossJoin(metrics.precision(asked).select("precision")))  # one row each
+    return reduce(DataFrame.unionByName, rows)
 
 
 _RANKS = [100, 200, 300, 400, 500, 600, 700, 1000, 1500, 2000]
@@ -132,14 +174,16 @@ def precision_at_rank(spark: SparkSession, root: str) -> DataFrame:
 
 
 def _decile_sql(name: str, order: str) -> str:
-    return f"""SELECT '{name}' AS list_order, decile, n, valid, round(sum(valid) OVER (ORDER BY decile) / sum(n) OVER (ORDER BY decile), 6) AS precision FROM
+    return f"""SELECT '{name}' AS list_order, decile, n, valid, round(sum(valid) OVER (ORDER BY decile) / sum(n) OVER (ORDER BY decile), 6) AS precision,
+  round(sum(valid) OVER (ORDER BY decile) / (SELECT count(*) FROM gold), 6) AS recall FROM
   (SELECT decile, count(*) AS n, CAST(sum(valid::INT) AS BIGINT) AS valid FROM (SELECT ntile(10) OVER (ORDER BY {order}) AS decile, luc IN (SELECT surface FROM gold) AS valid FROM proj) GROUP BY decile)"""
 
 
 @query(o.query(_decile_sql("score", "rank") + " UNION ALL " + _decile_sql("frequency", "nb DESC, luc"), *_PROJ))
 def decile_curve(spark: SparkSession, root: str) -> DataFrame:
-    own = metrics.labelled(w.projected(spark, root), gold.deep(w.gold_nodes(spark, root)))
-    curves = metrics.decile_curve(own, _BY_RANK, "score").unionByName(metrics.decile_curve(own, [F.col("nb").desc(), F.col("luc")], "frequency"))
+    deep = gold.deep(w.gold_nodes(spark, root))
+    own = metrics.labelled(w.projected(spark, root), deep)
+    curves = metrics.decile_curve(own, _BY_RANK, "score", deep).unionByName(metrics.decile_curve(own, [F.col("nb").desc(), F.col("luc")], "frequency", deep))
     return curves.withColumn("decile", F.col("decile").cast("long"))
 
 
@@ -259,7 +303,7 @@ def versus_variety(spark: SparkSession, root: str) -> DataFrame:
     size = F.count("*")
     mine, theirs = baselines.comparable(w.projected(spark, root)), w.variety_projected(spark, root)
     n = mine.count()
-    head = theirs.orderBy(F.col("av").desc(), F.col("freq").desc(), "luc").limit(n)
+    head = theirs.orderBy(*baselines.rank_order("luc")).limit(n)
     made = {"extraction": (baselines.comparable(w.candidates(spark, root)), mine), "variety": (w.variety(spark, root), theirs), "variety at equal size": (w.variety(spark, root), head)}
 
     def row(name: str, whole: DataFrame, own: DataFrame) -> DataFrame:
@@ -269,36 +313,96 @@ def versus_variety(spark: SparkSession, root: str) -> DataFrame:
     return reduce(DataFrame.unionByName, [row(k, *v) for k, v in made.items()])
 
 
-def _grid_sql(sel: str, cmp: str) -> str:
+def _grid_sql(profile: str, sel: str, cmp: str, n: int) -> str:
+    found = lambda level: f"round((SELECT count(*) FROM {level} WHERE surface IN ({_FOUND} AND NOT (review AND hit))) / (SELECT count(*) FROM {level}), 6) AS {level}_recall"
     return o.query(
-        f"""SELECT '{sel}' AS selection, '{cmp}' AS comparison, (SELECT count(*) FROM cand) AS lucs, count(*) AS projected, round(avg((luc IN (SELECT surface FROM gold))::INT), 6) AS precision,
-  round(count(*) FILTER (luc IN (SELECT surface FROM gold)) / (SELECT count(*) FROM gold), 6) AS deep_recall FROM proj""",
-        *o.corpus("unspaced"), *o.rounds(3, sel, cmp), *o.candidates(), *o.sample(), *o.projected(8, "ranked"))
+        f"""SELECT '{profile}' AS profile, '{sel}' AS selection, '{cmp}' AS comparison, CAST({n} AS BIGINT) AS rounds, review, (SELECT count(*) FROM cand) AS lucs, (SELECT count(*) FROM judged) AS projected,
+  (SELECT count(*) FROM judged WHERE skip AND NOT hit) AS ignored, (SELECT count(*) FROM judged WHERE hit) AS removed, (SELECT round(avg(valid::INT), 6) FROM judged WHERE NOT skip AND NOT (review AND hit)) AS precision,
+  {found('deep')}, {found('shallow')} FROM (VALUES (true), (false)) AS t(review)""",
+        *_judged(profile, sel, cmp, n))
 
 
 _PAIRS = [(s, c) for s in ("pmi", "ps") for c in ("ll", "pmi3")]
 
 
-def _grid(spark: SparkSession, root: str) -> DataFrame:
-    deep, rows = gold.deep(w.gold_nodes(spark, root)), []
+def _union(profile: str, n: int) -> str:
+    return "\nUNION ALL\n".join(f"SELECT * FROM ({_grid_sql(profile, *p, n)})" for p in _PAIRS)
+
+
+def _grid(spark: SparkSession, root: str, profile: str, n: int) -> DataFrame:
+    rows = []
     for sel, cmp in _PAIRS:
-        whole = w.candidates(spark, root, s=Settings(sel, cmp))
-        own = gold.project(whole, w.sample_segments(spark, root), _MOST)
-        p = metrics.precision(metrics.labelled(own.select("luc"), deep)).select(F.col("submitted").alias("projected"), "precision")
-        size = whole.agg(F.lit(sel).alias("selection"), F.lit(cmp).alias("comparison"), F.count("*").alias("lucs"))
-        rows.append(size.crossJoin(p).crossJoin(metrics.recall(own, deep).select(F.col("recall").alias("deep_recall"))))  # one row each
+        s = Settings(sel, cmp, max_rounds=n)
+        status = w.planted_reviewed(spark, root, profile, s).agg(F.count("*").alias("projected"), F.count_if(F.col("status") == "ignored").alias("ignored"), F.count_if(F.col("status") == "removed").alias("removed"))
+        size = w.planted_candidates(spark, root, profile, s).agg(F.count("*").alias("lucs")).crossJoin(status)  # one row each, as below
+        for on in (True, False):
+            asked = _submitted(spark, root, profile, s, on)
+            row = size.select(F.lit(profile).alias("profile"), F.lit(sel).alias("selection"), F.lit(cmp).alias("comparison"), F.lit(n).cast("long").alias("rounds"), F.lit(on).alias("review"), "lucs", "projected", "ignored", "removed")
+            row = row.crossJoin(metrics.precision(asked).select("precision"))
+            for level, units in _levels(spark, root, profile).items():
+                row = row.crossJoin(metrics.recall(asked, units).select(F.col("recall").alias(f"{level}_recall")))
+            rows.append(row)
     return reduce(DataFrame.unionByName, rows)
 
 
-@query("\nUNION ALL\n".join(f"SELECT * FROM ({_grid_sql(*p)})" for p in _PAIRS))
-def measure_grid(spark: SparkSession, root: str) -> DataFrame:
-    """The four pairs of measures, without a review."""
-    return _grid(spark, root)
+def _measure_grid(profile: str, n: int, name: str) -> None:
+    @query(_union(profile, n), name)
+    def run(spark: SparkSession, root: str) -> DataFrame:
+        return _grid(spark, root, profile, n)
+
+
+_measure_grid("unspaced", 3, "measure_grid")
+_measure_grid("unspaced", 4, "measure_grid_four_rounds")
+_measure_grid("spaced", 3, "measure_grid_spaced")
 
 
-@query("SELECT round(max(precision) - min(precision), 6) AS spread_precision, round(max(deep_recall) - min(deep_recall), 6) AS spread_deep_recall FROM (" + "\nUNION ALL\n".join(f"SELECT * FROM ({_grid_sql(*p)})" for p in _PAIRS) + ")")
+@query(f"SELECT review, round(max(precision) - min(precision), 6) AS spread_precision, round(max(deep_recall) - min(deep_recall), 6) AS spread_deep_recall, round(max(shallow_recall) - min(shallow_recall), 6) AS spread_shallow_recall FROM ({_union('unspaced', 3)}) GROUP BY review")
 def measure_spread(spark: SparkSession, root: str) -> DataFrame:
-    return metrics.spread(_grid(spark, root), "precision", "deep_recall")
+    grid = _grid(spark, root, "unspaced", 3)
+    return reduce(DataFrame.unionByName, [metrics.spread(grid.filter(F.col("review") == on), "precision", "deep_recall", "shallow_recall").select(F.lit(on).alias("review"), "*") for on in (True, False)])
+
+
+_LISTS = f"""SELECT 'extraction' AS method, row_number() OVER (ORDER BY rank) AS place, sum((luc IN (SELECT surface FROM gold))::INT) OVER (ORDER BY rank) AS so_far FROM cut
+  UNION ALL SELECT 'frequency', row_number() OVER (ORDER BY nb DESC, luc), sum((luc IN (SELECT surface FROM gold))::INT) OVER (ORDER BY nb DESC, luc) FROM cut
+  UNION ALL SELECT 'variety', row_number() OVER (ORDER BY av DESC, freq DESC, surface), sum((surface IN (SELECT surface FROM gold))::INT) OVER (ORDER BY av DESC, freq DESC, surface) FROM av_proj"""
+
+
+@query(o.query(f"SELECT method, place AS at_rank, round(so_far / place, 6) AS precision, round(so_far / (SELECT count(*) FROM gold), 6) AS recall FROM ({_LISTS}) WHERE place IN ({', '.join(map(str, _RANKS))})", *_VERSUS))
+def precision_at_rank_methods(spark: SparkSession, root: str) -> DataFrame:
+    """Both methods' lists, and the extraction's by frequency, along their ranks."""
+    deep = gold.deep(w.gold_nodes(spark, root))
+    mine, theirs = (metrics.labelled(d, deep) for d in (baselines.comparable(w.projected(spark, root)), w.variety_projected(spark, root)))
+    lists = {"extraction": (mine, _BY_RANK), "frequency": (mine, [F.col("nb").desc(), F.col("luc")]), "variety": (theirs, baselines.rank_order("luc"))}
+    return reduce(DataFrame.unionByName, [metrics.precision_at(d, _RANKS, by, deep).select(F.lit(k).alias("method"), "at_rank", "precision", "recall") for k, (d, by) in lists.items()])
+
+
+_ABLATIONS = {"full": {}, "no context": {"context": False}, "no likelihood test": {"threshold": None}, "one round": {"max_rounds": 1}}
+
+
+def _ablation_sql(name: str, kw: dict) -> str:
+    n = kw.get("max_rounds", 3)
+    rest = {k: v for k, v in kw.items() if k != "max_rounds"}
+    valid = "luc IN (SELECT surface FROM gold)"
+    return o.query(
+        f"""SELECT '{name}' AS variant, (SELECT count(*) FROM cand WHERE nb >= 3 AND n_graphies <= 7) AS lucs, count(*) AS projected, round(avg(({valid})::INT), 6) AS precision,
+  round(count(*) FILTER ({valid}) / (SELECT count(*) FROM gold), 6) AS recall, round(2 * avg(({valid})::INT) * (count(*) FILTER ({valid}) / (SELECT count(*) FROM gold)) / (avg(({valid})::INT) + count(*) FILTER ({valid}) / (SELECT count(*) FROM gold)), 6) AS f1
+  FROM proj WHERE nb >= 3 AND n_graphies <= 7""",
+        *o.corpus("unspaced"), *o.rounds(n, **rest), *o.candidates(), *o.sample(), *o.projected(8, "ranked"))
+
+
+@query("\nUNION ALL\n".join(f"SELECT * FROM ({_ablation_sql(*x)})" for x in _ABLATIONS.items()))
+def ablation_scores(spark: SparkSession, root: str) -> DataFrame:
+    """What each of the three mechanisms adds to precision and recall, over comparable lists without a review."""
+    deep, rows = gold.deep(w.gold_nodes(spark, root)), []
+    for name, kw in _ABLATIONS.items():
+        whole = baselines.comparable(w.candidates(spark, root, s=Settings(**kw)))
+        own = gold.project(whole, w.sample_segments(spark, root), _MOST).select("luc")
+        valid = metrics.labelled(own, deep)
+        both = valid.agg(F.count("*").alias("projected"), F.avg(F.col("valid").cast("double")).alias("p")).crossJoin(metrics.recall(own, deep).select((F.col("found") / F.col("gold")).alias("r")))
+        size = whole.agg(F.lit(name).alias("variant"), F.count("*").alias("lucs"))
+        scored = size.crossJoin(both)  # one row each
+        rows.append(scored.select("variant", "lucs", "projected", F.round("p", 6).alias("precision"), F.round("r", 6).alias("recall"), F.round(metrics.f1(F.col("p"), F.col("r")), 6).alias("f1")))
+    return reduce(DataFrame.unionByName, rows)
 
 
 @query(o.query(

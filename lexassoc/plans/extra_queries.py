@@ -177,10 +177,10 @@ def label_slices(spark: SparkSession, root: str) -> DataFrame:
 def couple_delta(spark: SparkSession, root: str) -> DataFrame:
     """How a round changes the couple counts, from the states before and after it."""
     seg = w.segments_of(spark, root, "spaced")
-    tok = staged(counts.tokens(seg), "delta")
+    tok = staged(counts.neighbours(counts.tokens(seg)), "delta")
     after = extract.selection.fuse(extract.one_round(tok, Settings()))
-    rows = lambda t: counts.neighbours(t).filter("nxt is not null").select(F.col("unit").alias("x"), F.col("nxt").alias("y"), "mult")
-    return counts.delta(rows(tok), rows(after))
+    rows = lambda t: t.filter("nxt is not null").select(F.col("unit").alias("x"), F.col("nxt").alias("y"), "mult")
+    return counts.delta(rows(tok), rows(counts.neighbours(after)))
 
 
 def _stability(lang: str) -> str:

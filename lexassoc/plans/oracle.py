@@ -2,10 +2,15 @@
 
 from __future__ import annotations
 
+from lexassoc.operators.planting import LONGEST, SHORTEST, TIMES, UNITS
 from lexassoc.operators.prepare import ACCENTS
 from lexassoc.operators.segments import DELIMITERS
 
 
+#: A word of this many reference documents is common.
+MIN_DF = 12
+
+
 def query(select: str, *ctes: str) -> str:
     return "WITH " + ",\n".join(c for c in ctes if c) + "\n" + select
 
@@ -184,3 +189,77 @@ def common(min_df: int) -> str:
 
 def fold(col: str = "text") -> str:
     return f"translate(lower({col}), '{''.join(ACCENTS)}', '{''.join(ACCENTS.values())}')"
+
+
+def planted(profile: str) -> list[str]:
+    """From `fields` on: units (`plants`), their places, `planted` fields, `segments`, the sample's, and gold by level.
+
+    Gives deep, shallow and nodes (all surfaces), without common words in the first two.
+    """
+    sizes = "/".join(map(str, TIMES))
+    times = "[" + ", ".join(map(str, TIMES)) + "]"
+    most = sum(t - 1 for t in TIMES) * -(-UNITS // len(TIMES))
+    words = "unnest(list_filter(string_split(clause, ' '), lambda w: w <> '')) AS word FROM (SELECT unnest(string_split_regex(lower(text), '[^\\p{L} ]+')) AS clause FROM "
+    inner = "SELECT k, w[1] || w[2] AS surface FROM sampled_units WHERE len(w) > 2 UNION SELECT k, w[3] || w[4] FROM sampled_units WHERE len(w) = 4"
+    roots = "SELECT array_to_string(w, '') AS surface FROM sampled_units"
+    parts = "SELECT unnest(w) AS surface FROM sampled_units"
+    if profile == "spaced":
+        gold = [f"all_shallow AS ({roots})", f"all_deep AS ({roots} UNION SELECT surface FROM ({inner}))", f"nodes AS (SELECT surface FROM all_deep UNION {parts})"]
+    else:
+        gold = [
+            f"own_words AS (SELECT DISTINCT word AS surface FROM (SELECT {words} sample_fields)) WHERE length(word) > 1)",
+            f"all_shallow AS ({roots} UNION SELECT surface FROM own_words)",
+            f"all_deep AS (SELECT surface FROM all_shallow UNION SELECT surface FROM ({inner}) UNION {parts})",
+            "nodes AS (SELECT surface FROM all_deep UNION SELECT DISTINCT unnest(string_split(surface, '')) FROM all_deep)",
+        ]
+    mark = lambda seed: f"md5('{seed}' || doc_id::VARCHAR || '-' || field_no::VARCHAR)"
+    return [
+        fields("en"),
+        common(MIN_DF),
+        f"sample AS (SELECT doc_id FROM documents WHERE lang = 'en' ORDER BY md5('42' || doc_id::VARCHAR), doc_id LIMIT 20) /* units occur {sizes} times */",
+        f"ref_words AS (SELECT DISTINCT word FROM (SELECT {words} documents WHERE lang = 'en' AND source IN ('src0', 'src1', 'src2', 'src3'))) WHERE length(word) BETWEEN {SHORTEST} AND {LONGEST})",
+        f"unit_words AS (SELECT word, row_number() OVER (ORDER BY md5('unit' || word), word) - 1 AS i FROM ref_words QUALIFY i < {4 * UNITS})",
+        f"plants AS MATERIALIZED (SELECT k, list_slice(w, 1, 2 + k % 3) AS w, {times}[k % {len(TIMES)} + 1] AS times FROM (SELECT i // 4 AS k, list(word ORDER BY i) AS w FROM unit_words GROUP BY 1 HAVING count(*) = 4))",
+        "sample_fields AS (SELECT * FROM fields WHERE doc_id IN (SELECT doc_id FROM sample))",
+        f"inside AS (SELECT doc_id, field_no, row_number() OVER (ORDER BY {mark('s')}, doc_id, field_no) - 1 AS r FROM sample_fields QUALIFY r < {UNITS})",
+        f"outside AS (SELECT doc_id, field_no, row_number() OVER (ORDER BY {mark('o')}, doc_id, field_no) - 1 AS r FROM fields WHERE doc_id NOT IN (SELECT doc_id FROM sample) QUALIFY r < {most})",
+        "more AS (SELECT k, w, row_number() OVER (ORDER BY j, k) - 1 AS r FROM (SELECT k, w, unnest(range(1, times)) AS j FROM plants))",
+        "placed AS MATERIALIZED (SELECT doc_id, field_no, k, w, true AS sampled FROM inside JOIN plants ON k = r UNION ALL SELECT doc_id, field_no, k, w, false FROM outside JOIN more USING (r))",
+        "sampled_units AS MATERIALIZED (SELECT DISTINCT k, w FROM placed WHERE sampled)",
+        """planted AS MATERIALIZED (SELECT f.doc_id, f.field_no, CASE WHEN p.w IS NULL THEN text WHEN strpos(text, ' ') = 0 THEN text || ' ' || array_to_string(p.w, ' ')
+  ELSE substr(text, 1, strpos(text, ' ')) || array_to_string(p.w, ' ') || substr(text, strpos(text, ' ')) END AS text FROM fields f LEFT JOIN placed p ON p.doc_id = f.doc_id AND p.field_no = f.field_no)""",
+        pieces("planted", "en", "pieces"),
+        units(profile),
+        segments(profile),
+        "planted_sample AS (SELECT * FROM planted WHERE doc_id IN (SELECT doc_id FROM sample))",
+        pieces("planted_sample", "en", "sample_pieces"),
+        units(profile, "sample_pieces", "sample_each"),
+        "sample_segments AS (SELECT units, count(*) AS mult FROM sample_each WHERE len(units) > 0 GROUP BY units)",
+        *gold,
+        "deep AS MATERIALIZED (SELECT surface FROM all_deep WHERE surface NOT IN (SELECT word FROM common))",
+        "shallow AS MATERIALIZED (SELECT surface FROM all_shallow WHERE surface NOT IN (SELECT word FROM common))",
+    ]
+
+
+def run_surfaces(source: str, longest: int, name: str) -> str:
+    """Distinct surfaces of runs of up to `longest` units, of any length in letters."""
+    return f"""{name} AS (SELECT DISTINCT array_to_string(units[i:i + k - 1], '') AS surface FROM (SELECT units, i, unnest(range(1, least({longest}, len(units) - i + 1) + 1)) AS k
+  FROM (SELECT units, unnest(range(1, len(units) + 1)) AS i FROM {source})))"""
+
+
+def judged(n: int, profile: str) -> list[str]:
+    """`judged`: the projected candidates of n rounds with valid, skip and hit (removed by a review), by ascending height."""
+    out = [
+        run_surfaces("sample_segments", 2**n, "sample_runs"),
+        *ordered(),
+        "heights AS (SELECT ancestor AS luc, max(length(path)) AS height FROM reach GROUP BY ancestor)",
+        """asked AS MATERIALIZED (SELECT c.luc, c."left" AS l, c."right" AS r, h.height, c.luc IN (SELECT surface FROM all_deep) AS q1, c.luc IN (SELECT surface FROM nodes) AS q2,
+  c.luc IN (SELECT word FROM common) AS skip FROM cand c JOIN heights h ON h.luc = c.luc WHERE c.luc IN (SELECT surface FROM sample_runs))""",
+        "struck0 AS MATERIALIZED (SELECT luc, NOT skip AND NOT q1 AND NOT q2 AS bad, false AS hit FROM asked WHERE height = 0)",
+    ]
+    for h in range(1, 2**n):
+        out.append(
+            f"""struck{h} AS MATERIALIZED (SELECT * FROM struck{h - 1} UNION ALL SELECT luc, NOT hit AND NOT skip AND NOT q1 AND NOT q2, hit FROM
+  (SELECT *, l IN (SELECT luc FROM struck{h - 1} WHERE bad) OR r IN (SELECT luc FROM struck{h - 1} WHERE bad) AS hit FROM asked WHERE height = {h}))"""
+        )
+    return [*out, f"judged AS MATERIALIZED (SELECT a.luc, a.q1 AS valid, a.skip, s.hit FROM asked a JOIN struck{2**n - 1} s ON s.luc = a.luc)"]

@@ -5,13 +5,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lexassoc.operators import baselines, extract, gold, metrics, organise, prepare, review, segments
+from lexassoc.operators import baselines, extract, gold, metrics, organise, planting, prepare, review, segments
 from lexassoc.operators.extract import Settings
+from lexassoc.plans.oracle import MIN_DF
 from lexassoc.sources import readers
 from lexassoc.staging import once
 
-#: A word of this many reference documents is common.
-MIN_DF = 12
 SAMPLE, SEED = 20, "42"
 #: Longest run of units that a sample's text is cut into; three rounds join at most eight.
 LONGEST = 8
@@ -89,3 +88,53 @@ def variety(spark: SparkSession, root: str) -> DataFrame:
 def variety_projected(spark: SparkSession, root: str, seed: str = SEED) -> DataFrame:
     av = variety(spark, root).withColumnRenamed("surface", "luc")
     return once(spark, ("variety_projected", root, seed), lambda: gold.project(av, sample_segments(spark, root, seed), 7))
+
+
+def plant_places(spark: SparkSession, root: str) -> DataFrame:
+    def make() -> DataFrame:
+        reference = readers.table(spark, root, "documents").filter("lang = 'en'").filter(prepare.reference_sources())
+        units = planting.planted_units(words_of(reference).select("word"))
+        return planting.places(corpus(spark, root), sample_docs(spark, root), units)
+
+    return once(spark, ("places", root), make)
+
+
+def planted_fields(spark: SparkSession, root: str) -> DataFrame:
+    """The English corpus with the planted units."""
+    return once(spark, ("planted", root), lambda: planting.planted(corpus(spark, root), plant_places(spark, root)))
+
+
+def planted_segments(spark: SparkSession, root: str, profile: str, sample: bool = False) -> DataFrame:
+    def make() -> DataFrame:
+        own = planted_fields(spark, root)
+        own = own.join(F.broadcast(sample_docs(spark, root).select("doc_id")), "doc_id", "left_semi") if sample else own  # 20 rows
+        return segments.detect(own, profile)
+
+    return once(spark, ("planted_segments", root, profile, sample), make)
+
+
+def planted_gold(spark: SparkSession, root: str, profile: str) -> DataFrame:
+    """Trees of the units planted in the sample and, unless words are the leaves, of the sample's own words."""
+    def make() -> DataFrame:
+        units = planting.trees(plant_places(spark, root).filter("sampled").select("k", "words").distinct(), profile == "spaced")
+        if profile == "spaced":
+            return units
+        own = corpus(spark, root).join(F.broadcast(sample_docs(spark, root).select("doc_id")), "doc_id", "left_semi")  # 20 rows
+        return units.unionByName(gold.word_trees(words_of(own).select("word")))
+
+    return once(spark, ("planted_gold", root, profile), make)
+
+
+def planted_candidates(spark: SparkSession, root: str, profile: str, s: Settings = Settings()) -> DataFrame:
+    return once(spark, ("planted_candidates", root, profile, s), lambda: organise.derivations(extract.run(planted_segments(spark, root, profile), s).associations))
+
+
+def planted_reviewed(spark: SparkSession, root: str, profile: str, s: Settings = Settings(), cascade: str = "direct") -> DataFrame:
+    """The projected candidates after the simulated review, common words ignored, with `valid`."""
+    def make() -> DataFrame:
+        own = gold.project(planted_candidates(spark, root, profile, s), planted_segments(spark, root, profile, True), 2**s.max_rounds)
+        nodes = planted_gold(spark, root, profile)
+        answers = review.simulate(own, gold.deep(nodes), nodes)
+        return metrics.labelled(review.filter_list(own, answers, common_words(spark, root), cascade), gold.deep(nodes))
+
+    return once(spark, ("planted_reviewed", root, profile, s, cascade), make)

@@ -106,7 +106,7 @@ def test_hapax_rule(spark):
 
 def test_delta_gives_the_new_counts(segs):
     tok = counts.tokens(segs)
-    after = selection.fuse(extract.one_round(tok, Settings()))
+    after = selection.fuse(extract.one_round(counts.neighbours(tok), Settings()))
     rows = lambda t: counts.neighbours(t).filter("nxt is not null").select(F.col("unit").alias("x"), F.col("nxt").alias("y"), "mult")
     moved = counts.merged(counts.couple_counts(counts.neighbours(tok)), counts.delta(rows(tok), rows(after)))
     want = counts.couple_counts(counts.neighbours(after))
