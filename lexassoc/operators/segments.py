@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from lexassoc.functions import grammar
+
 #: Function words that delimit segments, by language.
 DELIMITERS = {
     "en": "the of and to a in is that it for was on with be by as this are at from".split(),
@@ -21,6 +25,45 @@ HAN_END = r"[^\p{IsHan}]+"
 PROFILES = ("spaced", "unspaced", "inword")
 
 
+@dataclass(frozen=True)
+class Rules:
+    """All that cuts clauses into segments. words has (class, rule, words): a word of rule `any` cuts wherever it stands,
+    `initial` only at a segment's start, `final` only at its end. Inflexions go without a cut; what a protected entry of
+    several words holds is never cut; expressions are named rules of a shallow grammar over words, and of a frame's two
+    words both cut and what they enclose stays."""
+
+    words: tuple[tuple[str, str, tuple[str, ...]], ...]
+    inflexions: tuple[str, ...] = ()
+    protected: tuple[str, ...] = ()
+    grammar: tuple[tuple[str, str], ...] = ()
+    expressions: tuple[str, ...] = ()
+    frames: tuple[tuple[str, str], ...] = ()
+
+    def of(self, rule: str) -> list[str]:
+        return [w for _, r, words in self.words if r == rule for w in words]
+
+
+#: Classes for the given English-like text. Where its invented words have no such class, frequent ones
+#: stand in (discourse words, particles, inflexions, numbers, units, times, frames).
+ENGLISH = Rules(
+    words=(
+        ("preposition", "any", ("of", "to", "in", "for", "on", "with", "by", "at", "from")),
+        ("adverb", "any", ("only",)),
+        ("pronoun", "any", ("it", "this", "he")),
+        ("interrogative", "any", ("who", "where")),
+        ("conjunction", "any", ("and", "that", "or", "as")),
+        ("discourse", "initial", ("then", "than")),
+        ("particle", "final", ("ed", "ly")),
+        ("tool", "any", ("the", "a", "an", "is", "was", "be", "are")),
+    ),
+    inflexions=("ing", "es"),
+    protected=("of the", "th nd"),
+    grammar=(("number", "th|er|ha|re"), ("unit", "nd|en"), ("part", "ti|st"), ("numeric", " (?:<number>)  (?:<unit>) "), ("temporal", " (?:<part>)  (?:sh|wh) ")),
+    expressions=("numeric", "temporal"),
+    frames=(("ea", "nt"), ("tion", "ble")),
+)
+
+
 def clauses(fields: DataFrame, col: str = "text", end: str = CLAUSE_END) -> DataFrame:
     """One row a clause, in lower case, other columns kept."""
     kept = [c for c in fields.columns if c != col]
@@ -88,12 +131,33 @@ def units(df: DataFrame, profile: str, col: str = "piece") -> DataFrame:
     raise ValueError(profile)
 
 
+def ruled(fields: DataFrame, rules: Rules = ENGLISH) -> DataFrame:
+    """Fields to pieces (other columns kept, `piece`) by all rules: dictionary entries are closed first, then expressions,
+    frames and delimiter words cut, inflexions go, and what stands at a piece's edges only there is trimmed."""
+    text = _padded(F.col("clause"))
+    for entry in rules.protected:
+        parts = entry.split(" ")
+        text = F.replace(text, F.lit(f" {'  '.join(parts)} "), F.lit(f" {'_'.join(parts)} "))
+    if rules.expressions:
+        text = F.regexp_replace(text, grammar.compile_rules(dict(rules.grammar), list(rules.expressions)), "|")
+    for opening, closing in rules.frames:
+        text = F.regexp_replace(text, *grammar.frame(f" {opening} ", f" {closing} "))
+    text = F.regexp_replace(text, f" {_any(rules.of('any'))} ", "|")
+    if rules.inflexions:
+        text = F.regexp_replace(text, f" {_any(list(rules.inflexions))} ", "")
+    lined = clauses(fields)
+    kept = [c for c in lined.columns if c != "clause"]
+    cut = lined.select(*kept, F.explode(F.split(text, r"\|")).alias("piece")).filter(F.trim("piece") != "")
+    return positional_trim(cut, rules.of("initial"), rules.of("final")).withColumn("piece", F.replace("piece", F.lit("_"), F.lit(" ")))
+
+
 def compact(segments: DataFrame) -> DataFrame:
     """Distinct segments with their multiplicity: what follows depends on content and global counts only."""
     return segments.groupBy("units").agg(F.count("*").alias("mult"))
 
 
-def detect(fields: DataFrame, profile: str, lang: str = "en", words: list[str] | None = None) -> DataFrame:
-    """Fields to compact segments (units, mult); words overrides the language's delimiters."""
-    cut = cut_words(clauses(fields.select("text")), DELIMITERS[lang] if words is None else words)
+def detect(fields: DataFrame, profile: str, lang: str = "en", words: list[str] | None = None, rules: Rules | None = None) -> DataFrame:
+    """Fields to compact segments (units, mult): by all of `rules`, or by delimiter words alone, the language's or `words`."""
+    own = fields.select("text")
+    cut = ruled(own, rules) if rules else cut_words(clauses(own), DELIMITERS[lang] if words is None else words)
     return compact(units(cut, profile).filter(F.size("units") > 0))

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lexassoc.functions import measures, sqlapi, udfs
-from lexassoc.operators import counts, extract, organise, prepare, segments, selection
+from lexassoc.operators import counts, extract, han, organise, prepare, segments, selection
 from lexassoc.operators.extract import Settings
 from lexassoc.plans import oracle as o
 from lexassoc.plans import workloads as w
@@ -61,13 +63,14 @@ def fold_variants(spark: SparkSession, root: str) -> DataFrame:
 
 
 def _tokenise(profile: str) -> None:
-    sql = o.query("SELECT lang, u AS unit, count(*) AS n FROM (SELECT lang, unnest(units) AS u FROM each_segment) GROUP BY lang, u", o.fields("es"), o.pieces("fields", "es", extra="lang,"), o.units(profile, extra="lang,"))
+    one = lambda lang: o.query("SELECT lang, u AS unit, count(*) AS n FROM (SELECT lang, unnest(units) AS u FROM each_segment) GROUP BY lang, u", o.fields(lang), o.pieces("fields", lang, extra="lang,"), o.units(profile, extra="lang,"))
 
     def run(spark: SparkSession, root: str) -> DataFrame:
-        cut = segments.cut_words(segments.clauses(w.corpus(spark, root, "es").select("lang", "text")), segments.DELIMITERS["es"])
-        return segments.units(cut, profile).select("lang", F.explode("units").alias("unit")).groupBy("lang", "unit").agg(F.count("*").alias("n"))
+        cut = [segments.cut_words(segments.clauses(w.corpus(spark, root, x).select("lang", "text")), segments.DELIMITERS[x]) for x in segments.DELIMITERS]
+        every = reduce(DataFrame.unionByName, [segments.units(c, profile).select("lang", F.explode("units").alias("unit")) for c in cut])
+        return every.groupBy("lang", "unit").agg(F.count("*").alias("n"))
 
-    query(sql, f"tokenise_{profile}")(run)
+    query("\nUNION ALL\n".join(f"SELECT * FROM ({one(x)})" for x in segments.DELIMITERS), f"tokenise_{profile}")(run)
 
 
 def _segments(profile: str) -> None:
@@ -82,6 +85,46 @@ for _p in (SPACED, UNSPACED, "inword"):
     _segments(_p)
 
 
+_RULED = [o.fields("en"), o.ruled_pieces(), o.units(UNSPACED), o.segments(UNSPACED)]
+
+
+@query(o.query("SELECT array_to_string(units, '') AS segment, mult FROM segments", *_RULED))
+def segments_ruled(spark: SparkSession, root: str) -> DataFrame:
+    """The whole segment step: dictionary, expressions, frames, eight classes of words, inflexions, positional rules."""
+    return w.ruled_segments(spark, root).select(F.array_join("units", "").alias("segment"), "mult")
+
+
+@query(o.query("SELECT step, x, y, luc, assoc, floor(score * 1e6 + 0.50037) / 1e6 AS score FROM made", *_RULED, *o.rounds(3)))
+def extract_ruled(spark: SparkSession, root: str) -> DataFrame:
+    """The run over segments by all rules."""
+    return extract.run(w.ruled_segments(spark, root), Settings()).associations.withColumn("score", measures.shown("score"))
+
+
+#: Atoms of several letters that stand in for loanwords, and the Han sentences of the segment example.
+ATOMS = ["tion", "ing", "ble", "th", "qu"]
+HAN_EXAMPLE = ((1, "老人买了三本新书,谁也对"), (2, "从北京开始学习啊"), (3, "今天晚上目前市场的变化A计划"), (4, "对手很强吧"), (5, "在春天的山里种树中唱歌"))
+HAN_SEGMENTS = ((1, "老人买"), (1, "新书"), (2, "北京"), (2, "学习"), (3, "市场"), (3, "变化"), (3, "计划"), (4, "对手"), (4, "强"), (5, "春天"), (5, "山里种树"), (5, "唱歌"))
+_ATOMS = [o.fields("en"), o.pieces("fields"), f"each_segment AS (SELECT regexp_extract_all(replace(piece, ' ', ''), '{'|'.join(ATOMS)}|.') AS units FROM pieces)", o.segments(UNSPACED)]
+
+
+@query(o.query("SELECT unit, CAST(sum(mult) AS BIGINT) AS n FROM (SELECT unnest(units) AS unit, mult FROM segments) GROUP BY unit", *_ATOMS))
+def loanword_units(spark: SparkSession, root: str) -> DataFrame:
+    """Units of segments in which a closed list's entries are one unit each, by longest match."""
+    return w.atom_segments(spark, root, ATOMS).select(F.explode("units").alias("unit"), "mult").groupBy("unit").agg(F.sum("mult").alias("n"))
+
+
+@query(o.query("SELECT step, x, y, luc, assoc, floor(score * 1e6 + 0.50037) / 1e6 AS score FROM made", *_ATOMS, *o.rounds(3)))
+def extract_loanwords(spark: SparkSession, root: str) -> DataFrame:
+    """The run over units of which some have several letters."""
+    return extract.run(w.atom_segments(spark, root, ATOMS), Settings()).associations.withColumn("score", measures.shown("score"))
+
+
+@query("SELECT id, segment FROM (VALUES " + ", ".join(f"({i}, '{x}')" for i, x in HAN_SEGMENTS) + ") AS t(id, segment)")
+def han_worked_example(spark: SparkSession, root: str) -> DataFrame:
+    """Own Han sentences; the SQL side has the segments as worked out by hand."""
+    return han.detect(spark.createDataFrame(HAN_EXAMPLE, "id int, text string"), protected=["对手"])
+
+
 _TOKEN_LIST = ", ".join(f"('{lang}', '{x}')" for lang, words in segments.DELIMITERS.items() for x in words)
 
 
@@ -197,10 +240,10 @@ def sql_measures(spark: SparkSession, root: str) -> DataFrame:
     return _stats(spark, root).select("x", "y", *calls)
 
 
-@query(_scored_sql("x, y, floor(cmp * 1e6 + 0.50037) / 1e6 AS ll", comparison="ll", hapax=False, threshold=None) + " WHERE fxy >= 20")
+@query(_scored_sql("x, y, floor(cmp * 1e6 + 0.50037) / 1e6 AS ll", comparison="ll", hapax=False, threshold=None))
 def ll_udaf_check(spark: SparkSession, root: str) -> DataFrame:
     """Log-likelihood by a grouped-aggregate function over the four cells."""
-    s = _stats(spark, root).filter("fxy >= 20")
+    s = _stats(spark, root)
     a, left, right, n = (F.col(c).cast("double") for c in ("fxy", "fx", "fy", "n"))
     cells = [(a, left * right / n), (left - a, left * (n - right) / n), (right - a, (n - left) * right / n), (n - left - right + a, (n - left) * (n - right) / n)]
     rows = s.select("x", "y", F.explode(F.array(*[F.struct(p.alias("seen"), q.alias("chance")) for p, q in cells])).alias("c"))

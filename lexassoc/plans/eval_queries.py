@@ -128,14 +128,16 @@ def review_off(spark: SparkSession, root: str) -> DataFrame:
     return metrics.precision(metrics.labelled(review.off(w.projected(spark, root)), gold.deep(w.gold_nodes(spark, root))))
 
 
-_FOUND = "SELECT luc FROM judged WHERE NOT skip"
-_PR = f"""SELECT level, review, gold, found, round(found / gold, 6) AS recall, (SELECT round(avg(valid::INT), 6) FROM judged WHERE NOT skip AND NOT (review AND hit)) AS precision FROM
-  (SELECT 'deep' AS level, review, (SELECT count(*) FROM deep) AS gold, (SELECT count(*) FROM deep WHERE surface IN ({_FOUND} AND NOT (review AND hit))) AS found FROM (VALUES (true), (false)) AS t(review)
-   UNION ALL SELECT 'shallow', review, (SELECT count(*) FROM shallow), (SELECT count(*) FROM shallow WHERE surface IN ({_FOUND} AND NOT (review AND hit))) FROM (VALUES (true), (false)) AS t(review))"""
+_SEEN = "seen AS MATERIALIZED (SELECT true AS review, luc, valid FROM judged WHERE NOT skip AND NOT hit UNION ALL SELECT false, luc, valid FROM judged WHERE NOT skip)"
+_PR = "\nUNION ALL\n".join(
+    f"""SELECT '{level}' AS level, review, (SELECT count(*) FROM {level}) AS gold, found, round(found / (SELECT count(*) FROM {level}), 6) AS recall, precision FROM
+  (SELECT review, count(*) FILTER (luc IN (SELECT surface FROM {level})) AS found, round(avg(valid::INT), 6) AS precision FROM seen GROUP BY review)"""
+    for level in ("deep", "shallow")
+)
 
 
 def _judged(profile: str = "unspaced", sel: str = "pmi", cmp: str = "ll", n: int = 3) -> list[str]:
-    return [*o.planted(profile), *o.rounds(n, sel, cmp), *o.candidates(), *o.judged(n, profile)]
+    return [*o.planted(profile), *o.rounds(n, sel, cmp), *o.candidates(), *o.judged(n, profile), _SEEN]
 
 
 def _submitted(spark: SparkSession, root: str, profile: str, s: Settings, with_review: bool) -> DataFrame:
@@ -314,11 +316,11 @@ def versus_variety(spark: SparkSession, root: str) -> DataFrame:
 
 
 def _grid_sql(profile: str, sel: str, cmp: str, n: int) -> str:
-    found = lambda level: f"round((SELECT count(*) FROM {level} WHERE surface IN ({_FOUND} AND NOT (review AND hit))) / (SELECT count(*) FROM {level}), 6) AS {level}_recall"
+    found = lambda level: f"round(count(*) FILTER (luc IN (SELECT surface FROM {level})) / (SELECT count(*) FROM {level}), 6) AS {level}_recall"
     return o.query(
         f"""SELECT '{profile}' AS profile, '{sel}' AS selection, '{cmp}' AS comparison, CAST({n} AS BIGINT) AS rounds, review, (SELECT count(*) FROM cand) AS lucs, (SELECT count(*) FROM judged) AS projected,
-  (SELECT count(*) FROM judged WHERE skip AND NOT hit) AS ignored, (SELECT count(*) FROM judged WHERE hit) AS removed, (SELECT round(avg(valid::INT), 6) FROM judged WHERE NOT skip AND NOT (review AND hit)) AS precision,
-  {found('deep')}, {found('shallow')} FROM (VALUES (true), (false)) AS t(review)""",
+  (SELECT count(*) FROM judged WHERE skip AND NOT hit) AS ignored, (SELECT count(*) FROM judged WHERE hit) AS removed, round(avg(valid::INT), 6) AS precision,
+  {found('deep')}, {found('shallow')} FROM seen GROUP BY review""",
         *_judged(profile, sel, cmp, n))
 
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from lexassoc.operators.planting import LONGEST, SHORTEST, TIMES, UNITS
 from lexassoc.operators.prepare import ACCENTS
-from lexassoc.operators.segments import DELIMITERS
+from lexassoc.operators.segments import DELIMITERS, ENGLISH
 
 
 #: A word of this many reference documents is common.
@@ -250,7 +250,7 @@ def run_surfaces(source: str, longest: int, name: str) -> str:
 def judged(n: int, profile: str) -> list[str]:
     """`judged`: the projected candidates of n rounds with valid, skip and hit (removed by a review), by ascending height."""
     out = [
-        run_surfaces("sample_segments", 2**n, "sample_runs"),
+        run_surfaces("sample_segments", 2**n, "sample_runs") if profile == "spaced" else ngrams("sample_segments", 2**n, "sample_runs"),
         *ordered(),
         "heights AS (SELECT ancestor AS luc, max(length(path)) AS height FROM reach GROUP BY ancestor)",
         """asked AS MATERIALIZED (SELECT c.luc, c."left" AS l, c."right" AS r, h.height, c.luc IN (SELECT surface FROM all_deep) AS q1, c.luc IN (SELECT surface FROM nodes) AS q2,
@@ -263,3 +263,22 @@ def judged(n: int, profile: str) -> list[str]:
   (SELECT *, l IN (SELECT luc FROM struck{h - 1} WHERE bad) OR r IN (SELECT luc FROM struck{h - 1} WHERE bad) AS hit FROM asked WHERE height = {h}))"""
         )
     return [*out, f"judged AS MATERIALIZED (SELECT a.luc, a.q1 AS valid, a.skip, s.hit FROM asked a JOIN struck{2**n - 1} s ON s.luc = a.luc)"]
+
+
+def ruled_pieces(source: str = "fields") -> str:
+    """`pieces` of a table by all of the English rules."""
+    r, text = ENGLISH, "' ' || regexp_replace(clause, ' +', '  ', 'g') || ' '"
+    for entry in r.protected:
+        parts = entry.split(" ")
+        text = f"replace({text}, ' {'  '.join(parts)} ', ' {'_'.join(parts)} ')"
+    named = dict(r.grammar)
+    number, unit, part = named["number"], named["unit"], named["part"]
+    text = f"regexp_replace({text}, ' (?:{number})  (?:{unit}) | (?:{part})  (?:sh|wh) ', '|', 'g')"
+    for opening, closing in r.frames:
+        text = f"regexp_replace({text}, ' {opening} ([^|]+?) {closing} ', '|\\1|', 'g')"
+    text = f"regexp_replace({text}, ' {_alt(r.of('any'))} ', '|', 'g')"
+    text = f"regexp_replace({text}, ' {_alt(list(r.inflexions))} ', '', 'g')"
+    trimmed = f"regexp_replace(regexp_replace(piece, '^(?: *{_alt(r.of('initial'))} )+', ''), '(?: {_alt(r.of('final'))} *)+$', '')"
+    return f"""ruled_clauses AS (SELECT unnest(string_split_regex(lower(text), '[^\\p{{L}} ]+')) AS clause FROM {source}),
+ruled_cut AS (SELECT unnest(string_split({text}, '|')) AS piece FROM ruled_clauses WHERE trim(clause) <> ''),
+pieces AS (SELECT replace(piece, '_', ' ') AS piece FROM (SELECT {trimmed} AS piece FROM ruled_cut WHERE trim(piece) <> '') WHERE trim(piece) <> '')"""

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lexassoc.operators import baselines, extract, gold, metrics, organise, planting, prepare, review, segments
+from lexassoc.operators import baselines, extract, gold, metrics, morphs, organise, planting, prepare, review, segments
 from lexassoc.operators.extract import Settings
 from lexassoc.plans.oracle import MIN_DF
 from lexassoc.sources import readers
@@ -24,6 +24,20 @@ def segments_of(spark: SparkSession, root: str, profile: str = "unspaced", lang:
     return once(spark, ("segments", root, profile, lang), lambda: segments.detect(corpus(spark, root, lang), profile, lang))
 
 
+def ruled_segments(spark: SparkSession, root: str) -> DataFrame:
+    return once(spark, ("ruled", root), lambda: segments.detect(corpus(spark, root), "unspaced", rules=segments.ENGLISH))
+
+
+def atom_segments(spark: SparkSession, root: str, atoms: list[str]) -> DataFrame:
+    """Segments whose units are letters, or entries of a closed list."""
+    def make() -> DataFrame:
+        cut = segments.cut_words(segments.clauses(corpus(spark, root).select("text")), segments.DELIMITERS["en"])
+        joined = cut.select(F.regexp_replace("piece", " ", "").alias("text"))
+        return segments.compact(morphs.with_lexicon(joined, atoms).select("units"))
+
+    return once(spark, ("atoms", root, *atoms), make)
+
+
 def associations(spark: SparkSession, root: str, profile: str = "unspaced", s: Settings = Settings(), lang: str = "en") -> DataFrame:
     return once(spark, ("associations", root, profile, lang, s), lambda: extract.run(segments_of(spark, root, profile, lang), s).associations)
 

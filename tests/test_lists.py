@@ -137,9 +137,12 @@ def test_measures_of_a_list(spark):
     own = spark.createDataFrame(rows, "luc string, rank long, valid boolean")
     at = {r["at_rank"]: r["precision"] for r in metrics.precision_at(own, [3, 30], ["rank"]).collect()}
     assert at == {3: 0.333333, 30: 0.333333}
-    curve = metrics.decile_curve(own, ["rank"], "score").orderBy("decile").collect()
-    assert len(curve) == 10 and curve[-1]["precision"] == metrics.precision(own).first()["precision"]
     g = spark.createDataFrame([("c0",), ("c1",), ("zz",)], "surface string")
+    curve = metrics.decile_curve(own, ["rank"], "score", g).orderBy("decile").collect()
+    assert len(curve) == 10 and curve[-1]["precision"] == metrics.precision(own).first()["precision"]
+    recalls = [r["recall"] for r in curve]
+    assert recalls == sorted(recalls) and recalls[-1] == round(10 / 3, 6)
+    assert [r["recall"] for r in metrics.precision_at(own, [1, 30], ["rank"], g).orderBy("at_rank").collect()] == [0.333333, 3.333333]
     assert metrics.recall(own, g).first()["recall"] == 0.666667
     o = metrics.overlap(own.filter("rank <= 1"), own.filter("rank <= 2"), g).first()
     assert (o["common"], o["only_a"], o["only_b"]) == (1, 0, 1)

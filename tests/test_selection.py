@@ -75,7 +75,7 @@ def test_rounds_keep_text_and_count(segs):
 
 def test_marginals_sum_to_all_couples(segs):
     near = counts.neighbours(counts.tokens(segs))
-    n = counts.total(near).first()["n"]
+    n = counts.total(counts.couple_counts(near)).first()["n"]
     u = counts.unit_counts(near).agg(F.sum("fx"), F.sum("fy")).first()
     assert n == u[0] == u[1] == counts.couple_counts(near).agg(F.sum("fxy")).first()[0]
     same = counts.couples_of_arrays(segs).groupBy("x", "y").agg(F.sum("mult").alias("fxy"))
