@@ -270,5 +270,5 @@ def span_prf(predicted: DataFrame, truth: DataFrame) -> DataFrame:
     """Precision, recall and F1 of spans (id, begin, finish) that agree exactly."""
     a, b = predicted.distinct().withColumn("p", F.lit(1)), truth.distinct().withColumn("t", F.lit(1))
     both = a.join(b, ["id", "begin", "finish"], "full_outer").agg(F.count("p").alias("predicted"), F.count("t").alias("truth"), F.count(F.when(F.col("p").isNotNull() & F.col("t").isNotNull(), 1)).alias("right"))
-    p, r = F.col("right") / F.col("predicted"), F.col("right") / F.col("truth")
-    return both.select("*", F.round(p, 6).alias("precision"), F.round(r, 6).alias("recall"), F.round(2 * p * r / (p + r), 6).alias("f1"))
+    p, r = F.try_divide("right", "predicted"), F.try_divide("right", "truth")
+    return both.select("*", F.round(p, 6).alias("precision"), F.round(r, 6).alias("recall"), F.round(F.try_divide(2 * p * r, p + r), 6).alias("f1"))

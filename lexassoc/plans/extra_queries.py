@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from lexassoc.functions import udfs
 from lexassoc.functions.measures import shown
-from lexassoc.operators import counts, extract, morphs, prepare, tagger
+from lexassoc.operators import baselines, counts, extract, morphs, organise, prepare, segments, tagger
 from lexassoc.operators.extract import Settings
 from lexassoc.plans import oracle as o
 from lexassoc.plans import workloads as w
@@ -76,6 +76,22 @@ def brand_couples_by_region(spark: SparkSession, root: str) -> DataFrame:
     return spark.sql("SELECT region, segment, x, y, count(*) AS fxy FROM lexassoc_brand_couples GROUP BY CUBE (region, segment), x, y HAVING count(*) >= 3")
 
 
+@query("""WITH sold AS (SELECT n_name AS nation, l_orderkey, list(p_brand ORDER BY l_linenumber, l_partkey, l_suppkey, l_extendedprice) AS units FROM lineitem JOIN part ON p_partkey = l_partkey
+  JOIN supplier ON s_suppkey = l_suppkey JOIN nation ON n_nationkey = s_nationkey GROUP BY n_name, l_orderkey)
+SELECT nation, units[i] AS x, units[i + 1] AS y, count(*) AS fxy FROM sold, unnest(range(1, len(units))) AS t(i) GROUP BY ALL""")
+def brand_couples_by_supplier(spark: SparkSession, root: str) -> DataFrame:
+    """Couples of brands among the lines of an order that suppliers of one nation deliver."""
+    t = lambda name: readers.table(spark, root, name)
+    place = t("supplier").join(t("nation"), F.col("n_nationkey") == F.col("s_nationkey")).select("s_suppkey", F.col("n_name").alias("nation"))
+    lines = t("lineitem").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice").join(t("part").select("p_partkey", "p_brand"), F.col("l_partkey") == F.col("p_partkey"))
+    row = F.struct("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "p_brand")
+    sold = lines.join(place, F.col("s_suppkey") == F.col("l_suppkey")).groupBy("nation", "l_orderkey").agg(F.sort_array(F.collect_list(row)).alias("r"))
+    units = F.transform("r", lambda x: x["p_brand"])
+    pair = F.zip_with(F.slice("units", F.lit(1), F.size("units") - 1), F.slice("units", F.lit(2), F.size("units") - 1), lambda x, y: F.struct(x.alias("x"), y.alias("y")))
+    rows = sold.select("nation", units.alias("units")).filter(F.size("units") > 1).select("nation", F.explode(pair).alias("c"))
+    return rows.groupBy("nation", F.col("c.x").alias("x"), F.col("c.y").alias("y")).agg(F.count("*").alias("fxy"))
+
+
 @query(o.query(f"SELECT x, y, fxy, {o.shown('cmp')} AS pmi FROM scored1",
     "segments AS (SELECT string_split(p_name, ' ') AS units, count(*) AS mult FROM part GROUP BY 1)", o.tokens(), o.statistics(1, "t0"), o.scores(1, comparison="pmi", threshold=None, hapax=False)))
 def part_name_control(spark: SparkSession, root: str) -> DataFrame:
@@ -196,6 +212,40 @@ def stability_by_language(spark: SparkSession, root: str) -> DataFrame:
     return reduce(DataFrame.unionByName, [row(x) for x in ("de", "es", "fr")])
 
 
+_SOURCES = ("src4", "src5", "src6")
+
+
+def _source_sql(name: str) -> str:
+    return o.query(
+        f"SELECT '{name}' AS source, count(*) AS lucs, CAST(coalesce(sum(nb), 0) AS BIGINT) AS fusions, CAST(coalesce(max(n_graphies), 0) AS BIGINT) AS longest FROM cand",
+        o.fields("en", where=f"source = '{name}'"), o.pieces("fields"), o.units("unspaced"), o.segments("unspaced"), *o.rounds(3), *o.candidates())
+
+
+def _run_size(made: DataFrame, **names: str) -> DataFrame:
+    size = organise.derivations(made).agg(F.count("*").alias("lucs"), F.coalesce(F.sum("nb"), F.lit(0)).alias("fusions"), F.coalesce(F.max("n_graphies"), F.lit(0)).cast("long").alias("longest"))
+    return size.select(*[F.lit(v).alias(k) for k, v in names.items()], "*")
+
+
+@query("\nUNION ALL\n".join(f"SELECT * FROM ({_source_sql(x)})" for x in _SOURCES))
+def stability_by_source(spark: SparkSession, root: str) -> DataFrame:
+    """The same run over the English documents of single sources."""
+    def row(name: str) -> DataFrame:
+        own = prepare.drop_repeated_fields(readers.documents(spark, root, "en").filter(F.col("source") == name))
+        return _run_size(extract.run(segments.detect(own, "unspaced")).associations, source=name)
+
+    return reduce(DataFrame.unionByName, [row(x) for x in _SOURCES])
+
+
+@query(o.query(
+    "SELECT step, x, y, luc, assoc, floor(score * 1e6 + 0.50037) / 1e6 AS score FROM made",
+    "fields AS (SELECT DISTINCT line AS text FROM (SELECT unnest(string_split(text, chr(10))) AS line FROM conversations) WHERE trim(line) <> '')",
+    o.pieces("fields"), o.units("spaced"), o.segments("spaced"), *o.rounds(3)))
+def extract_conversations(spark: SparkSession, root: str) -> DataFrame:
+    """The run over the second corpus: lines of conversations, as words."""
+    own = prepare.drop_repeated_fields(readers.conversations(spark, root))
+    return extract.run(segments.detect(own, "spaced")).associations.withColumn("score", shown("score"))
+
+
 def _spliced(spark: SparkSession, root: str) -> DataFrame:
     """All English lines, each with a Spanish word put in by a hash of its place; the splice is the truth.
 
@@ -223,7 +273,9 @@ def _tagged(spark: SparkSession, root: str, kind: str) -> DataFrame:
     """Tags of all lines by the CRF, or of held-out ones by the perceptron, which is only measured."""
     def make() -> DataFrame:
         data = once(spark, ("spliced", root), lambda: _spliced(spark, root))
-        model = tagger.fit(data.filter(F.pmod("id", F.lit(5)) != 0), kind)
+        own = data.filter(F.pmod("id", F.lit(5)) != 0)
+        marks = frozenset(r["c"] for r in own.select(F.explode("units").alias("c")).distinct().filter("c >= '\u007f'").collect()) if kind == "rules" else frozenset()  # letters beyond ASCII, of which a script has few
+        model = tagger.fit(own, kind, rules=marks)
         return tagger.tag((data if kind == "crf" else _held(data)).select("id", "units"), model)
 
     return once(spark, ("tagged", root, kind), make)
@@ -238,10 +290,10 @@ def tag_transcriptions(spark: SparkSession, root: str) -> DataFrame:
 
 @query()
 def tagger_span_prf(spark: SparkSession, root: str) -> DataFrame:
-    """Span precision, recall and F1 of the CRF and of the averaged perceptron on held-out lines."""
+    """Span precision, recall and F1 on held-out lines of the CRF, of the averaged perceptron and of rules: accented letters."""
     data = _held(once(spark, ("spliced", root), lambda: _spliced(spark, root)))
     truth = morphs.tag_spans(data.select("id", "tags"))
-    rows = [tagger.span_prf(morphs.tag_spans(_held(_tagged(spark, root, k)).select("id", "tags")), truth).withColumn("kind", F.lit(k)) for k in ("crf", "perceptron")]
+    rows = [tagger.span_prf(morphs.tag_spans(_held(_tagged(spark, root, k)).select("id", "tags")), truth).withColumn("kind", F.lit(k)) for k in ("crf", "perceptron", "rules")]
     return reduce(DataFrame.unionByName, rows)
 
 
@@ -259,8 +311,10 @@ def stream_windows(spark: SparkSession, root: str) -> DataFrame:
     return ingest.drained(ingest.windowed_symbols(events, "1 day"), "windows").select(F.col("w.start").alias("day"), "event_type", "n")
 
 
-@query()
+@query(f"""WITH {_SESSIONS.replace("min(ts) AS begin", "min(ts) AS begin, max(ts) AS last")}
+SELECT user_id, begin, units FROM sess WHERE date_trunc('millisecond', last + INTERVAL {_GAP} SECOND) <= date_trunc('millisecond', (SELECT max(ts) FROM events) - INTERVAL 1 DAY)""")
 def stream_sessions(spark: SparkSession, root: str) -> DataFrame:
+    """Sessions of a stream that the watermark has closed."""
     events = spark.readStream.schema("event_id bigint, ts timestamp, user_id bigint, event_type string").parquet(f"{root}/events.parquet*")
     return ingest.drained(ingest.sessions(events), "sessions")
 
@@ -272,9 +326,113 @@ def stream_dedup_fields(spark: SparkSession, root: str) -> DataFrame:
     return ingest.drained(ingest.first_fields(items.withColumn("ts", F.lit("2024-01-01").cast("timestamp"))), "fields").select("text")
 
 
-@query()
+_COST = "\nUNION ALL\n".join(
+    f"""SELECT CAST({k} AS INTEGER) AS step, (SELECT CAST(sum(mult) AS BIGINT) FROM t{k - 1}) AS tokens, (SELECT count(*) FROM t{k - 1}) AS rows_read, (SELECT count(*) FROM units{k}) AS unit_types,
+  (SELECT count(*) FROM scored{k}) AS couple_types, (SELECT count(*) FROM scored{k} WHERE eligible) AS eligible, (SELECT count(*) FROM made{k}) AS fused_types, (SELECT CAST(coalesce(sum(assoc), 0) AS BIGINT) FROM made{k}) AS fusions"""
+    for k in (1, 2, 3)
+)
+
+
+@query(o.query(_COST, *o.corpus("unspaced"), *o.rounds(3)))
 def cost_report(spark: SparkSession, root: str) -> DataFrame:
-    """Couple types, eligible ones and fusions of each round: what a run's cost follows."""
-    made = w.associations(spark, root)
-    return made.groupBy("step").agg(F.count("*").alias("couple_types"), F.sum("assoc").alias("fusions"))
+    """What a round's cost follows: tokens, distinct rows, types of units and couples, eligible couples, fusions.
+
+    Times and tokens a second are bench.py's."""
+    run, s = extract.run(w.segments_of(spark, root)), Settings()
+
+    def row(k: int) -> DataFrame:
+        near = run.tokens[k - 1]
+        e = extract.eligible_couples(near, s).agg(F.count("*").alias("couple_types"), F.count_if("eligible").alias("eligible"))
+        size = near.agg(F.lit(k).alias("step"), F.sum("mult").alias("tokens"), F.count("*").alias("rows_read"), F.count_distinct("unit").alias("unit_types"))
+        made = run.associations.filter(F.col("step") == k).agg(F.count("*").alias("fused_types"), F.coalesce(F.sum("assoc"), F.lit(0)).alias("fusions"))
+        return size.crossJoin(e).crossJoin(made)  # one row each
+
+    return reduce(DataFrame.unionByName, [row(k) for k in (1, 2, 3)])
+
+
+@query()
+def av_sketch_error(spark: SparkSession, root: str) -> DataFrame:
+    """How far the sketched varieties are from the exact ones, by length: runs of either, mean and largest relative error."""
+    seg = w.segments_of(spark, root)
+    exact, near = baselines.accessor_variety(seg, min_av=1), baselines.accessor_variety(seg, min_av=1, approx=True).select("surface", F.col("av").alias("sketch"))
+    error = F.abs(F.col("sketch") - F.col("av")) / F.col("av")
+    return exact.join(near, "surface").groupBy(F.char_length("surface").alias("size")).agg(
+        F.count("*").alias("runs"), F.count_if((F.col("av") >= 3) != (F.col("sketch") >= 3)).alias("other_side"), F.round(F.avg(error), 6).alias("mean_error"), F.round(F.max(error), 6).alias("largest_error"))
+
 
+def _files(spark: SparkSession, df: DataFrame, name: str, parts: list) -> str:
+    """A folder with one file a part, written one after another, as a stream would find them."""
+    path = new_folder(spark, name)
+    for part in parts:
+        df.filter(part).coalesce(1).write.mode("append").parquet(path)
+    return path
+
+
+_EVENTS = "event_id bigint, ts timestamp, user_id bigint, event_type string"
+
+
+@query("SELECT * FROM (SELECT date_trunc('day', ts) AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2) WHERE day + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR")
+def stream_late_rows(spark: SparkSession, root: str) -> DataFrame:
+    """Daily counts of a stream of three files, the last with rows that all come too late and change nothing."""
+    e = readers.table(spark, root, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type")
+    half = e.agg(F.timestamp_seconds((F.unix_seconds(F.min("ts")) + F.unix_seconds(F.max("ts"))) / 2)).first()[0]
+    first, last = e.agg(F.min("ts"), F.max("ts")).first()
+    path = _files(spark, e, "late", [F.col("ts") < half, F.col("ts") >= half, F.col("ts") < first + (half - first) / 4])
+    events = spark.readStream.schema(_EVENTS).option("maxFilesPerTrigger", 1).parquet(path)
+    return ingest.drained(ingest.windowed_symbols(events, "1 day"), "late").select(F.col("w.start").alias("day"), "event_type", "n")
+
+
+@query("SELECT * FROM (SELECT time_bucket(INTERVAL 12 HOUR, ts) + k * INTERVAL 12 HOUR AS begin, event_type, count(*) AS n FROM events, (VALUES (0), (-1)) AS t(k) GROUP BY 1, 2) WHERE begin + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR")
+def stream_sliding_windows(spark: SparkSession, root: str) -> DataFrame:
+    """Counts of a day, every twelve hours."""
+    events = spark.readStream.schema(_EVENTS).parquet(f"{root}/events.parquet*")
+    return ingest.drained(ingest.windowed_symbols(events, "1 day", "12 hours"), "sliding").select(F.col("w.start").alias("begin"), "event_type", "n")
+
+
+@query(o.query("SELECT x, y, CAST(fxy AS BIGINT) AS fxy FROM pairs1", o.fields("fr", dedup=False), o.pieces("fields", "fr"), o.units("spaced"), o.segments("spaced"), o.tokens(), o.statistics(1, "t0")))
+def stream_batches_merged(spark: SparkSession, root: str) -> DataFrame:
+    """Couple counts of four micro-batches, each stored on its own and merged when read."""
+    own = readers.documents(spark, root, "fr")
+    path = _files(spark, own, "fields", [F.pmod("doc_id", F.lit(4)) == k for k in range(4)])
+    store, state = new_folder(spark, "counts"), new_folder(spark, "state")
+    fields = spark.readStream.schema("doc_id bigint, field_no int, lang string, source string, text string").option("maxFilesPerTrigger", 1).parquet(path)
+    ingest.couples_per_batch(fields, "spaced", "fr", store).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+    return ingest.stored_couples(spark, store)
+
+
+@query(o.query("SELECT x, y, luc, first_step, nb, kind FROM (SELECT \"left\" AS x, \"right\" AS y, luc, first AS first_step, nb FROM cand), (VALUES ('csv'), ('parquet'), ('bucketed')) AS t(kind)", *o.corpus("unspaced"), *o.rounds(3), *o.candidates()))
+def sinks_roundtrip(spark: SparkSession, root: str) -> DataFrame:
+    """The list through CSV, through Parquet by round, and through a bucketed table."""
+    own = w.candidates(spark, root).select(F.col("left").alias("x"), F.col("right").alias("y"), "luc", "first_step", "nb")
+    back = []
+    for kind in ("csv", "parquet"):
+        path = new_folder(spark, f"sink-{kind}")
+        readers.write_candidates(own, path, kind)
+        back.append(spark.read.schema("x string, y string, luc string, nb bigint, first_step int").format(kind).load(path).withColumn("kind", F.lit(kind)))
+    back.append(readers.write_bucketed(own, "lexassoc_bucketed", new_folder(spark, "sink-bucketed"), "luc").withColumn("kind", F.lit("bucketed")))
+    return reduce(DataFrame.unionByName, back)
+
+
+@query("SELECT kind, count(*) AS fields, count(DISTINCT doc_id) AS texts, CAST(sum(field_no) AS BIGINT) AS numbers, CAST(sum(length(text)) AS BIGINT) AS letters FROM (SELECT item_id AS doc_id, i AS field_no, parts[i + 1] AS text FROM (SELECT item_id, string_split(replace(text, chr(13), ''), chr(10)) AS parts FROM benchmark) b, unnest(range(len(parts))) AS t(i)) f, (VALUES ('json'), ('csv'), ('text')) AS k(kind) WHERE trim(text) <> '' GROUP BY kind")
+def sources_roundtrip(spark: SparkSession, root: str) -> DataFrame:
+    """Benchmark texts as fields, read from JSON, from CSV and from plain text files, one a text."""
+    items = readers.table(spark, root, "benchmark").select("item_id", F.replace("text", F.lit("\r"), F.lit("")).alias("text"))
+    lines = items.select(F.col("item_id").alias("doc_id"), F.posexplode(F.split("text", "\n")).alias("field_no", "text")).filter(F.trim("text") != "")
+    own = lines.select("doc_id", "field_no", F.lit("en").alias("lang"), F.lit("benchmark").alias("source"), "text")
+    found = []
+    for kind in ("json", "csv"):
+        path = new_folder(spark, f"source-{kind}")
+        own.write.options(**({"header": "true", "ignoreLeadingWhiteSpace": "false", "ignoreTrailingWhiteSpace": "false"} if kind == "csv" else {})).format(kind).save(path)
+        found.append(readers.fields(spark, path, kind).withColumn("kind", F.lit(kind)))
+    path = new_folder(spark, "source-text")
+    items.select("item_id", F.col("text").alias("value")).repartition("item_id").write.partitionBy("item_id").text(path)
+    found.append(readers.text_files(spark, f"{path}/*/*.txt").withColumn("kind", F.lit("text")))
+    every = reduce(DataFrame.unionByName, found)
+    return every.groupBy("kind").agg(F.count("*").alias("fields"), F.count_distinct("doc_id").alias("texts"), F.sum("field_no").alias("numbers"), F.sum(F.char_length("text")).alias("letters"))
+
+
+@query()
+def extract_transcriptions(spark: SparkSession, root: str) -> DataFrame:
+    """The run over lines whose tagged transcriptions are one unit each."""
+    cut = tag_transcriptions(spark, root).filter(F.size("units") > 0).select("units")
+    return extract.run(segments.compact(cut)).associations.withColumn("score", shown("score"))

@@ -39,7 +39,7 @@ def text_files(spark: SparkSession, path: str, lang: str = "en", source: str = "
 
     A file is read as one value and then split, so lines keep their places whatever the partitions are.
     """
-    whole = spark.read.option("wholetext", "true").text(path).select(F.xxhash64(F.input_file_name()).alias("doc_id"), F.split("value", "\r?\n").alias("lines"))
+    whole = spark.read.text(path, wholetext=True).select(F.xxhash64(F.input_file_name()).alias("doc_id"), F.split("value", "\r?\n").alias("lines"))
     lines = whole.select("doc_id", F.posexplode("lines").alias("field_no", "text"))
     return lines.filter(F.trim("text") != "").select("doc_id", "field_no", F.lit(lang).alias("lang"), F.lit(source).alias("source"), "text")
 
