@@ -8,7 +8,10 @@ pass and no iteration, and segments are independent of one another.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -103,3 +106,22 @@ def chosen_numpy(keys: np.ndarray) -> np.ndarray:
     begun = np.maximum.accumulate(np.where(left, -1, at)) if n else at
     ended = np.minimum.accumulate(np.where(right, n, at)[::-1])[::-1] if n else at
     return here & ((at - begun) % 2 == 0) & ((ended - at) % 2 == 0)
+
+
+def with_chosen_arrow(arrays: DataFrame, keys: str = "keys") -> DataFrame:
+    """arrays (any columns, and `keys`, an array of scores) with `chosen`, an array of booleans, by the rule in numpy."""
+    out = arrays.withColumn("chosen", F.array().cast("array<boolean>"))
+    place = arrays.columns.index(keys)
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            col = batch.column(place)
+            flat = col.flatten().cast(pa.float64())
+            held = np.asarray(flat.fill_null(np.nan))
+            ends = np.concatenate([[0], np.cumsum(np.asarray(col.value_lengths().fill_null(0)))])
+            own = [chosen_numpy(held[a:b]) for a, b in zip(ends.tolist(), ends[1:].tolist(), strict=False)]
+            chosen = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.zeros(0, bool), *own])))
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], chosen], names)
+
+    names = out.columns
+    return out.mapInArrow(rows, out.schema)

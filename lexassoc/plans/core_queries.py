@@ -263,17 +263,24 @@ def path_rule_round1(spark: SparkSession, root: str) -> DataFrame:
     return c.groupBy(F.col("unit").alias("x"), F.col("nxt").alias("y")).agg(F.sum(F.when(F.col("chosen"), F.col("mult"))).alias("chosen"), F.sum("mult").alias("n"))
 
 
-@query(o.query("SELECT unit AS x, nxt AS y, CAST(sum(mult) FILTER (chosen) AS BIGINT) AS chosen, CAST(sum(mult) AS BIGINT) AS n FROM chosen1 WHERE key IS NOT NULL GROUP BY ALL", *_round(SPACED)))
-def path_rule_hof(spark: SparkSession, root: str) -> DataFrame:
+def _array_rule(name: str) -> None:
     """The same choice with segments as arrays: scores are looked up by couple, the rule runs inside each array."""
-    segs = w.segments_of(spark, root, SPACED).withColumn("s", F.struct(F.xxhash64("units").alias("a"), F.hash(F.reverse("units")).alias("b")))
-    ahead = F.zip_with("units", F.slice("units", F.lit(2), F.size("units")), lambda x, y: F.struct(x.alias("x"), y.alias("y")))
-    pairs = segs.select("s", "mult", F.posexplode(ahead).alias("i", "c")).select("s", "mult", "i", "c.x", "c.y").filter("y is not null")
-    e = extract.eligible_couples(_near(spark, root, SPACED), Settings()).filter("eligible").select("x", "y", "cmp")
-    keyed = pairs.join(e, ["x", "y"], "left").groupBy("s").agg(F.first("mult").alias("mult"), F.sort_array(F.collect_list(F.struct("i", "x", "y", "cmp"))).alias("p"))
-    hit = keyed.withColumn("chosen", selection.chosen_of_array(F.transform("p", lambda q: q["cmp"])))
-    rows = hit.select("mult", F.explode(F.arrays_zip("p", "chosen")).alias("z")).select("mult", "z.p.x", "z.p.y", "z.p.cmp", "z.chosen").filter("cmp is not null")
-    return rows.groupBy("x", "y").agg(F.sum(F.when(F.col("chosen"), F.col("mult"))).alias("chosen"), F.sum("mult").alias("n"))
+
+    @query(o.query("SELECT unit AS x, nxt AS y, CAST(sum(mult) FILTER (chosen) AS BIGINT) AS chosen, CAST(sum(mult) AS BIGINT) AS n FROM chosen1 WHERE key IS NOT NULL GROUP BY ALL", *_round(SPACED)), name)
+    def run(spark: SparkSession, root: str) -> DataFrame:
+        segs = w.segments_of(spark, root, SPACED).withColumn("s", F.struct(F.xxhash64("units").alias("a"), F.hash(F.reverse("units")).alias("b")))
+        ahead = F.zip_with("units", F.slice("units", F.lit(2), F.size("units")), lambda x, y: F.struct(x.alias("x"), y.alias("y")))
+        pairs = segs.select("s", "mult", F.posexplode(ahead).alias("i", "c")).select("s", "mult", "i", "c.x", "c.y").filter("y is not null")
+        e = extract.eligible_couples(_near(spark, root, SPACED), Settings()).filter("eligible").select("x", "y", "cmp")
+        keyed = pairs.join(e, ["x", "y"], "left").groupBy("s").agg(F.first("mult").alias("mult"), F.sort_array(F.collect_list(F.struct("i", "x", "y", "cmp"))).alias("p"))
+        keyed = keyed.withColumn("keys", F.transform("p", lambda q: q["cmp"]))
+        hit = selection.with_chosen_arrow(keyed) if name == "path_rule_arrow" else keyed.withColumn("chosen", selection.chosen_of_array(F.col("keys")))
+        rows = hit.select("mult", F.explode(F.arrays_zip("p", "chosen")).alias("z")).select("mult", "z.p.x", "z.p.y", "z.p.cmp", "z.chosen").filter("cmp is not null")
+        return rows.groupBy("x", "y").agg(F.sum(F.when(F.col("chosen"), F.col("mult"))).alias("chosen"), F.sum("mult").alias("n"))
+
+
+for _form in ("path_rule_hof", "path_rule_arrow"):
+    _array_rule(_form)
 
 
 def _fuse(k: int) -> None:
