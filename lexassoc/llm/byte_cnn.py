@@ -1,7 +1,8 @@
 """A byte-level convolutional classifier in numpy: embedding, filters of several widths, max pooling, softmax.
 
 Texts are read in windows of fixed length that cover all their bytes: windows start a hop apart, the last one ends with
-the text, and a short text is padded with byte 0. Training and scoring use the same forward pass.
+the text, and a short text is padded with byte 0. A filter is applied at every byte offset of a window at which it ends
+inside it. Training and scoring use the same forward pass.
 """
 
 from __future__ import annotations
@@ -10,7 +11,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-LENGTH, HOP, STEP = 256, 224, 2
+LENGTH, HOP = 256, 224
 
 
 def windows(data: np.ndarray, ends: np.ndarray, length: int = LENGTH, hop: int = HOP) -> tuple[np.ndarray, np.ndarray]:
@@ -48,6 +49,10 @@ class ByteCnn:
             mask[: width * self.depth, at : at + n] = 1 / np.sqrt(width * self.depth)
             at += n
         self.mask = (mask > 0).astype(np.float32)
+        spare = self.reach - np.repeat(*map(np.array, zip(*self.widths, strict=True)))
+        late = np.arange(1, self.reach)[:, None] > spare
+        #: For the last offsets of a window, which reach beyond it: 0 where a filter still fits, else minus infinity.
+        self.fits = np.where(late, -np.inf, 0).astype(np.float32)
         if not self.p:
             draw = lambda *shape: rng.standard_normal(shape).astype(np.float32)
             self.p = {
@@ -58,16 +63,20 @@ class ByteCnn:
                 "shift": np.zeros(self.classes, np.float32),
             }
 
-    def _columns(self, part: np.ndarray) -> np.ndarray:
-        x = self.p["embed"][part]
+    def _responses(self, part: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The windows with room for the widest filter, what lies under it at each offset, and every filter's response."""
+        wide = np.pad(part, ((0, 0), (0, self.reach - 1)))
+        x = self.p["embed"][wide]
         seen = np.lib.stride_tricks.sliding_window_view(x.reshape(len(part), -1), self.reach * self.depth, axis=1)
-        return np.ascontiguousarray(seen[:, :: STEP * self.depth])
+        under = np.ascontiguousarray(seen[:, :: self.depth])
+        z = (under.reshape(-1, under.shape[2]) @ self.p["filter"]).reshape(len(part), under.shape[1], -1)
+        z[:, under.shape[1] - len(self.fits) :] += self.fits
+        return wide, under, z
 
     def logits(self, wins: np.ndarray, block: int = 32) -> np.ndarray:
         out = np.empty((len(wins), self.classes), np.float32)
         for a in range(0, len(wins), block):
-            x = self._columns(wins[a : a + block])
-            z = (x.reshape(-1, x.shape[2]) @ self.p["filter"]).reshape(x.shape[0], x.shape[1], -1)
+            z = self._responses(wins[a : a + block])[2]
             h = np.maximum(z.max(1) + self.p["bias"], 0)
             out[a : a + block] = h @ self.p["out"] + self.p["shift"]
         return out
@@ -97,8 +106,7 @@ class ByteCnn:
 
     def _gradients(self, part: np.ndarray, labels: np.ndarray) -> dict[str, np.ndarray]:
         p, n = self.p, len(part)
-        x = self._columns(part)
-        z = (x.reshape(-1, x.shape[2]) @ p["filter"]).reshape(n, x.shape[1], -1)
+        wide, x, z = self._responses(part)
         top = z.argmax(1)
         m = np.take_along_axis(z, top[:, None], 1)[:, 0] + p["bias"]
         h = np.maximum(m, 0)
@@ -109,8 +117,8 @@ class ByteCnn:
         seen = x[np.arange(n)[:, None], top]
         back = dm[..., None] * p["filter"].T
         grad = np.zeros_like(p["embed"])
-        places = top[..., None] * STEP + np.arange(self.reach)
-        np.add.at(grad, part[np.arange(n)[:, None, None], places].ravel(), back.reshape(-1, self.depth))
+        places = top[..., None] + np.arange(self.reach)
+        np.add.at(grad, wide[np.arange(n)[:, None, None], places].ravel(), back.reshape(-1, self.depth))
         return {
             "embed": grad,
             "filter": np.einsum("bf,bfk->kf", dm, seen, optimize=True) * self.mask,

@@ -166,10 +166,10 @@ def _plain_logits(model, win):
     p, depth = model.p, model.depth
     rows = [p["embed"][b] for b in win]
     h = []
-    for f in range(p["bias"].shape[0]):
+    for f, width in enumerate(w for w, n in model.widths for _ in range(n)):
         best = -np.inf
-        for at in range(0, len(win) - model.reach + 1, byte_cnn.STEP):
-            best = max(best, sum(float(rows[at + i][d]) * float(p["filter"][i * depth + d, f]) for i in range(model.reach) for d in range(depth)))
+        for at in range(len(win) - width + 1):
+            best = max(best, sum(float(rows[at + i][d]) * float(p["filter"][i * depth + d, f]) for i in range(width) for d in range(depth)))
         h.append(max(0.0, best + float(p["bias"][f])))
     return [sum(x * float(p["out"][f, k]) for f, x in enumerate(h)) + float(p["shift"][k]) for k in range(model.classes)]
 
@@ -183,8 +183,7 @@ def test_network_equals_plain_loops_and_its_gradients_finite_differences():
     model.mask = model.mask.astype(np.float64)
 
     def loss():
-        x = model._columns(wins)
-        z = (x.reshape(-1, x.shape[2]) @ model.p["filter"]).reshape(6, x.shape[1], -1)
+        z = model._responses(wins)[2]
         h = np.maximum(z.max(1) + model.p["bias"], 0)
         return -np.log(byte_cnn.softmax(h @ model.p["out"] + model.p["shift"])[np.arange(6), labels]).mean()
 
@@ -202,6 +201,22 @@ def test_network_equals_plain_loops_and_its_gradients_finite_differences():
             assert abs((up - down) / 2e-6 - g[at]) < 1e-4, (name, at)
 
 
+def test_filters_see_every_offset_of_a_window():
+    model = byte_cnn.ByteCnn(2, ((3, 2), (6, 2)), depth=4, seed=2)
+    for f, width in enumerate((3, 3, 6, 6)):
+        mark = np.arange(1, width + 1)
+        model.p["embed"][:] = 0
+        model.p["embed"][mark] = model.p["filter"][: width * 4, f].reshape(width, 4)
+        top = set()
+        for at in range(256 - width + 1):
+            win = np.zeros((1, 256), np.uint8)
+            win[0, at : at + width] = mark
+            z = model._responses(win)[2][0, :, f]
+            assert z.argmax() == at
+            top.add(float(z.max()))
+        assert max(top) - min(top) < 1e-4
+
+
 def test_training_data_is_bounded_and_the_same_each_time(spark):
     rows = [(1, "hot one " * 200)] * 400 + [(1, f"other {k}") for k in range(50)] + [(k, f"text {k} " * 90) for k in range(2, 60)] + [(None, "x")]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
