@@ -23,6 +23,7 @@ class Settings:
     hapax_rule: bool = True
     marginals: str = "positional"
     context: bool = True
+    tie: str = "left"
 
 
 @dataclass(frozen=True)
@@ -39,7 +40,7 @@ def eligible_couples(near: DataFrame, s: Settings) -> DataFrame:
 
 def one_round(near: DataFrame, s: Settings) -> DataFrame:
     """Tokens with their neighbours (staged, as three branches read them) with `chosen`; scores are frozen for the round."""
-    return selection.path_rule(selection.with_keys(near, eligible_couples(near, s).filter("eligible")), s.context)
+    return selection.path_rule(selection.with_keys(near, eligible_couples(near, s).filter("eligible")), s.context, s.tie)
 
 
 def run(segments: DataFrame, settings: Settings = Settings()) -> Extraction:

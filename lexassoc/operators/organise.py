@@ -53,15 +53,20 @@ def rank(candidates: DataFrame, by: str = "score") -> DataFrame:
     return global_rank(candidates, [F.col(key).desc(), F.col("luc")], "raw_rank")
 
 
-def closure(ranked: DataFrame) -> DataFrame:
+def closure(ranked: DataFrame, component_order: str = "left") -> DataFrame:
     """(ancestor, ancestor_rank, node, path): every candidate below a candidate, itself included (path '').
 
-    A path has 0 for a left and 1 for a right turn. One self-join a level, staged, until a level is empty; components are
+    A path has 0 for a left and 1 for a right turn, or with component_order='score' 0 for the component that is a
+    candidate with the better raw rank (the left one if both are the same) and 1 for the other. One self-join a level, staged, until a level is empty; components are
     strictly shorter than their composite, so there is such a level.
     """
     links = ranked.select(F.col("luc").alias("parent"), F.explode(F.array(F.struct(F.col("left").alias("node"), F.lit("0").alias("turn")), F.struct(F.col("right").alias("node"), F.lit("1").alias("turn")))).alias("c"))
     links = links.select("parent", F.col("c.node").alias("child"), F.col("c.turn").alias("turn"))
-    links = staged(links.join(ranked.select(F.col("luc").alias("child")), "child", "left_semi"), "links")
+    links = links.join(ranked.select(F.col("luc").alias("child"), F.col("raw_rank").alias("child_rank")), "child")
+    if {"left": False, "score": True}[component_order]:
+        mates = Window.partitionBy("parent").orderBy("child_rank", "turn")  # two rows at most
+        links = links.withColumn("turn", (F.row_number().over(mates) - 1).cast("string"))
+    links = staged(links.select("parent", "child", "turn"), "links")
     level = ranked.select(F.col("luc").alias("ancestor"), F.col("raw_rank").alias("ancestor_rank"), F.col("luc").alias("node"), F.lit("").alias("path"))
     out = level
     while True:
@@ -72,13 +77,13 @@ def closure(ranked: DataFrame) -> DataFrame:
         out = out.unionByName(level)
 
 
-def components_first(ranked: DataFrame) -> DataFrame:
+def components_first(ranked: DataFrame, component_order: str = "left") -> DataFrame:
     """Adds anchor_rank, post_key and rank: components stand just before the first composite that needs them.
 
     A candidate's anchor is the best-ranked of itself and the candidates above it; within an anchor's tree the order is
-    post-order, which is the order of the paths with a 2 appended (left 0 before right 1 before the node itself).
+    post-order, which is the order of the paths with a 2 appended (0 before 1 before the node itself).
     """
-    reach = closure(ranked)
+    reach = closure(ranked, component_order)
     first = reach.groupBy(F.col("node").alias("luc")).agg(F.min(F.struct(F.col("ancestor_rank").alias("anchor_rank"), F.concat("path", F.lit("2")).alias("post_key"))).alias("place"))
     placed = ranked.join(first, "luc").withColumns({"anchor_rank": F.col("place.anchor_rank"), "post_key": F.col("place.post_key")}).drop("place")
     return global_rank(placed, [F.col("anchor_rank"), F.col("post_key")], "rank")

@@ -296,7 +296,7 @@ _LIST = "step, x, y, luc, assoc, floor(score * 1e6 + 0.50037) / 1e6 AS score"
 
 
 def _run(name: str, s: Settings, profile: str = UNSPACED) -> None:
-    sql = _round(profile, s.max_rounds, selection=s.selection, comparison=s.comparison, threshold=s.threshold, hapax=s.hapax_rule, marginals=s.marginals, context=s.context)
+    sql = _round(profile, s.max_rounds, selection=s.selection, comparison=s.comparison, threshold=s.threshold, hapax=s.hapax_rule, marginals=s.marginals, context=s.context, tie=s.tie)
 
     @query(o.query(f"SELECT {_LIST} FROM made", *sql), name)
     def run(spark: SparkSession, root: str) -> DataFrame:
@@ -308,9 +308,11 @@ for _sel in ("pmi", "ps"):
         _run(f"extract_{_sel}_{_cmp}", Settings(_sel, _cmp))
 _run("extract_four_rounds", Settings(max_rounds=4))
 _run("extract_unit_marginals", Settings(marginals="unit"))
+_run("extract_ties_right", Settings(tie="right"))
 _run("extract_spaced", Settings(), SPACED)
 _run("extract_inword", Settings(), "inword")
 _run("ablate_no_context", Settings(context=False))
+_run("ablate_no_context_ties_right", Settings(context=False, tie="right"))
 _run("ablate_no_threshold", Settings(threshold=None))
 _run("ablate_no_hapax", Settings(hapax_rule=False))
 _run("ablate_one_round", Settings(max_rounds=1))
@@ -344,6 +346,13 @@ def components_first(spark: SparkSession, root: str) -> DataFrame:
     return w.listed(spark, root).select("luc", "raw_rank", "anchor_rank", "post_key", "rank")
 
 
+@query(o.query("SELECT luc, raw_rank, anchor_rank, post_key, rank FROM listed", *_FLAG, *o.candidates(), *o.ordered("score")))
+def components_by_score(spark: SparkSession, root: str) -> DataFrame:
+    """The list in which of two moved components the better-ranked one comes first."""
+    own = organise.components_first(w.ranked(spark, root), "score")
+    return own.select("luc", "raw_rank", "anchor_rank", "post_key", "rank")
+
+
 def _tree_sql(longest: int = 8) -> list[str]:
     """`tree{longest}`: whole trees of the candidates, put together by ascending length."""
     leaf = lambda c: f"""'{{"u":"' || {c} || '"}}'"""

@@ -19,12 +19,24 @@ from lexassoc.staging import new_folder, once, staged
 from lexassoc.streaming import ingest
 
 
-@query()
+#: Whole entities that the given pages have, and their signs; & comes last, so nothing is decoded twice.
+#: The parser knows all entities, and those that a cut-off page leaves open, which this SQL doesn't.
+ENTITIES = (("&nbsp;", " "), ("&copy;", "©"), ("&middot;", "·"), ("&lt;", "<"), ("&gt;", ">"), ("&quot;", '"'), ("&amp;", "&"))
+_DECODED = reduce(lambda text, e: f"replace({text}, '{e[0]}', '{e[1]}')", ENTITIES, "parts[i + 1]")
+
+#: The parser's fields by patterns: hidden elements and other tags end a field, inline tags and comments don't.
+_PARSED = f"""cut AS (SELECT page_id AS doc_id, string_split(regexp_replace(regexp_replace(regexp_replace(html, '(?is)<(script|style|noscript|template)[^>]*>.*?</(script|style|noscript|template)>', chr(1), 'g'),
+  '(?is)<!--.*?-->|</?(a|b|i|em|strong|span|u|small|sub|sup|code|mark)(\\s[^>]*)?>', '', 'g'), '<[^>]*>', chr(1), 'g'), chr(1)) AS parts FROM pages),
+cells AS (SELECT doc_id, i, trim(regexp_replace({_DECODED}, '\\s+', ' ', 'g')) AS text FROM cut, unnest(range(len(parts))) AS t(i)),
+parsed AS (SELECT doc_id, CAST(row_number() OVER (PARTITION BY doc_id ORDER BY i) - 1 AS INTEGER) AS field_no, CAST(NULL AS VARCHAR) AS lang, 'pages' AS source, text FROM cells WHERE text <> '')"""
+
+
+@query(f"WITH {_PARSED} SELECT * FROM parsed")
 def html_fields(spark: SparkSession, root: str) -> DataFrame:
     return markup.html_fields(readers.table(spark, root, "pages"))
 
 
-@query()
+@query(f"WITH {_PARSED} SELECT * FROM parsed QUALIFY row_number() OVER (PARTITION BY text ORDER BY doc_id, field_no) = 1")
 def html_fields_dedup(spark: SparkSession, root: str) -> DataFrame:
     """Menus and buttons that pages repeat are kept once."""
     return prepare.drop_repeated_fields(markup.html_fields(readers.table(spark, root, "pages")))

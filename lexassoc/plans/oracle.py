@@ -107,12 +107,15 @@ def scores(k: int, selection: str = "pmi", comparison: str = "ll", threshold: fl
   (SELECT x, y, fxy, fx, fy, n::DOUBLE AS n, nbx, nby FROM stats{k}))))"""
 
 
-def chosen(k: int, context: bool = True) -> str:
+def chosen(k: int, context: bool = True, tie: str = "left") -> str:
     """chosen{k}: tokens with key and chosen, by islands of rising scores."""
+    to_left, to_right = (">=", ">") if tie == "left" else (">", ">=")
     if context:
-        left, right = "coalesce(lag(key) OVER w >= key, false)", "coalesce(lead(key) OVER w > key, false)"
-    else:
+        left, right = f"coalesce(lag(key) OVER w {to_left} key, false)", f"coalesce(lead(key) OVER w {to_right} key, false)"
+    elif tie == "left":
         left, right = "coalesce(lag(key) OVER w IS NOT NULL, false)", "false"
+    else:
+        left, right = "false", "coalesce(lead(key) OVER w IS NOT NULL, false)"
     return f"""keyed{k} AS (SELECT t.*, e.cmp AS key FROM near{k} t LEFT JOIN scored{k} e ON e.x = t.unit AND e.y = t.nxt AND e.eligible),
 steps{k} AS (SELECT *, key IS NOT NULL AND {left} AS up_left, key IS NOT NULL AND {right} AS up_right FROM keyed{k} WINDOW w AS (PARTITION BY seg ORDER BY pos)),
 chosen{k} AS MATERIALIZED (SELECT *, key IS NOT NULL AND (i - max(i) FILTER (NOT up_left) OVER (PARTITION BY seg ORDER BY pos ROWS UNBOUNDED PRECEDING)) % 2 = 0
@@ -126,11 +129,11 @@ t{k} AS MATERIALIZED (SELECT seg, pos, CASE WHEN chosen THEN unit || nxt ELSE un
   FROM (SELECT *, coalesce(lag(chosen) OVER (PARTITION BY seg ORDER BY pos), false) AS gone FROM chosen{k}) WHERE NOT gone)"""
 
 
-def rounds(n: int, selection: str = "pmi", comparison: str = "ll", threshold: float | None = 0.0, hapax: bool = True, marginals: str = "positional", context: bool = True) -> list[str]:
+def rounds(n: int, selection: str = "pmi", comparison: str = "ll", threshold: float | None = 0.0, hapax: bool = True, marginals: str = "positional", context: bool = True, tie: str = "left") -> list[str]:
     """CTEs from `segments` to made1..n, t1..n and `made`."""
     out = [tokens()]
     for k in range(1, n + 1):
-        out += [statistics(k, f"t{k - 1}", marginals), scores(k, selection, comparison, threshold, hapax), chosen(k, context), fused(k)]
+        out += [statistics(k, f"t{k - 1}", marginals), scores(k, selection, comparison, threshold, hapax), chosen(k, context, tie), fused(k)]
     return [*out, "made AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT * FROM made{k}" for k in range(1, n + 1)) + ")"]
 
 
@@ -144,10 +147,15 @@ ranked AS MATERIALIZED (SELECT luc, "left", "right", score, couple_freq, nb, n_g
     ]
 
 
-def ordered() -> list[str]:
+def ordered(component_order: str = "left") -> list[str]:
     """`listed`: ranked with anchor_rank, post_key and rank, by a recursive closure."""
+    links = """links AS (SELECT luc AS parent, "left" AS child, '0' AS turn FROM ranked UNION ALL SELECT luc, "right", '1' FROM ranked)"""
+    if component_order == "score":
+        links = """mates AS (SELECT p.luc, p."left", p."right", a.raw_rank AS left_rank, b.raw_rank AS right_rank FROM ranked p LEFT JOIN ranked a ON a.luc = p."left" LEFT JOIN ranked b ON b.luc = p."right"),
+links AS (SELECT luc AS parent, "left" AS child, CASE WHEN right_rank < left_rank THEN '1' ELSE '0' END AS turn FROM mates
+  UNION ALL SELECT luc, "right", CASE WHEN left_rank <= right_rank THEN '1' ELSE '0' END FROM mates)"""
     return [
-        """links AS (SELECT luc AS parent, "left" AS child, '0' AS turn FROM ranked UNION ALL SELECT luc, "right", '1' FROM ranked),
+        f"""{links},
 reach AS (WITH RECURSIVE r(ancestor, anchor_rank, node, path) AS (SELECT luc, raw_rank, luc, '' FROM ranked
   UNION ALL SELECT r.ancestor, r.anchor_rank, l.child, r.path || l.turn FROM r JOIN links l ON l.parent = r.node WHERE l.child IN (SELECT luc FROM ranked)) SELECT * FROM r),
 places AS (SELECT node AS luc, anchor_rank, post_key FROM (SELECT node, anchor_rank, path || '2' AS post_key, row_number() OVER (PARTITION BY node ORDER BY anchor_rank, path || '2') AS nth FROM reach) WHERE nth = 1),

@@ -14,7 +14,7 @@ def test_two_routes_keep_the_most_frequent(spark):
     assert (got["abc"]["left"], got["abc"]["couple_freq"], got["abc"]["score"], got["abc"]["nb"]) == ("ab", 3, 1.0, 4)
 
 
-def literal_order(cands):
+def literal_order(cands, component_order="left"):
     """Components moved in front of the first composite, one after another."""
     rank = sorted(cands, key=lambda c: (-cands[c][2], c))
     out, done = [], set()
@@ -22,8 +22,9 @@ def literal_order(cands):
     def put(c):
         if c in cands and c not in done:
             done.add(c)
-            put(cands[c][0])
-            put(cands[c][1])
+            parts = cands[c][:2] if component_order == "left" else sorted((p for p in cands[c][:2] if p in cands), key=rank.index)
+            for p in parts:
+                put(p)
             out.append(c)
 
     for c in rank:
@@ -51,6 +52,16 @@ def test_components_come_first(listed):
     assert [r["rank"] for r in df.orderBy("rank").collect()] == list(range(1, len(cands) + 1))
 
 
+def test_better_ranked_components_come_first(spark, listed):
+    cands, df = listed
+    own = organise.components_first(df.drop("anchor_rank", "post_key", "rank"), "score")
+    assert [r["luc"] for r in own.orderBy("rank").collect()] == literal_order(cands, "score")
+    rows = [("abcd", "ab", "cd", 1), ("cd", "c", "d", 2), ("ab", "a", "b", 3)]
+    small = spark.createDataFrame(rows, "luc string, left string, right string, raw_rank long")
+    order = lambda how: [r["luc"] for r in organise.components_first(small, how).orderBy("rank").collect()]
+    assert order("left") == ["ab", "cd", "abcd"] and order("score") == ["cd", "ab", "abcd"]
+
+
 @pytest.mark.parametrize("cascade", ["direct", "transitive"])
 def test_review_equals_the_sequential_one(spark, listed, cascade):
     cands, df = listed

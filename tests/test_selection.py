@@ -8,10 +8,13 @@ from lexassoc.operators import counts, extract, selection
 from lexassoc.operators.extract import Settings
 
 
-def literal(keys):
+TIES = pytest.mark.parametrize("tie", ["left", "right"])
+
+
+def literal(keys, tie="left"):
     """Which couples of a path fuse, by taking the best one left over again and again."""
     chosen = [False] * len(keys)
-    for i in sorted((i for i, k in enumerate(keys) if k is not None), key=lambda i: (-keys[i], i)):
+    for i in sorted((i for i, k in enumerate(keys) if k is not None), key=lambda i: (-keys[i], i if tie == "left" else -i)):
         if not any(0 <= j < len(keys) and chosen[j] for j in (i - 1, i + 1)):
             chosen[i] = True
     return chosen
@@ -22,27 +25,30 @@ def paths(n, seed=3):
     return [[rng.choice([None, 1.0, 2.0, 3.0, 4.0, 5.0]) for _ in range(rng.randint(0, 14))] for _ in range(n)]
 
 
-def test_numpy_form_equals_the_literal_rule():
+@TIES
+def test_numpy_form_equals_the_literal_rule(tie):
     for keys in paths(3000):
-        got = selection.chosen_numpy(np.array([np.nan if k is None else k for k in keys], float))
-        assert got.tolist() == literal(keys), keys
+        got = selection.chosen_numpy(np.array([np.nan if k is None else k for k in keys], float), tie)
+        assert got.tolist() == literal(keys, tie), keys
 
 
-def test_array_form_equals_the_literal_rule(spark):
+@TIES
+def test_array_form_equals_the_literal_rule(spark, tie):
     rows = [(i, p) for i, p in enumerate(paths(300, 5))]
     df = spark.createDataFrame(rows, "i int, keys array<double>")
-    for r in df.select("keys", selection.chosen_of_array(F.col("keys")).alias("c")).collect():
-        assert r["c"] == literal(r["keys"])
+    for r in df.select("keys", selection.chosen_of_array(F.col("keys"), tie).alias("c")).collect():
+        assert r["c"] == literal(r["keys"], tie)
 
 
-def test_window_form_equals_the_literal_rule(spark):
+@TIES
+def test_window_form_equals_the_literal_rule(spark, tie):
     rows = [(i, 0, k, x) for i, p in enumerate(paths(300, 6)) for k, x in enumerate(p)]
     df = spark.createDataFrame(rows, "s1 long, s2 long, pos int, key double")
     got = {}
-    for r in selection.path_rule(df).collect():
+    for r in selection.path_rule(df, tie=tie).collect():
         got.setdefault(r["s1"], {})[r["pos"]] = r["chosen"]
     for i, p in enumerate(paths(300, 6)):
-        assert [got[i][k] for k in range(len(p))] == literal(p) if p else i not in got
+        assert [got[i][k] for k in range(len(p))] == literal(p, tie) if p else i not in got
 
 
 @pytest.fixture(scope="module")
@@ -119,3 +125,10 @@ def test_context_blocks_the_weaker_neighbour(spark):
     pick = lambda c: [r["chosen"] for r in selection.path_rule(df, c).orderBy("pos").collect()]
     assert pick(True) == [False, True, False]
     assert pick(False) == [True, False, True]
+
+
+def test_without_context_fusing_starts_at_the_side_of_ties(spark):
+    df = spark.createDataFrame([(1, 0, i, k) for i, k in enumerate([2.0, 5.0, 1.0, 3.0, None, 4.0, 4.0])], "s1 long, s2 long, pos int, key double")
+    pick = lambda tie: [r["chosen"] for r in selection.path_rule(df, False, tie).orderBy("pos").collect()]
+    assert pick("left") == [True, False, True, False, False, True, False]
+    assert pick("right") == [False, True, False, True, False, False, True]
