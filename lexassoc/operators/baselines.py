@@ -77,7 +77,7 @@ def segment_frequency(segments: DataFrame) -> DataFrame:
 
 def bigram_mi(segments: DataFrame) -> DataFrame:
     """One round by PMI alone."""
-    return extract.run(segments, extract.Settings(comparison="pmi", max_rounds=1)).associations
+    return extract.associations(segments, extract.Settings(comparison="pmi", max_rounds=1))
 
 
 def comparable(candidates: DataFrame, min_nb: int = 3, max_len: int = 7) -> DataFrame:

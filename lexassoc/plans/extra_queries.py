@@ -243,7 +243,7 @@ def stability_by_source(spark: SparkSession, root: str) -> DataFrame:
     """The same run over the English documents of single sources."""
     def row(name: str) -> DataFrame:
         own = prepare.drop_repeated_fields(readers.documents(spark, root, "en").filter(F.col("source") == name))
-        return _run_size(extract.run(segments.detect(own, "unspaced")).associations, source=name)
+        return _run_size(extract.associations(segments.detect(own, "unspaced")), source=name)
 
     return reduce(DataFrame.unionByName, [row(x) for x in _SOURCES])
 
@@ -255,7 +255,7 @@ def stability_by_source(spark: SparkSession, root: str) -> DataFrame:
 def extract_conversations(spark: SparkSession, root: str) -> DataFrame:
     """The run over the second corpus: lines of conversations, as words."""
     own = prepare.drop_repeated_fields(readers.conversations(spark, root))
-    return extract.run(segments.detect(own, "spaced")).associations.withColumn("score", shown("score"))
+    return extract.associations(segments.detect(own, "spaced")).withColumn("score", shown("score"))
 
 
 def _spliced(spark: SparkSession, root: str) -> DataFrame:
@@ -447,4 +447,4 @@ def sources_roundtrip(spark: SparkSession, root: str) -> DataFrame:
 def extract_transcriptions(spark: SparkSession, root: str) -> DataFrame:
     """The run over lines whose tagged transcriptions are one unit each."""
     cut = tag_transcriptions(spark, root).filter(F.size("units") > 0).select("units")
-    return extract.run(segments.compact(cut)).associations.withColumn("score", shown("score"))
+    return extract.associations(segments.compact(cut)).withColumn("score", shown("score"))
