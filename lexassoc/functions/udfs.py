@@ -1,4 +1,4 @@
-"""The functions that need Python: grouped-aggregate and table functions over Arrow or rows."""
+"""The functions that need Python: grouped-aggregate, array and table functions over Arrow or rows."""
 
 from __future__ import annotations
 
@@ -6,6 +6,7 @@ import json
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -19,6 +20,16 @@ def ll_of_cells(seen: pd.Series, chance: pd.Series) -> float:
     return float(2 * np.sum(o[ok] * np.log(o[ok] / e[ok])))
 
 
+@F.arrow_udf(T.DoubleType())
+def ll_of_arrays(seen: pa.Array, chance: pa.Array) -> pa.Array:
+    """The same from arrays of cells, of the same length in a row, for many rows at a time."""
+    o, e = (np.asarray(x.flatten(), float) for x in (seen, chance))
+    sizes = np.asarray(seen.value_lengths().fill_null(0))
+    ok = (o > 0) & (e > 0)
+    parts = np.where(ok, o * np.log(np.where(ok, o, 1) / np.where(ok, e, 1)), 0)
+    return pa.array(2 * np.bincount(np.repeat(np.arange(len(sizes)), sizes), parts, len(sizes)))
+
+
 @F.udtf(returnType=T.StructType().add("start", T.IntegerType()).add("size", T.IntegerType()).add("surface", T.StringType()))
 class Ngrams:
     """Rows (start, size, surface) for every run of 1..k units of an array."""

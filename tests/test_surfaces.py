@@ -2,6 +2,7 @@ import random
 
 from pyspark.sql import functions as F
 
+from lexassoc.functions import udfs
 from lexassoc.operators import organise
 
 
@@ -22,3 +23,10 @@ def test_surfaces_counted_in_place_equal_all_runs(spark, monkeypatch):
     monkeypatch.setattr(organise, "MOST_SURFACES", 1)
     other = organise.surface_counts(asked, seg, 8)
     assert other.exceptAll(want).isEmpty() and want.exceptAll(other).isEmpty()
+
+
+def test_cells_of_many_couples_at_once(spark):
+    df = spark.createDataFrame([([2.0, 0.0], [1.0, 3.0]), ([1.0, 1.0], [1.0, 2.0]), ([], [])], "o array<double>, e array<double>")
+    own = df.select(udfs.ll_of_arrays("o", "e").alias("ll"))
+    assert "AggregateInPandas" not in own._jdf.queryExecution().executedPlan().toString()
+    assert [round(r["ll"], 6) for r in own.collect()] == [2.772589, -1.386294, 0.0]
