@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import contextlib
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from lexassoc.operators import extract
+from lexassoc.operators import coded, extract, variety
 from lexassoc.operators.organise import ngrams
 from lexassoc.staging import staged
 
@@ -33,12 +34,18 @@ def _av(side: str) -> Column:
     return {"min": F.least("av_left", "av_right"), "left": F.col("av_left"), "right": F.col("av_right")}[side]
 
 
-def accessor_variety(segments: DataFrame, max_len: int = 7, min_av: int = 3, side: str = "min", prune: bool = False, approx: bool = False) -> DataFrame:
+def accessor_variety(segments: DataFrame, max_len: int = 7, min_av: int = 3, side: str = "min", prune: bool = False, approx: bool = False, chunks: DataFrame | None = None) -> DataFrame:
     """(surface, av, freq): runs of at most max_len units with at least min_av different neighbours.
 
-    prune=True goes level by level: frequency is at least the variety and can't grow with length, so a run is made only
-    if both runs one shorter were frequent enough; the result is the same. approx=True counts neighbours by sketches.
+    Units of one letter are counted over packed segments (operators/variety.py; chunks, where they are staged already),
+    where prune=True leaves a run out once its right side is too small. Others are counted by rows: there prune=True goes
+    level by level, as frequency is at least the variety and can't grow with length, so a run is made only if both runs one
+    shorter were frequent enough. The result is the same. approx=True counts neighbours by sketches.
     """
+    if not approx:
+        with contextlib.suppress(coded.TooMany):
+            own = staged(coded.packed(segments), "packed", **coded.BLOCK) if chunks is None else chunks
+            return variety.accessor_variety(own, max_len, min_av, side, prune)
     if approx:
         runs = ngrams(segments, max_len)
         edge = lambda c: F.coalesce(F.sum(F.when(F.col(c).isNull(), F.col("mult"))), F.lit(0))

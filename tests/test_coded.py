@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 from lexassoc import staging
 from lexassoc.operators import coded, extract, segments
 from lexassoc.operators.extract import Settings
+from lexassoc.plans import workloads
 
 ROWS = [("abab", 3), ("abc", 2), ("cab", 1), ("d", 4), ("bcabca", 1), ("aaaaa", 2), ("é", 1), ("éab", 2)]
 
@@ -66,3 +67,15 @@ def test_segments_grouped_as_text_are_the_same(spark, profile):
     want = segments.units(cut, profile).filter(F.size("units") > 0).groupBy("units").agg(F.count("*").alias("mult"))
     got = segments.detect(fields, profile)
     assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
+
+
+def test_settings_share_packed_segments_and_first_counts(spark, monkeypatch):
+    calls = []
+    for name in ("packed", "first_counts"):
+        monkeypatch.setattr(coded, name, lambda *a, f=getattr(coded, name), n=name: calls.append(n) or f(*a))
+    root = "/root/testdata/sf0.001"
+    staging.clear(spark)
+    for s in (Settings(max_rounds=1), Settings("ps", "pmi3", max_rounds=1)):
+        got, want = workloads.associations(spark, root, s=s), extract.run(workloads.segments_of(spark, root), s).associations
+        assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
+    assert calls == ["packed", "first_counts"]
