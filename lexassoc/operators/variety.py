@@ -72,7 +72,7 @@ def runs_of(keys: np.ndarray, n: np.ndarray, size: int, bits: int) -> list[tuple
 
 
 def _sided(runs: list[tuple[np.ndarray, np.ndarray]], bits: int, least: int) -> Iterator[tuple[np.ndarray, ...]]:
-    """(run, freq, right, left, edges) to be summed up by run: left has the left neighbours' number less what they account for."""
+    """(run, freq, right, left) to be summed up by run: left has the left neighbours' number less what they account for."""
     for k, (own, freq) in enumerate(runs, 1):
         zero = np.zeros(len(own), np.int64)
         if k < len(runs):
