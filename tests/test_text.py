@@ -2,6 +2,7 @@ from pyspark.sql import functions as F
 
 from lexassoc.functions import grammar, udfs
 from lexassoc.operators import han, morphs, prepare, segments, tagger
+from lexassoc.plans import core_queries
 from lexassoc.sources import markup
 
 
@@ -48,6 +49,19 @@ def test_han_segments(spark):
     assert [r["segment"] for r in han.detect(df.filter("id = 4")).collect()] == ["手", "强"]
 
 
+def test_han_frames_within_frames(spark):
+    df = spark.createDataFrame([(5, "在春天的山里种树中唱歌")], "id int, text string")
+    assert {r["segment"] for r in han.detect(df, protected=["对手"]).collect()} == {"春天", "山里种树", "唱歌"}
+
+
+def test_han_segments_of_a_given_table(spark, tmp_path):
+    names = ["cold ring", "small anvil", "plate new", "gizmo blue", None, ""]
+    spark.createDataFrame(list(enumerate(names)), "p_partkey long, p_name string").write.parquet(f"{tmp_path}/part.parquet")
+    got = {(r["id"], r["segment"]) for r in core_queries.han_worked_example(spark, str(tmp_path)).collect()}
+    want = {0: ["今对手", "天", "水"], 1: ["手手", "本中", "手"], 2: ["手本书新", "中新"], 3: ["水天", "三", "山手", "新"]}
+    assert got == {(k, x) for k, v in want.items() for x in v}
+
+
 def test_grammar_rejects_recursion():
     import pytest
 
