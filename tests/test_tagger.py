@@ -3,7 +3,9 @@ from itertools import product
 import numpy as np
 import pyarrow as pa
 
-from lexassoc.operators import tagger
+import pytest
+
+from lexassoc.operators import chains, morphs, tagger
 from lexassoc.plans import extra_queries
 
 
@@ -57,3 +59,34 @@ def test_lines_of_any_length_are_tagged(spark, tmp_path):
     got = extra_queries.tag_transcriptions(spark, str(tmp_path)).collect()
     assert len(got) == 15
     assert sum("".join(r["units"]).count("many") for r in got) >= 3 * 89
+
+
+@pytest.mark.parametrize("rounds, piece, lanes", [(0, 512, 4096), (8, 512, 4096), (8, 7, 3), (3, 1, 1)])
+def test_packs_have_the_gradient_of_their_places(monkeypatch, rounds, piece, lanes):
+    for name, value in (("ROUNDS", rounds), ("OFTEN", 2), ("PIECE", piece), ("LANES", lanes)):
+        monkeypatch.setattr(chains, name, value)
+    rng, m, seqs, f, first = _drawn([2000, 7, 0, 300, 1, 1, 60, 2])
+    tags = rng.integers(0, 3, len(f))
+    table, of = np.unique(f, axis=0, return_inverse=True)
+    p = next(chains.opened(chains.row(chains.pack(table, of.ravel(), first, tags))))
+    assert len(p.pairs) > 5 or rounds == 0
+    got, want = ((np.zeros_like(m.emit), np.zeros((3, 3))) for _ in range(2))
+    chains.gradient(p, m.emit, m.move, *got)
+    tagger.gradient(f, tags, first, m, *want)
+    assert np.allclose(got[0], want[0], atol=1e-7) and np.allclose(got[1], want[1], atol=1e-7)
+
+
+def test_texts_are_like_their_letters(spark):
+    words = ["abéqzc", "qz", "", "b\U0001F600qzqz", "aaa", "q"] * 5
+    places = [(3, 2), (0, 2), (-1, 0), (2, 2), (-1, 0), (0, 1)] * 5
+    texts = spark.createDataFrame([(i, w, *p) for i, (w, p) in enumerate(zip(words, places))], "id long, text string, begin long, size long")
+    tags = [["O" if i < b or i >= b + n else "B" if i == b else "I" for i in range(len(w))] for w, (b, n) in zip(words, places)]
+    lists = spark.createDataFrame([(i, list(w), t) for i, (w, t) in enumerate(zip(words, tags))], "id long, units array<string>, tags array<string>")
+    for kind in ("crf", "perceptron", "rules"):
+        a, b = (tagger.fit(df, kind, 3, rules=frozenset("éq")) for df in (texts, lists))
+        assert np.allclose(a.emit, b.emit) and np.allclose(a.move, b.move)
+        tagged = tagger.tag(lists, b)
+        units = {r["id"]: r["u"] for r in tagged.select("id", morphs.merge_spans(tagged["units"], tagged["tags"]).alias("u")).collect()}
+        assert {r["id"]: r["units"] for r in tagger.merged(texts, a).collect()} == units
+        rows = [{tuple(r) for r in d.collect()} for d in (tagger.spans(texts, a), morphs.tag_spans(tagged.select("id", "tags")))]
+        assert rows[0] == rows[1] and rows[0]
