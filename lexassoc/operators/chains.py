@@ -17,7 +17,7 @@ import pyarrow as pa
 #: Places of a pack; a block begins where a pair of units hashes to 0 modulo CUT, and after MOST places at the latest.
 PACK, CUT, MOST = 1 << 22, 2, 16
 #: Rounds in which pairs of blocks are joined, and how often a pair must come for that.
-ROUNDS, OFTEN = 8, 4
+ROUNDS, OFTEN = 12, 4
 #: Blocks that a chain advances before it is cut; longer sequences are pieces that are joined by their matrices. So many
 #: pieces advance at once.
 PIECE, LANES = 512, 4096

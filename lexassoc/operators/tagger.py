@@ -333,6 +333,42 @@ def tag(df: DataFrame, m: Model) -> DataFrame:
     return df.select(F.col("id").cast("long").alias("id"), "units").mapInArrow(rows, "id long, units array<string>, tags array<string>")
 
 
+#: Sequences that are decoded side by side, and places beyond which one is decoded alone.
+LANES, LONG = 4096, 2048
+
+
+def _best_lines(table: np.ndarray, of: np.ndarray, size: np.ndarray, m: Model) -> np.ndarray:
+    """_best of places with kinds of features: sequences side by side, each from its first place to its last, those of
+    about the same size together; long ones as in _best."""
+    emit = np.ascontiguousarray(sum(m.emit[table[:, k]] for k in range(5)).T)
+    out, start = np.empty(len(of), np.int64), np.cumsum(size) - size
+    for a, n in zip(start[size > LONG].tolist(), size[size > LONG].tolist(), strict=True):
+        out[a : a + n] = _best(table[of[a : a + n]], _firsts(np.array([n])), m)
+    order = np.argsort(-size, kind="stable")[np.count_nonzero(size > LONG) :]
+    for i in range(0, len(order), LANES):
+        own = order[i : i + LANES]
+        begin, left = start[own], -size[own]
+        steps = [int(np.searchsorted(left, -t, side="left")) for t in range(int(-left[0]))]
+        a, back = np.zeros((3, len(own))), []
+        for t, n in enumerate(steps):
+            a = a[:, :n]
+            if t:
+                one, two, three = (a[k] + m.move[k][:, None] for k in range(3))
+                top = np.maximum(one, two)
+                back.append((two > one).astype(np.int8))
+                back[-1][three > top] = 2
+                a = np.maximum(top, three)
+            a = a + emit.take(of[begin[:n] + t], axis=1)
+            a -= a.max(0)
+            if t + 1 == len(steps) or steps[t + 1] < n:
+                rest = steps[t + 1] if t + 1 < len(steps) else 0
+                out[begin[rest:n] + t] = a[:, rest:].argmax(0)
+        for t in range(len(steps) - 1, 0, -1):
+            n = steps[t]
+            out[begin[:n] + t - 1] = back[t - 1][out[begin[:n] + t], np.arange(n)]
+    return out
+
+
 def _tags_of(col: pa.Array, m: Model) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Of texts laid end to end: numbers of the predicted tags, the letters, and the texts' sizes."""
     own, names, size = _of_texts(col)
@@ -340,8 +376,7 @@ def _tags_of(col: pa.Array, m: Model) -> tuple[np.ndarray, np.ndarray, np.ndarra
         tags = np.array([x in m.rules for x in names], np.int64)[own]
     else:
         table, of = kinds_of(own, names, size)
-        ends = np.concatenate([[0], np.cumsum(size)])
-        tags = np.concatenate([np.zeros(0, np.int64), *(_best(table[of[ends[a] : ends[b]]], _firsts(size[a:b]), m) for a, b in _runs(size) if ends[b] > ends[a])])
+        tags = _best_lines(table, of, size, m)
     return tags, np.array([ord(x) for x in names], np.int64)[own], size
 
 

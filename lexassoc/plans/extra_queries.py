@@ -264,17 +264,19 @@ def _spliced(spark: SparkSession, root: str) -> DataFrame:
 
     Lines of any length stay; one without words has no units, and one whose hash meets no Spanish word has no splice.
     """
-    en = readers.documents(spark, root, "en").select("doc_id", "field_no", F.filter(F.split(F.lower("text"), r"[^\p{L}]+"), lambda x: x != "").alias("words"))
-    en = en.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "doc_id", "field_no")
+    en = readers.documents(spark, root, "en").select("doc_id", "field_no", "text").repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "doc_id", "field_no")
+    en = en.select("doc_id", "field_no", F.array_remove(F.split(F.lower("text"), r"[^\p{L}]+"), "").alias("words"))
     lists = w.words_of(readers.table(spark, root, "documents").filter("lang = 'es'")).select("word").distinct().filter(F.char_length("word") > 3)
     pool = lists.select(F.pmod(F.xxhash64("word"), F.lit(997)).alias("slot"), "word").groupBy("slot").agg(F.min("word").alias("foreign"))
     mark = F.pmod(F.xxhash64("doc_id", "field_no"), F.lit(997))
     own = en.withColumn("slot", mark).join(F.broadcast(pool), "slot", "left")  # 997 rows at most
     at = F.when(F.col("foreign").isNotNull() & (F.size("words") > 0), F.pmod(F.xxhash64("field_no", "doc_id"), F.greatest(F.size("words"), F.lit(1))).cast("int")).otherwise(-1)
-    parts = F.transform("words", lambda x, i: F.when(i == at, F.col("foreign")).otherwise(x))
-    before = F.char_length(F.array_join(F.slice("words", F.lit(1), F.greatest(at, F.lit(0))), ""))
-    span = F.when(at < 0, -1).otherwise(before).alias("begin"), F.when(at < 0, 0).otherwise(F.char_length("foreign")).alias("size")
-    return own.select(F.xxhash64("doc_id", "field_no").alias("id"), F.array_join(parts, "").alias("text"), *span)
+    own = own.select(F.xxhash64("doc_id", "field_no").alias("id"), "words", "foreign", at.alias("at"))
+    before = F.array_join(F.slice("words", F.lit(1), F.greatest("at", F.lit(0))), "")
+    after = F.array_join(F.slice("words", F.col("at") + 2, F.size("words")), "")
+    text = F.when(F.col("at") < 0, F.array_join("words", "")).otherwise(F.concat(before, "foreign", after))
+    span = F.when(F.col("at") < 0, -1).otherwise(F.char_length(before)).alias("begin"), F.when(F.col("at") < 0, 0).otherwise(F.char_length("foreign")).alias("size")
+    return own.select("id", text.alias("text"), *span)
 
 
 def _held(data: DataFrame) -> DataFrame:

@@ -90,3 +90,13 @@ def test_texts_are_like_their_letters(spark):
         assert {r["id"]: r["units"] for r in tagger.merged(texts, a).collect()} == units
         rows = [{tuple(r) for r in d.collect()} for d in (tagger.spans(texts, a), morphs.tag_spans(tagged.select("id", "tags")))]
         assert rows[0] == rows[1] and rows[0]
+
+
+@pytest.mark.parametrize("lanes", [3, 200])
+def test_lines_side_by_side_are_tagged_like_blocks(monkeypatch, lanes):
+    monkeypatch.setattr(tagger, "LANES", lanes)
+    monkeypatch.setattr(tagger, "LONG", 50)
+    _, m, seqs, f, first = _drawn([5, 700, 0, 1, 1, *range(100), 33])
+    table, of = np.unique(f, axis=0, return_inverse=True)
+    got = tagger._best_lines(table, of.ravel(), np.array([len(x) for x in seqs]), m)
+    assert got.tolist() == tagger._best(f, first, m).tolist()
