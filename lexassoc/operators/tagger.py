@@ -216,13 +216,13 @@ def _read(batch: pa.RecordBatch) -> tuple[tuple[np.ndarray, list[str], np.ndarra
 
 
 def _numbers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows as features and numbers of tags, packed once for all steps."""
+    """Batches as features of kinds of place, each place's kind, sizes and numbers of tags, packed once for all steps."""
     for batch in batches:
         (own, names, size), tags = _read(batch)
-        table, of = kinds_of(own, names, size)
-        f, ends = table[of], np.cumsum(size).tolist()
-        cut = [(b - n, b) for b, n in zip(ends, size.tolist(), strict=True) if n]
-        yield pa.RecordBatch.from_arrays([pa.array([x[a:b].tobytes() for a, b in cut], pa.binary()) for x in (f, tags)], ["f", "t"])
+        if len(tags):
+            table, of = kinds_of(own, names, size)
+            values = (table, of.astype(np.int32), size.astype(np.int32), tags)
+            yield pa.RecordBatch.from_arrays([pa.array([x.tobytes()], pa.binary()) for x in values], ["table", "kinds", "size", "t"])
 
 
 def _packs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -257,15 +257,12 @@ def _pass(m: Model, kind: str):
                 for p in chains.opened(batch):
                     chains.gradient(p, m.emit, m.move, g_emit, g_move)
                 continue
-            packed = batch.column("t").to_pylist()
-            size = np.array([len(t) for t in packed], np.int64)
-            for a, b in _runs(size):
-                f = np.frombuffer(b"".join(batch.column("f").slice(a, b - a).to_pylist()), np.int16).reshape(-1, 5)
-                own, first = np.frombuffer(b"".join(packed[a:b]), np.int8).astype(np.int64), _firsts(size[a:b])
-                guess = _best(f, first, m)
-                _add(g_emit, f, np.eye(3)[own] - np.eye(3)[guess])
-                inner = np.flatnonzero(~first[1:])
+            for i in range(batch.num_rows):
+                table, of, size, own = (np.frombuffer(batch.column(c)[i].as_buffer(), t) for c, t in (("table", np.int16), ("kinds", np.int32), ("size", np.int32), ("t", np.int8)))
+                table, size, own = table.reshape(-1, 5), size.astype(np.int64), own.astype(np.int64)
+                guess, inner = _best_lines(table, of, size, m), np.flatnonzero(~_firsts(size)[1:])
                 for seq, sign in ((own, 1), (guess, -1)):
+                    _add(g_emit, table, sign * np.bincount(of * 3 + seq, minlength=3 * len(table)).reshape(-1, 3))
                     g_move += sign * np.bincount(seq[inner] * 3 + seq[inner + 1], minlength=9).reshape(3, 3)
         yield pa.RecordBatch.from_arrays([pa.array([np.concatenate([g_emit.ravel(), g_move.ravel()]).tobytes()])], ["grad"])
 
@@ -286,7 +283,7 @@ def fit(df: DataFrame, kind: str = "crf", steps: int = 20, rate: float = 0.5, ru
     if kind == "rules":
         return m
     rows = df.select(*(("units", "tags") if "units" in df.columns else ("text", "begin", "size")))
-    own = staged(rows.mapInArrow(_packs, chains.SCHEMA) if kind == "crf" else rows.mapInArrow(_numbers, "f binary, t binary"), "tagger")
+    own = staged(rows.mapInArrow(_packs, chains.SCHEMA) if kind == "crf" else rows.mapInArrow(_numbers, "table binary, kinds binary, size binary, t binary"), "tagger")
     many = own.rdd.getNumPartitions() > MOST_ARRAYS
     squares, sums, n = np.full(FEATURES * 3 + 9, 1e-8), np.zeros(FEATURES * 3 + 9), 0
     for _ in range(steps):
