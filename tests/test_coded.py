@@ -3,7 +3,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from lexassoc import staging
-from lexassoc.operators import coded, extract, segments
+from lexassoc.operators import coded, counts, extract, segments
 from lexassoc.operators.extract import Settings
 from lexassoc.plans import workloads
 
@@ -79,3 +79,16 @@ def test_settings_share_packed_segments_and_first_counts(spark, monkeypatch):
         got, want = workloads.associations(spark, root, s=s), extract.run(workloads.segments_of(spark, root), s).associations
         assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
     assert calls == ["packed", "first_counts"]
+
+
+@pytest.mark.parametrize("marginals", ["positional", "unit"])
+def test_statistics_come_without_a_shuffle(segs, marginals):
+    chunks = staging.staged(coded.packed(segs), "chunks")
+    summed = staging.staged(coded.first_counts(chunks), "summed")
+    names = coded.units_of(chunks).to_pylist()
+    got = coded._statistics(summed, len(names), marginals)
+    assert "Exchange" not in got._jdf.queryExecution().executedPlan().toString()
+    columns = ["fxy", "fx", "fy", "n", "nbx", "nby"]
+    named = {(names[r["x"] - 1], names[r["y"] - 1]): tuple(r[c] for c in columns) for r in got.collect()}
+    want = counts.statistics(counts.neighbours(counts.tokens(segs)), marginals)
+    assert named == {(r["x"], r["y"]): tuple(r[c] for c in columns) for r in want.collect()}
