@@ -86,6 +86,14 @@ def test_review_equals_the_sequential_one(spark, listed, cascade):
     assert got == status
 
 
+def test_several_lists_are_reviewed_each_by_itself(spark):
+    rows = [("p", "ab", "a", "b"), ("p", "abc", "ab", "c"), ("q", "abc", "a", "bc"), ("q", "bc", "b", "c")]
+    lists = spark.createDataFrame(rows, "k string, luc string, left string, right string")
+    answers = spark.createDataFrame([("ab", False, False), ("abc", False, False), ("bc", True, True)], "luc string, q1 boolean, q2 boolean")
+    got = {(r["k"], r["luc"]): r["status"] for r in review.filter_list(lists, answers, lists=["k"]).collect()}
+    assert got == {("p", "ab"): "submitted", ("p", "abc"): "removed", ("q", "abc"): "submitted", ("q", "bc"): "submitted"}
+
+
 def test_live_session_skips_what_was_struck(spark):
     rows = [("ab", "a", "b", 1), ("abc", "ab", "c", 2), ("de", "d", "e", 3)]
     s = review.Session(spark.createDataFrame(rows, "luc string, left string, right string, rank long"))
