@@ -1,3 +1,5 @@
+import time
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -92,3 +94,27 @@ def test_statistics_come_without_a_shuffle(segs, marginals):
     named = {(names[r["x"] - 1], names[r["y"] - 1]): tuple(r[c] for c in columns) for r in got.collect()}
     want = counts.statistics(counts.neighbours(counts.tokens(segs)), marginals)
     assert named == {(r["x"], r["y"]): tuple(r[c] for c in columns) for r in want.collect()}
+
+
+@pytest.mark.parametrize("s", [Settings(max_rounds=2, threshold=None), Settings("ps", "pmi3", max_rounds=2, threshold=None, tie="right"), Settings(max_rounds=1), Settings(max_rounds=1, context=False)], ids=str)
+def test_a_last_round_of_any_number_of_couples_stays_coded(spark, monkeypatch, s):
+    letters = np.random.default_rng(3).integers(0, 3, (60, 12))
+    segs = spark.createDataFrame([(["abc"[k] for k in row], i % 4 + 1) for i, row in enumerate(letters)], "units array<string>, mult long").repartition(3)
+    want = extract.run(segs, s).associations
+    monkeypatch.setattr(coded, "MOST_COUPLES", 9 if s.max_rounds > 1 else 0)
+    monkeypatch.setattr(coded, "_CHUNK", 100)
+    got = coded.associations(segs, s)
+    assert got.filter(F.col("step") == s.max_rounds).count() > (9 if s.max_rounds > 1 else 0)
+    assert got.schema == want.schema
+    assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
+
+
+def test_shuffle_files_of_staged_tables_go_at_once(spark):
+    disk = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+    files = lambda: {disk.getAllFiles().apply(i).getName() for i in range(disk.getAllFiles().size())}
+    before = files()
+    kept = staging.staged(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count(), "sums")
+    for _ in range(50):
+        if left := {f for f in files() - before if f.startswith("shuffle_")}:
+            time.sleep(0.1)
+    assert not left and kept.count() == 7
